@@ -7,7 +7,7 @@ from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from rangefold.llm import bpe, decontaminate, langid, quality, rules
+from rangefold.llm import bpe, decontaminate, langid, quality, rules, secrets
 from rangefold.llm.common import crc_mod, table
 
 
@@ -47,11 +47,19 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", (crc_mod("doc_id", 5) == 0).alias("held_out"), "lang_pred", "score")
 
 
+def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    found = secrets.scan(docs, secrets.transition_scores(docs))
+    counts = [F.expr(f"cast(size(filter(base, x -> x.kind = '{k}')) as bigint)").alias(f"n_{k}") for k in secrets.BASE]
+    return found.select("doc_id", *counts, F.sha2(F.expr(secrets.joined("base")), 256).alias("base_sha256"), F.expr(secrets.joined("found")).alias("spans"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_quality": op2_quality,
     "op4_decontamination": op4_decontamination,
     "op5_language_id": op5_language_id,
     "op6_quality_rules": op6_quality_rules,
     "op8_bpe": op8_bpe,
+    "op9_secrets": op9_secrets,
 }
 ORACLES: dict[str, str] = {}
