@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, functions as F
 
 #: Fixed value: the public split pattern of this vocabulary.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Entries of the table of frequent words that every task holds; each word is at most WORD_CHARS long.
+#: Most entries of the table of frequent words that every task holds; each word is at most WORD_CHARS long.
 FREQUENT, WORD_CHARS = 1 << 16, 64
 ENCODED = "n_tokens long, ids_sha256 string, decoded_sha256 string"
 _loaded: dict = {}
@@ -75,15 +75,17 @@ def distinct_words(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 
 def frequent_words(docs: DataFrame, text_col: str, limit: int) -> list[str]:
-    rows = distinct_words(docs, text_col).where(F.length("word") <= WORD_CHARS).orderBy(F.desc("n"), "word").limit(limit).collect()
-    return [r.word for r in rows]
+    """Words that make up at least one `limit`-th of all characters: there can't be more than `limit` of them, however large the input."""
+    total = docs.agg(F.sum(F.length(text_col))).first()[0] or 0
+    rows = distinct_words(docs, text_col).where((F.length("word") <= WORD_CHARS) & (F.col("n") * F.length("word") * limit >= total)).select("word").collect()
+    return sorted(r.word for r in rows)
 
 
 def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: str = "text", frequent: int = FREQUENT, with_ids: bool = False) -> DataFrame:
     """Encode and decode every whole text; one row (id, n_tokens, ids_sha256, decoded_sha256[, ids, decoded]) per input row.
 
-    Words are split in Spark and counted. The `frequent` most common ones (a fixed number, so that the table is of bounded
-    size) are encoded once and go to all tasks; any other word is encoded once for each task that meets it. Ids are joined
+    Words are split in Spark and counted. Those with at least one `frequent`-th of all characters (at most `frequent` words, so
+    the table is of bounded size) are encoded once and go to all tasks; any other word is encoded once for each task that meets it. Ids are joined
     back to the words' positions, and decoded by joining ids to pieces.
     Null and empty texts have no tokens. Repeated rows stay; only the two named columns are read, so others may have any name.
     A special token's string in a text is that token, as the library has it by default.

@@ -7,7 +7,7 @@ from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from rangefold.llm import bpe, decontaminate, langid, quality, rules, secrets
+from rangefold.llm import bpe, decontaminate, langid, linededup, neardup, quality, rules, secrets
 from rangefold.llm.common import crc_mod, table
 
 
@@ -19,6 +19,10 @@ def vocab_json(name: str = "byte_bpe_50k.json") -> str:
         return f.read()
 
 
+def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.classes(table(spark, sf_dir, "documents"))
+
+
 def op8_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(table(spark, sf_dir, "documents"), vocab_json())
 
@@ -54,12 +58,18 @@ def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", *counts, F.sha2(F.expr(secrets.joined("base")), 256).alias("base_sha256"), F.expr(secrets.joined("found")).alias("spans"))
 
 
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linededup.report(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_quality": op2_quality,
     "op4_decontamination": op4_decontamination,
     "op5_language_id": op5_language_id,
     "op6_quality_rules": op6_quality_rules,
+    "op7_near_duplicates": op7_near_duplicates,
     "op8_bpe": op8_bpe,
     "op9_secrets": op9_secrets,
+    "op10_line_dedup": op10_line_dedup,
 }
 ORACLES: dict[str, str] = {}
