@@ -7,7 +7,7 @@ from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from rangefold.llm import bpe, decontaminate, langid, linededup, neardup, quality, rules, secrets
+from rangefold.llm import bpe, chat, decontaminate, langid, linededup, neardup, quality, rules, secrets
 from rangefold.llm.common import crc_mod, table
 
 
@@ -39,6 +39,12 @@ def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "rule", "kept")
 
 
+def op3_preferences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = chat.format_pairs(chat.paired_replies(table(spark, sf_dir, "conversations")))
+    size = lambda c: F.expr(f"aggregate({c}, 0L, (a, x) -> a + x.end - x.start)")
+    return found.select("pair_id", "n_prefix", "prompt", "chosen", "rejected", size("chosen_spans").alias("chosen_trained"), size("rejected_spans").alias("rejected_trained"))
+
+
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decontaminate.decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return found.select("doc_id", "n_words", "n_hit", "n_items", F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), "contaminated")
@@ -64,6 +70,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_quality": op2_quality,
+    "op3_preferences": op3_preferences,
     "op4_decontamination": op4_decontamination,
     "op5_language_id": op5_language_id,
     "op6_quality_rules": op6_quality_rules,
@@ -72,4 +79,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_secrets": op9_secrets,
     "op10_line_dedup": op10_line_dedup,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op3_preferences": chat.SQL}
