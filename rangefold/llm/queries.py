@@ -7,7 +7,7 @@ from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from rangefold.llm import bpe, chat, decontaminate, langid, linededup, neardup, quality, rules, secrets
+from rangefold.llm import bpe, chat, decontaminate, langid, linededup, neardup, quality, repeats, rules, secrets
 from rangefold.llm.common import crc_mod, table
 
 
@@ -27,6 +27,10 @@ def op8_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(table(spark, sf_dir, "documents"), vocab_json())
 
 
+def op1_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     model = quality.train(docs, labels, crc_mod("doc_id", 4) != 2)
@@ -69,6 +73,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_repeats": op1_repeats,
     "op2_quality": op2_quality,
     "op3_preferences": op3_preferences,
     "op4_decontamination": op4_decontamination,
