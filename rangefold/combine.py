@@ -119,7 +119,7 @@ def prefix_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], n
     if es or ranges < 2:
         out = _running(rows, values, es, order, None).where(is_base)
         return out.select(*gs, *(F.col(f"{c}__run").alias(c) for c in values))
-    cuts = r.agg(F.expr(f"percentile_approx(o, transform(sequence(1, {ranges - 1}), i -> i / {ranges}D), 10000)")).first()[0]
+    cuts = r.agg(F.percentile_approx("o", [i / ranges for i in range(1, ranges)], 10000)).first()[0]
     cuts = sorted(set(cuts or []))
     place = F.array_size(F.filter(F.array(*map(F.lit, cuts)), lambda x: x < F.col("o"))) if cuts else F.lit(0)
     rows = rows.withColumn("__range", place if up else -place)
