@@ -187,7 +187,7 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sim
     known = written(similarities(star, texts, words))
     links = known.where(F.col("sim") >= similarity)
     roots = components(links)
-    left = _rest(crowd, known, roots, similarity)
+    left = _rest(crowd, known, roots, texts, similarity, words)
     if left.limit(1).count():
         more = written(similarities(left, texts, words).where(F.col("sim") >= similarity))
         if more.limit(1).count():
@@ -198,16 +198,44 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sim
     return everyone.join(found, "id", "left").select(F.col("id").alias(id_col), F.coalesce("class_id", "id").alias("class_id"))
 
 
-def _rest(crowd: DataFrame, known: DataFrame, roots: DataFrame, similarity: float) -> DataFrame:
-    """Pairs (a, b) of a bucket that share no class yet and may still be linked, given their distances from its centre."""
+def shared_weights(texts: DataFrame, words: int = WORDS) -> DataFrame:
+    """(id, size, shared): a text's shingles with their counts, and those of them that another text has as well."""
+    kind = dict(texts.dtypes)["id"]
+
+    def run(batches: Iterator):
+        import pyarrow as pa
+
+        for batch in batches:
+            raw, offsets = utf8_buffers(batch.column(1))
+            for lo, hi in blocks(offsets):
+                r, x, w = shingles(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo).take(pa.array(r)), pa.array(x.view(np.int64)), pa.array(w.astype(np.int64))], names=["id", "s", "w"])
+
+    each = texts.select("id", "text").mapInArrow(run, f"id {kind}, s long, w long")
+    common = each.groupBy("s").agg(F.count("*").alias("c")).where("c > 1").select("s", F.lit(1).alias("c"))
+    return each.join(common, "s", "left").groupBy("id").agg(F.sum("w").alias("size"), F.sum(F.when(F.col("c") == 1, F.col("w")).otherwise(0)).alias("shared"))
+
+
+def _rest(crowd: DataFrame, known: DataFrame, roots: DataFrame, texts: DataFrame, similarity: float, words: int) -> DataFrame:
+    """Pairs (a, b) of a bucket that share no class yet and may still be linked: neither their distances from the bucket's centre
+    nor what they share with any other text rules that out.
+
+    A link needs a common weight of similarity / (1 + similarity) of both sizes; a text whose shingles are for the most part its
+    own can't have that with anyone, so the many far members of a large group drop out before pairs are made.
+    """
     far = 1.0 - similarity
     root = lambda name, out: roots.select(F.col("node").alias(name), F.col("root").alias(out))
     rows = crowd.where("rep <> centre").join(known.select(F.col("a").alias("rep"), F.col("b").alias("centre"), (1 - F.col("sim")).alias("d")), ["rep", "centre"])
     rows = rows.join(root("rep", "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
     mixed = rows.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.max("d").alias("most")).where((F.col("r1") != F.col("r2")) & (F.col("most") > far)).select("key")
     rows = written(rows.join(mixed, "key").select("key", "rep", "root", "d"))
+    weights = shared_weights(texts.join(rows.select(F.col("rep").alias("id")).distinct(), "id", "left_semi"), words)
+    rows = written(rows.join(weights, F.col("rep") == F.col("id")).select("key", "rep", "root", "d", "size", "shared"))
+    least = rows.groupBy("key").agg(F.min("size").alias("least"))
+    enough = F.col("shared") >= similarity / (1 + similarity) * (F.col("size") + F.greatest(similarity * F.col("size"), F.col("least"))) - 1e-6
+    rows = rows.join(least, "key").where(enough).select("key", "rep", "root", "d")
     # of two texts in different classes at least one is farther from the centre than a link reaches
     loose = rows.where(F.col("d") > far).select("key", F.col("rep").alias("a"), F.col("root").alias("ra"), F.col("d").alias("da"))
     both = loose.join(rows.select("key", F.col("rep").alias("b"), F.col("root").alias("rb"), F.col("d").alias("db")), "key")
     both = both.where((F.col("ra") != F.col("rb")) & (F.abs(F.col("da") - F.col("db")) <= far))
-    return both.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    return written(both.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
