@@ -15,7 +15,7 @@ from rangefold.llm.neardup import blocks
 #: Bytes of a substring; bytes of the grams among which anchors are chosen; bytes of segments that one group of tasks' rows gets.
 LENGTH, GRAM, BUCKET_BYTES = 100, 24, 1 << 20
 #: An anchor with more different segments than this is split by the place of the anchor in a substring, first coarsely.
-CROWDED, CLASSES = 256, (13, 1)
+CROWDED, CLASSES = 4096, (13, 1)
 
 
 def runs(raw: np.ndarray, offsets: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -99,13 +99,16 @@ def segments(rows: DataFrame, length: int, gram: int) -> DataFrame:
     def run(batches: Iterator):
         import pyarrow as pa
 
+        import zstandard
+
+        unpack = zstandard.ZstdDecompressor().decompress
         for batch in batches:
             out: dict[str, list] = {k: [] for k in ("anchor", "segment", "lead", "n", "who", "start")}
-            for i, (text, shared) in enumerate(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist())):
-                if not shared or not text:
+            for i, (z, shared) in enumerate(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist())):
+                if not shared or not z:
                     continue
-                raw = np.frombuffer(text.encode("utf-8", "replace"), np.uint8)
-                data = raw.tobytes()
+                data = unpack(z)
+                raw = np.frombuffer(data, np.uint8)
                 shared = np.array(shared, np.int64).view(np.uint64)
                 for _, start, n, place, h in row_runs(raw, np.array([0, len(raw)]), length, gram):
                     k = np.isin(h, shared)
@@ -170,7 +173,7 @@ def _by_merging(segs: DataFrame, length: int) -> DataFrame:
         ids, starts = rows.column("id"), rows.column("start").to_numpy()
         strings, counts = rows.column("segment").to_pylist(), rows.column("n").to_numpy()
         rank = np.unique(ids.to_numpy(zero_copy_only=False), return_inverse=True)[1]
-        flags = repeated(strings, counts, np.c_[rank, starts], length)
+        flags = _flags(strings, counts, np.c_[rank, starts], length)
         who, begin, size = [], [], []
         for i, f in enumerate(flags):
             free = np.flatnonzero(np.diff(np.concatenate([[1], f.astype(np.int8), [1]])))
@@ -184,6 +187,44 @@ def _by_merging(segs: DataFrame, length: int) -> DataFrame:
     return flat.groupBy("bucket").applyInArrow(run, f"id {kind}, start long, n int")
 
 
+def _flags(strings: list[bytes], counts: np.ndarray, firsts: np.ndarray, length: int) -> list[np.ndarray]:
+    """repeated(), for the parts of the strings whose substrings are not alone in the bucket by their hashes."""
+    lengths = np.array([len(x) for x in strings], np.int64)
+    begins = np.cumsum(lengths) - lengths
+    owner = np.repeat(np.arange(len(strings)), counts)
+    offset = np.arange(len(owner)) - np.repeat(np.cumsum(counts) - counts, counts)
+    at = begins[owner] + offset
+    _, which, times = np.unique(span_hashes(np.frombuffer(b"".join(strings), np.uint8), at, at + length), return_inverse=True, return_counts=True)
+    twin = times[which] > 1
+    edge = np.append(True, owner[1:] != owner[:-1])
+    head = np.flatnonzero(twin & (edge | ~np.append(False, twin[:-1])))
+    tail = np.flatnonzero(twin & (np.append(edge[1:], True) | ~np.append(twin[1:], False)))
+    out = [np.zeros(int(c), bool) for c in counts]
+    if not len(head):
+        return out
+    who, a, n = owner[head], offset[head], tail - head + 1
+    parts = [strings[w][x : x + m + length - 1] for w, x, m in zip(who.tolist(), a.tolist(), n.tolist())]
+    found = repeated(parts, n, np.c_[firsts[who, 0], firsts[who, 1] + a], length)
+    for w, x, m, f in zip(who.tolist(), a.tolist(), n.tolist(), found):
+        out[w][x : x + m] = f
+    return out
+
+
+def _packed(rows: DataFrame) -> DataFrame:
+    """(id, z): texts compressed, as they go through two shuffles."""
+
+    def run(batches: Iterator):
+        import pyarrow as pa
+        import zstandard
+
+        pack = zstandard.ZstdCompressor(level=3).compress
+        for batch in batches:
+            z = [None if t is None else pack(t.encode("utf-8", "replace")) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(z, pa.binary())], names=["id", "z"])
+
+    return rows.mapInArrow(run, f"id {_id(rows)}, z binary")
+
+
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, with_text: bool = False) -> DataFrame:
     """(id, n_bytes, n_removed, n_spans, kept_sha256[, kept, spans]) for every row: its text's UTF-8 bytes without those that lie
     in a string of `length` bytes which also starts earlier (smaller id, or same id and earlier start), judged on the input.
@@ -197,19 +238,22 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     known = rows.where("id is not null and text is not null")
     shared = anchors(known, length, gram, False).groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1").select("anchor")
-    by_id = anchors(known, length, gram, True).join(shared, "anchor", "left_semi").groupBy("id").agg(F.collect_set("anchor").alias("shared"))
-    found = segments(known.join(by_id, "id"), length, gram).select("anchor", "segment", "lead", "n", F.struct("id", "start").alias("first"))
+    by_id = written(anchors(known, length, gram, True).join(shared, "anchor", "left_semi").groupBy("id").agg(F.collect_set("anchor").alias("shared")))
+    found = segments(_packed(known).join(by_id, "id").select("id", "z", "shared"), length, gram).select("anchor", "segment", "lead", "n", F.struct("id", "start").alias("first"))
     kept = first_places(written(unique_segments(found)), length).groupBy("id").agg(F.collect_list(F.struct("start", "n")).alias("kept"))
     marks = by_id.join(kept, "id", "left")
-    last = rows.join(marks.withColumnRenamed("id", "mid"), F.col("id") == F.col("mid"), "left").select("id", "text", "shared", F.expr("transform(kept, x -> x.start)").alias("a"), F.expr("transform(kept, x -> x.n)").alias("b"))
+    last = _packed(rows).join(marks.withColumnRenamed("id", "mid"), F.col("id") == F.col("mid"), "left").select("id", "z", "shared", F.expr("transform(kept, x -> x.start)").alias("a"), F.expr("transform(kept, x -> x.n)").alias("b"))
 
     def run(batches: Iterator):
         import pyarrow as pa
 
+        import zstandard
+
+        unpack = zstandard.ZstdDecompressor().decompress
         for batch in batches:
             out: list[tuple] = []
-            for text, shared, a, b in zip(*(c.to_pylist() for c in batch.columns[1:])):
-                raw = np.frombuffer((text or "").encode("utf-8", "replace"), np.uint8)
+            for z, shared, a, b in zip(*(c.to_pylist() for c in batch.columns[1:])):
+                raw = np.frombuffer(unpack(z) if z else b"", np.uint8)
                 gone = np.zeros(len(raw) + 1, np.int32)
                 if shared:
                     keys = np.array(shared, np.int64).view(np.uint64)
