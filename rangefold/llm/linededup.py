@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -14,10 +13,10 @@ from rangefold.llm.neardup import INSIDE, blocks
 
 #: Least similarity; least number of different words of a line that takes part.
 SIMILARITY, LEAST_WORDS = 0.8, 5
-#: Counters of the word-frequency sketch, a fixed number (8 MB as integers).
-COUNTERS = 1 << 21
+#: Counters of the word-frequency sketch, a fixed number.
+COUNTERS = 1 << 19
 #: In a group of more lines than this, all are first compared with the earliest one alone.
-SMALL_GROUP = 12
+SMALL_GROUP = 64
 _H40 = np.uint64((1 << 40) - 1)
 
 
@@ -25,78 +24,157 @@ def line_words(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nda
     """Line and 40-bit hash of each different word of each line (sorted); each line's row, and its number in the row."""
     low = LOWER[raw]
     starts, ends, _ = word_spans(low, offsets, INSIDE)
-    begins = np.unique(np.concatenate([offsets[:-1], np.flatnonzero(raw == 10) + 1]))
-    line = np.searchsorted(begins, starts, side="right") - 1
+    opens = np.zeros(len(raw) + 1, bool)
+    opens[offsets[:-1]] = True
+    opens[1:] |= raw == 10
+    begins = np.flatnonzero(opens)
+    line = np.cumsum(opens, dtype=np.int32)[starts] - 1
     keys = np.unique(line.astype(np.uint64) << np.uint64(40) | span_hashes(low, starts, ends) & _H40)
     row = np.searchsorted(offsets, begins, side="right") - 1
     first = np.searchsorted(begins, offsets)
     return (keys >> np.uint64(40)).astype(np.int64), keys & _H40, row, np.arange(len(begins)) - first[np.minimum(row, len(offsets) - 1)]
 
 
-def word_counts(docs: DataFrame, text_col: str) -> np.ndarray:
-    """How many lines hold a word, by hashed counters: the rarity order. Summed over all rows, partially before the shuffle."""
+def wide_lines(raw: np.ndarray, offsets: np.ndarray, least_words: int) -> tuple[np.ndarray, ...]:
+    """For lines of enough different words: word hashes, line by line; first word and number of words of each line; two 64-bit
+    hashes of its set of words; its row and number."""
+    line, h, row, number = line_words(raw, offsets)
+    wide = np.bincount(line, minlength=len(row))[line] >= least_words
+    line, h = line[wide], h[wide]
+    first = np.flatnonzero(np.append(True, line[1:] != line[:-1])[: len(line)])
+    size = np.diff(np.append(first, len(line)))
+    y = mix(h * MIX2 + np.uint64(1))
+    s1, s2 = (np.add.reduceat(y, first), np.add.reduceat(mix(y ^ MIX1), first)) if len(first) else (y, y)
+    return h, first, size, s1, s2, row[line[first]], number[line[first]]
+
+
+def lines_and_counts(docs: DataFrame, id_col: str, text_col: str, least_words: int) -> DataFrame:
+    """One pass over all rows. kind 1: (s1, s2, id, line) for each line of enough words; kind 0: partial sums of the hashed word
+    counters, s1 being the counter and s2 the count."""
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null and text is not null")
 
     def run(batches: Iterator):
         import pyarrow as pa
 
-        held = np.zeros(COUNTERS, np.int64)
+        names = ["kind", "s1", "s2", "id", "line"]
+        held, ids_type = np.zeros(COUNTERS, np.int64), None
         for batch in batches:
-            raw, offsets = utf8_buffers(batch.column(0))
+            ids_type = batch.column(0).type
+            raw, offsets = utf8_buffers(batch.column(1))
             for lo, hi in blocks(offsets):
-                _, h, _, _ = line_words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
+                h, _, _, s1, s2, row, number = wide_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], least_words)
                 held += np.bincount((h % np.uint64(COUNTERS)).astype(np.int64), minlength=COUNTERS)
+                yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(row), np.int32)), pa.array(s1.view(np.int64)), pa.array(s2.view(np.int64)), batch.column(0).slice(lo, hi - lo).take(pa.array(row)), pa.array(number.astype(np.int32))], names=names)
         full = np.flatnonzero(held)
         for lo in range(0, len(full), 1 << 16):
             part = full[lo : lo + (1 << 16)]
-            yield pa.RecordBatch.from_arrays([pa.array(part.astype(np.int32)), pa.array(held[part])], names=["k", "n"])
+            n = len(part)
+            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(n, np.int32)), pa.array(part), pa.array(held[part]), pa.nulls(n, ids_type), pa.nulls(n, pa.int32())], names=names)
 
-    pdf = docs.select(text_col).where(F.col(text_col).isNotNull()).mapInArrow(run, "k int, n long").groupBy("k").agg(F.sum("n").alias("n")).toPandas()
-    out = np.zeros(COUNTERS, np.int64)
-    out[pdf["k"].to_numpy()] = pdf["n"].to_numpy()
-    return np.minimum(out, np.iinfo(np.int32).max).astype(np.int32)
+    return rows.mapInArrow(run, f"kind int, s1 long, s2 long, id {dict(rows.dtypes)['id']}, line int")
+
+
+def rarities(lines: DataFrame) -> np.ndarray:
+    """For each counter the logarithm of its count, as one byte: the order of rarity, from all rows."""
+    out = np.zeros(COUNTERS, np.uint8)
+    for r in lines.where("kind = 0").groupBy("s1").agg(F.sum("s2").alias("n")).select(F.col("s1").cast("int").alias("k"), F.least(F.round(8 * F.log2(F.col("n") + 1)), F.lit(255)).cast("int").alias("v")).toLocalIterator(prefetchPartitions=False):
+        out[r.k] = r.v
+    return out
 
 
 def least_overlap(n: np.ndarray, similarity: float) -> np.ndarray:
     return np.ceil(n * similarity - 1e-9).astype(np.int64)
 
 
-def prefixes(docs: DataFrame, id_col: str, text_col: str, counts: np.ndarray, similarity: float, least_words: int) -> DataFrame:
-    """(token, s1, s2, id, line, pos, n): the rarest words of each line, as many as any similar line must share one of.
+def prefixes(docs: DataFrame, text_col: str, rarity: np.ndarray, similarity: float, least_words: int) -> DataFrame:
+    """(token, s1, bits, pos, n): the rarest words of each line, as many as any similar line must share one of.
 
-    s1, s2: a 128-bit hash of the line's set of words; pos: the word's place in the order of rarity; n: the size of the set.
-    Every line has one row with pos 0, also if that word occurs nowhere else.
+    pos: the word's place in the order of rarity; n: the size of the set; bits: a 64-bit map of it. Copies within a task come
+    once, so a line that is in very many texts has a row for each task and word at most.
     """
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null and text is not null")
-    rarity = np.minimum(8 * np.log2(counts.astype(float) + 1), 255).astype(np.uint8)
-    held = docs.sparkSession.sparkContext.broadcast((rarity, np.packbits(counts > 1)))
+    rows = docs.select(F.col(text_col).alias("text")).where("text is not null")
+    held = docs.sparkSession.sparkContext.broadcast(rarity)
 
     def run(batches: Iterator):
         import pyarrow as pa
 
-        rarity, many = held.value[0], np.unpackbits(held.value[1]).astype(bool)
+        rarity, seen = held.value, set()
         for batch in batches:
-            raw, offsets = utf8_buffers(batch.column(1))
+            raw, offsets = utf8_buffers(batch.column(0))
             for lo, hi in blocks(offsets):
-                line, h, row, number = line_words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
-                n = np.bincount(line, minlength=len(row))
-                wide = n[line] >= least_words
-                line, h = line[wide], h[wide]
-                if not len(line):
+                h, first, size, s1, _, _, _ = wide_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], least_words)
+                if not len(first):
                     continue
-                at = (h % np.uint64(COUNTERS)).astype(np.int64)
-                first = np.flatnonzero(np.append(True, line[1:] != line[:-1]))
-                size = np.diff(np.append(first, len(line)))
-                y = mix(h * MIX2 + np.uint64(1))
-                s1, s2 = np.add.reduceat(y, first), np.add.reduceat(mix(y ^ MIX1), first)
-                order = np.lexsort((h, rarity[at], line))
-                pos = np.arange(len(line)) - np.repeat(first, size)
+                fresh = np.zeros(len(first), bool)
+                for i, v in enumerate(s1.tolist()):
+                    if v not in seen:
+                        seen.add(v)
+                        fresh[i] = True
                 each = np.repeat(np.arange(len(first)), size)
-                take = (pos <= (size - least_overlap(size, similarity))[each]) & (many[at[order]] | (pos == 0))
-                token = (rarity[at[order]].astype(np.uint64) << np.uint64(40) | h[order])[take]
-                e, of = each[take], line[first][each[take]]
-                yield pa.RecordBatch.from_arrays([pa.array(token.view(np.int64)), pa.array(s1[e].view(np.int64)), pa.array(s2[e].view(np.int64)), batch.column(0).slice(lo, hi - lo).take(pa.array(row[of])), pa.array(number[of].astype(np.int32)), pa.array(pos[take].astype(np.int32)), pa.array(size[e].astype(np.int32))], names=["token", "s1", "s2", "id", "line", "pos", "n"])
+                rare = rarity[(h % np.uint64(COUNTERS)).astype(np.int64)].astype(np.uint64)
+                bits = np.bitwise_or.reduceat(np.uint64(1) << (h >> np.uint64(34)), first)
+                # rarity, then hash: 8 and 32 bits, so that one sort orders all lines of the block
+                keys = np.sort(each.astype(np.uint64) << np.uint64(40) | rare << np.uint64(32) | h & np.uint64(0xFFFFFFFF))
+                pos = np.arange(len(keys)) - np.repeat(first, size)
+                take = (pos <= (size - least_overlap(size, similarity))[each]) & fresh[each]
+                e = each[take]
+                yield pa.RecordBatch.from_arrays([pa.array((keys[take] & _H40).view(np.int64)), pa.array(s1[e].view(np.int64)), pa.array(bits[e].view(np.int64)), pa.array(pos[take].astype(np.int32)), pa.array(size[e].astype(np.int32))], names=["token", "s1", "bits", "pos", "n"])
+
+    return rows.mapInArrow(run, "token long, s1 long, bits long, pos int, n int")
+
+
+def candidates(sets: DataFrame, similarity: float) -> DataFrame:
+    """(kind, token, a, b, bits, pos, n) from rows of prefixes(). kind 0: pairs a, b of one token that pass the filters of length,
+    of position and of their bit maps; kind 1: members a of a token with too many lines for that."""
+
+    def pairs(token, s1, bits, pos, n):
+        ratio = similarity / (1 + similarity)
+        out_a, out_b = [], []
+        for d in range(1, SMALL_GROUP):
+            i = np.flatnonzero(token[d:] == token[:-d]) if len(token) > d else np.zeros(0, np.int64)
+            if not len(i):
+                break
+            j = i + d
+            need = (n[i] + n[j]) * ratio - 1e-9
+            ok = (np.minimum(n[i], n[j]) >= np.maximum(n[i], n[j]) * similarity - 1e-9) & (1 + np.minimum(n[i] - pos[i], n[j] - pos[j]) - 1 >= need)
+            i, j = i[ok], j[ok]
+            apart = np.bitwise_count((bits[i] ^ bits[j]).view(np.uint64)).astype(np.int64)
+            ok = (apart <= (n[i] + n[j]) * (1 - similarity) / (1 + similarity) + 1e-9) & (s1[i] != s1[j])
+            out_a.append(s1[i[ok]])
+            out_b.append(s1[j[ok]])
+        return np.concatenate([*out_a, s1[:0]]), np.concatenate([*out_b, s1[:0]])
+
+    def run(batches: Iterator):
+        import pyarrow as pa
 
-    return rows.mapInArrow(run, f"token long, s1 long, s2 long, id {dict(rows.dtypes)['id']}, line int, pos int, n int")
+        def work(rows):
+            token, s1, bits, pos, n = rows
+            order = np.lexsort((s1, token))
+            token, s1, bits, pos, n = (x[order] for x in rows)
+            new = np.append(True, (token[1:] != token[:-1]) | (s1[1:] != s1[:-1]))[: len(token)]
+            token, s1, bits, pos, n = (x[new] for x in (token, s1, bits, pos, n))
+            _, which, times = np.unique(token, return_inverse=True, return_counts=True)
+            large = times[which] > SMALL_GROUP
+            a, b = pairs(*(x[~large] for x in (token, s1, bits, pos, n)))
+            both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1) if len(a) else np.zeros((2, 0), np.int64)
+            k, m = both.shape[1], int(large.sum())
+            zero = np.zeros(k, np.int64)
+            cols = [np.repeat(np.array([0, 1], np.int32), [k, m]), np.append(zero, token[large]), np.append(both[0], s1[large]), np.append(both[1], np.zeros(m, np.int64)), np.append(zero, bits[large]), np.append(zero, pos[large]).astype(np.int32), np.append(zero, n[large]).astype(np.int32)]
+            return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["kind", "token", "a", "b", "bits", "pos", "n"])
+
+        held = None
+        for batch in batches:
+            rows = [c.to_numpy() for c in batch.columns]
+            rows = rows if held is None else [np.concatenate(x) for x in zip(held, rows)]
+            cut = int(np.searchsorted(rows[0], rows[0][-1])) if len(rows[0]) else 0
+            held = [x[cut:] for x in rows]
+            if cut:
+                yield work([x[:cut] for x in rows])
+        if held is not None and len(held[0]):
+            yield work(held)
+
+    dealt = sets.repartition("token").sortWithinPartitions("token")
+    return dealt.mapInArrow(run, "kind int, token long, a long, b long, bits long, pos int, n int")
 
 
 def jaccards(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -126,11 +204,12 @@ def jaccards(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> D
 
 
 def _may_match(similarity: float):
-    """Length and positional filters for two rows (p_*, q_*) of one token."""
+    """Filters of length, of position and of bit maps for two rows (p_*, q_*) of one token."""
     c = F.col
     few, many = F.least("p_n", "q_n"), F.greatest("p_n", "q_n")
     rest = 1 + F.least(c("p_n") - c("p_pos") - 1, c("q_n") - c("q_pos") - 1)
-    return (few >= F.ceil(many * similarity - 1e-9)) & (rest >= F.ceil((c("p_n") + c("q_n")) * (similarity / (1 + similarity)) - 1e-9))
+    apart = F.bit_count(c("p_bits").bitwiseXOR(c("q_bits"))) <= (c("p_n") + c("q_n")) * ((1 - similarity) / (1 + similarity)) + 1e-9
+    return (few >= F.ceil(many * similarity - 1e-9)) & (rest >= F.ceil((c("p_n") + c("q_n")) * (similarity / (1 + similarity)) - 1e-9)) & apart
 
 
 def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, least_words: int = LEAST_WORDS) -> DataFrame:
@@ -141,46 +220,36 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     on the input, so a removed line still removes later ones. Null ids and null or empty texts take no part; if an id occurs
     more than once, its rows count as one.
     """
-    counts = word_counts(docs, text_col)
-    found = prefixes(docs, id_col, text_col, counts, similarity, least_words)
-    rows = written(found)
+    lines = written(lines_and_counts(docs, id_col, text_col, least_words))
+    at = F.struct("id", "line")
+    every = lines.where("kind = 1").select("s1", "s2", at.alias("at"))
     # copies: all but the earliest line of a set of words
-    lines = rows.where("pos = 0").select("s1", "s2", F.struct("id", "line").alias("at"))
-    earliest = lines.groupBy("s1", "s2").agg(F.min("at").alias("first"), F.count("*").alias("c")).where("c > 1").select("s1", "s2", "first")
-    copies = lines.join(earliest, ["s1", "s2"]).where("at <> first").select(F.col("at").alias("y"))
+    earliest = every.groupBy("s1", "s2").agg(F.min("at").alias("first"), F.count("*").alias("c"))
+    copies = every.join(earliest.where("c > 1").select("s1", "s2", "first"), ["s1", "s2"]).where("at <> first").select(F.col("at").alias("y"))
+    place = lambda name, out: earliest.groupBy(F.col("s1").alias(name)).agg(F.min("first").alias(out))
     # different sets that share one of their rarest words
-    sets = rows.groupBy("token", "s1", "s2").agg(F.min(F.struct("id", "line")).alias("at"), F.min("pos").alias("pos"), F.min("n").alias("n"))
-    groups = sets.groupBy("token").agg(F.min(F.struct("at", "pos", "n")).alias("head"), F.count("*").alias("c")).where("c > 1")
-    crowd = written(sets.join(groups, "token").select("token", "at", "pos", "n", "head", "c"))
-    own = [F.col("at").alias("y"), F.col("n").alias("q_n"), F.col("pos").alias("q_pos")]
-    large = crowd.where(F.col("c") > SMALL_GROUP)
-    star = large.where("at <> head.at").select(F.col("head.at").alias("x"), F.col("head.n").alias("p_n"), F.col("head.pos").alias("p_pos"), *own)
-    small = crowd.where(F.col("c") <= SMALL_GROUP)
-    pairs = _pairs(small, small)
-    first = pairs.where(_may_match(similarity)).select("x", "y").union(star.where(_may_match(similarity)).select("x", "y")).distinct()
+    found = written(candidates(prefixes(docs, text_col, rarities(lines), similarity, least_words), similarity))
+    pairs = found.where("kind = 0").select("a", "b").distinct().join(place("a", "p"), "a").join(place("b", "q"), "b").select("p", "q")
+    crowd = found.where("kind = 1").select("token", "a", "bits", "pos", "n").join(place("a", "at"), "a")
+    heads = crowd.groupBy("token").agg(F.min(F.struct("at", "bits", "pos", "n")).alias("head"))
+    crowd = written(crowd.join(heads, "token"))
+    own = [F.col("at").alias("q"), F.col("n").alias("q_n"), F.col("pos").alias("q_pos"), F.col("bits").alias("q_bits")]
+    rest = crowd.where("at <> head.at")
+    star = rest.select(F.col("head.at").alias("p"), F.col("head.n").alias("p_n"), F.col("head.pos").alias("p_pos"), F.col("head.bits").alias("p_bits"), *own)
+    first = pairs.union(star.where(_may_match(similarity)).select("p", "q")).select(F.least("p", "q").alias("x"), F.greatest("p", "q").alias("y")).distinct()
     known = written(jaccards(written(first), docs, id_col, text_col))
     matched = known.where(F.col("sim") >= similarity).select("y").distinct()
-    # large groups: what did not match the earliest line is compared with the others that may still match it
-    loose = large.where("at <> head.at").join(matched.withColumnRenamed("y", "at"), "at", "left_anti")
-    more = _pairs(large.where("at <> head.at"), loose).where(_may_match(similarity)).select("token", "x", "y")
+    # large groups: what matched nothing earlier is compared with the other earlier lines that may still match it
+    loose = rest.join(matched.withColumnRenamed("y", "at"), "at", "left_anti")
     if loose.limit(1).count():
-        head = large.select("token", F.col("head.at").alias("h")).distinct()
-        far = known.select(F.col("x").alias("h"), F.col("y").alias("m"), (1 - F.col("sim")).alias("d"))
-        more = more.join(head, "token")
-        more = more.join(far.select("h", F.col("m").alias("x"), F.col("d").alias("dx")), ["h", "x"], "left").join(far.select("h", F.col("m").alias("y"), F.col("d").alias("dy")), ["h", "y"], "left")
-        more = more.where(F.coalesce(F.abs(F.col("dx") - F.col("dy")) <= 1 - similarity + 1e-9, F.lit(True))).select("x", "y").distinct()
-        more = written(more.join(known.select("x", "y"), ["x", "y"], "left_anti"))
+        left = rest.select("token", F.col("at").alias("p"), F.col("n").alias("p_n"), F.col("pos").alias("p_pos"), F.col("bits").alias("p_bits"))
+        more = left.join(loose.select("token", *own), "token").where((F.col("p") < F.col("q")) & _may_match(similarity))
+        more = written(more.select(F.col("p").alias("x"), F.col("q").alias("y")).distinct().join(known.select("x", "y"), ["x", "y"], "left_anti"))
         if more.limit(1).count():
             matched = matched.union(jaccards(more, docs, id_col, text_col).where(F.col("sim") >= similarity).select("y"))
     return copies.union(matched).distinct().select(F.col("y.id").alias(id_col), F.col("y.line").alias("line"))
 
 
-def _pairs(a: DataFrame, b: DataFrame) -> DataFrame:
-    """(token, x, p_n, p_pos, y, q_n, q_pos): x of `a` earlier than y of `b`, with the same token."""
-    left = a.select("token", F.col("at").alias("x"), F.col("n").alias("p_n"), F.col("pos").alias("p_pos"))
-    return left.join(b.select("token", F.col("at").alias("y"), F.col("n").alias("q_n"), F.col("pos").alias("q_pos")), "token").where("x < y")
-
-
 def report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """(id, n_lines, n_removed, removed) for every row; removed: the numbers of its removed lines, in order."""
     gone = removed_lines(docs, id_col, text_col, **options).groupBy(id_col).agg(F.array_sort(F.collect_list("line")).alias("removed"))
