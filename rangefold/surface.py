@@ -403,6 +403,81 @@ def base_cells(spark, d):
     return basetables.cells_base(spark, 100)
 
 
+def _stream(spark, d):
+    from rangefold import streaming
+
+    return streaming, streaming.event_stream(spark, d)
+
+
+def _sunk(spark, streaming, df, mode) -> DataFrame:
+    import uuid
+
+    return streaming.collected(df, f"rangefold_{uuid.uuid4().hex}", mode, _scratch(spark))
+
+
+@query("SELECT CAST(CAST(ts AS DATE) AS VARCHAR) AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")
+def stream_tumbling(spark, d):
+    t, s = _stream(spark, d)
+    out = t.tumbling(t.with_lateness(s)).withColumn("day", F.date_format("start", "yyyy-MM-dd"))
+    return _sunk(spark, t, out.select("day", "event_type", "n"), "complete")
+
+
+@query("SELECT epoch_us(time_bucket(INTERVAL '6 hours', ts) - k * INTERVAL '6 hours') // 1000000 AS start, event_type, count(*) AS n FROM events, range(4) r(k) GROUP BY 1, 2")
+def stream_sliding(spark, d):
+    t, s = _stream(spark, d)
+    return _sunk(spark, t, t.sliding(s).select(F.unix_timestamp("start").alias("start"), "event_type", "n"), "complete")
+
+
+@query("WITH g AS (SELECT *, CASE WHEN ts - lag(ts) OVER w <= INTERVAL '30 minutes' THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM g) SELECT user_id, epoch_us(min(ts)) AS start, count(*) AS n FROM s GROUP BY user_id, k")
+def stream_sessions(spark, d):
+    t, s = _stream(spark, d)
+    return _sunk(spark, t, t.sessions(s).select("user_id", F.unix_micros("start").alias("start"), "n"), "complete")
+
+
+@query("SELECT event_type AS k0, count(*) AS n__v, CAST(sum(user_id) AS BIGINT) AS t__v FROM events GROUP BY 1")
+def stream_point_state(spark, d):
+    t, s = _stream(spark, d)
+    specs = [spec("count_star", "n", None, "r.event_type <= b.bt"), spec("sum", "t", "user_id", "r.event_type <= b.bt")]
+    return _sunk(spark, t, t.stream_point_aggregates(s, specs), "complete")
+
+
+@query("SELECT bt, (SELECT count(*) FROM events WHERE event_type <= bt) AS n FROM (SELECT DISTINCT event_type AS bt FROM events) b")
+def stream_fold_batches(spark, d):
+    t, s = _stream(spark, d)
+    folder = _scratch(spark)
+    base = load_table(spark, d, "events").select(F.col("event_type").alias("bt")).distinct()
+    t.fold_in_batches(s, base, [spec("count_star", "n", None, "r.event_type <= b.bt")], f"{folder}/mid", lambda out, i: out.write.mode("overwrite").parquet(f"{folder}/out"), f"{folder}/log").awaitTermination()
+    return spark.read.parquet(f"{folder}/out")
+
+
+@query("SELECT count(DISTINCT event_id) AS n FROM events")
+def stream_deduplicated(spark, d):
+    t, s = _stream(spark, d)
+    twice = t.with_lateness(s.unionByName(s), delay="40 days")
+    return _sunk(spark, t, t.deduplicated(twice).select("event_id"), "append").agg(F.count("*").alias("n"))
+
+
+@query("SELECT bt, count(*) AS n FROM events JOIN (SELECT DISTINCT event_type AS bt FROM events) b ON event_type <= bt GROUP BY bt")
+def stream_direct_baseline(spark, d):
+    t, s = _stream(spark, d)
+    base = load_table(spark, d, "events").select(F.col("event_type").alias("bt")).distinct()
+    return _sunk(spark, t, t.direct_on_stream(s, base, F.expr("event_type <= bt"), ("bt",)), "complete")
+
+
+@query("SELECT a.event_id AS a_id, b.event_id AS b_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL '1 hour'")
+def stream_interval_join(spark, d):
+    t, s = _stream(spark, d)
+    kind = lambda k: t.with_lateness(s.where(F.col("event_type") == k), delay="40 days")
+    return _sunk(spark, t, t.interval_join(kind("click"), kind("purchase"), "user_id").select("a_id", "b_id"), "append")
+
+
+@query("SELECT user_id, count(*) AS n, max(value) AS top FROM events GROUP BY 1")
+def stream_custom_state(spark, d):
+    t, s = _stream(spark, d)
+    seen = _sunk(spark, t, t.running_state(s), "update")
+    return seen.groupBy("user_id").agg(F.max("n").alias("n"), F.max("top").alias("top"))
+
+
 def _scratch(spark: SparkSession) -> str:
     """A folder that all executors share, if the cluster names one."""
     import uuid
