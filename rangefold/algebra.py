@@ -9,7 +9,6 @@ from pyspark.sql import Column, functions as F
 
 from rangefold.model import AggregateSpec
 
-ONE = F.lit(1)
 
 
 @dataclass(frozen=True)
@@ -59,7 +58,7 @@ def _variance(sample: bool, root: bool) -> Callable:
 def _pairs(kind: str) -> Decomposition:
     both = lambda a, b, e: F.when(a.isNotNull() & b.isNotNull(), e.cast("double"))
     partial = {
-        "n": lambda a, b, s: F.count(both(a, b, ONE)), "x": lambda a, b, s: F.sum(both(a, b, a)), "y": lambda a, b, s: F.sum(both(a, b, b)),
+        "n": lambda a, b, s: F.count(both(a, b, F.lit(1))), "x": lambda a, b, s: F.sum(both(a, b, a)), "y": lambda a, b, s: F.sum(both(a, b, b)),
         "xy": lambda a, b, s: F.sum(both(a, b, a.cast("double") * b.cast("double"))), "xx": lambda a, b, s: F.sum(both(a, b, a.cast("double") * a.cast("double"))),
         "yy": lambda a, b, s: F.sum(both(a, b, b.cast("double") * b.cast("double"))),
     }
@@ -90,7 +89,7 @@ def _product(p, s):
 def _logs(finish) -> Decomposition:
     partial = {
         "n": lambda a, b, s: F.count(a), "ln": lambda a, b, s: F.sum(F.when(a != 0, F.log(F.abs(a.cast("double"))))),
-        "neg": lambda a, b, s: F.count(F.when(a < 0, ONE)), "zero": lambda a, b, s: F.count(F.when(a == 0, ONE)),
+        "neg": lambda a, b, s: F.count(F.when(a < 0, F.lit(1))), "zero": lambda a, b, s: F.count(F.when(a == 0, F.lit(1))),
     }
     return Decomposition(partial, dict.fromkeys(partial, _sum), finish, exact=False)
 
