@@ -139,10 +139,8 @@ def profiles(docs: DataFrame, id_col: str, text_col: str, words: int = WORDS, ba
 
 def similarities(pairs: DataFrame, texts: DataFrame, words: int = WORDS) -> DataFrame:
     """(a, b, sim): exact weighted Jaccard similarity of the shingles of each pair. `texts`: (id, text), one row for an id."""
-    needed = pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))).distinct()
-    held = texts.join(needed, "id", "left_semi")
-    one = pairs.join(held.select(F.col("id").alias("a"), F.col("text").alias("ta")), "a")
-    two = one.join(held.select(F.col("id").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb")
+    one = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("ta")), "a")
+    two = one.join(texts.select(F.col("id").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb")
     kind = dict(pairs.dtypes)["a"]
 
     def run(batches: Iterator):
@@ -182,16 +180,27 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sim
     members = reps.select("rep", F.explode("keys").alias("key"))
     buckets = members.groupBy("key").agg(F.min("rep").alias("centre"), F.max("rep").alias("last")).where("centre <> last").select("key", "centre")
     crowd = written(members.join(buckets, "key"))
-    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null and text is not null").dropDuplicates(["id"])
-    star = crowd.where("rep <> centre").select(F.col("rep").alias("a"), F.col("centre").alias("b")).distinct()
+    star = written(crowd.where("rep <> centre").select(F.col("rep").alias("a"), F.col("centre").alias("b")).distinct())
+    needed = star.select(F.col("a").alias("id")).union(star.select(F.col("b").alias("id"))).distinct()
+    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null and text is not null")
+    texts = written(texts.join(needed, "id", "left_semi").dropDuplicates(["id"]))  # the only shuffle of texts
     known = written(similarities(star, texts, words))
     links = known.where(F.col("sim") >= similarity)
     roots = components(links)
-    left = _rest(crowd, known, roots, texts, similarity, words)
-    if left.limit(1).count():
-        more = written(similarities(left, texts, words).where(F.col("sim") >= similarity))
-        if more.limit(1).count():
-            roots = components(links.unionByName(more))
+    rows = _open_members(crowd, known, roots, texts, similarity, words)
+    if rows.limit(1).count():
+        # once more with the text that shares most with others as each bucket's centre, then all pairs that are still open
+        best = rows.groupBy("key").agg(F.max(F.struct(F.expr("shared / size"), "rep")).alias("m")).select("key", F.col("m.rep").alias("centre"))
+        rows = written(rows.join(best, "key"))
+        again = rows.where("rep <> centre").select(F.col("rep").alias("a"), F.col("centre").alias("b")).distinct()
+        known = written(similarities(written(again), texts, words))
+        links = written(links.unionByName(known.where(F.col("sim") >= similarity)))
+        roots = components(links)
+        left = _open_pairs(rows, known, roots, similarity)
+        if left.limit(1).count():
+            more = written(similarities(left, texts, words).where(F.col("sim") >= similarity))
+            if more.limit(1).count():
+                roots = components(links.unionByName(more))
     of_rep = reps.join(roots, F.col("rep") == F.col("node"), "left").select("p1", "p2", F.coalesce("root", "rep").alias("class_id"))
     found = made.select("id", "p1", "p2").join(of_rep, ["p1", "p2"]).groupBy("id").agg(F.min("class_id").alias("class_id"))
     everyone = docs.select(F.col(id_col).alias("id")).distinct()
@@ -216,24 +225,34 @@ def shared_weights(texts: DataFrame, words: int = WORDS) -> DataFrame:
     return each.join(common, "s", "left").groupBy("id").agg(F.sum("w").alias("size"), F.sum(F.when(F.col("c") == 1, F.col("w")).otherwise(0)).alias("shared"))
 
 
-def _rest(crowd: DataFrame, known: DataFrame, roots: DataFrame, texts: DataFrame, similarity: float, words: int) -> DataFrame:
-    """Pairs (a, b) of a bucket that share no class yet and may still be linked: neither their distances from the bucket's centre
-    nor what they share with any other text rules that out.
+def _open_members(crowd: DataFrame, known: DataFrame, roots: DataFrame, texts: DataFrame, similarity: float, words: int) -> DataFrame:
+    """(key, rep, size, shared): members of buckets that hold several classes, if they may still be linked with anyone.
 
     A link needs a common weight of similarity / (1 + similarity) of both sizes; a text whose shingles are for the most part its
-    own can't have that with anyone, so the many far members of a large group drop out before pairs are made.
+    own can't have that, so the many far members of a large group drop out before pairs are made.
     """
     far = 1.0 - similarity
-    root = lambda name, out: roots.select(F.col("node").alias(name), F.col("root").alias(out))
     rows = crowd.where("rep <> centre").join(known.select(F.col("a").alias("rep"), F.col("b").alias("centre"), (1 - F.col("sim")).alias("d")), ["rep", "centre"])
-    rows = rows.join(root("rep", "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
+    rows = _rooted(rows, roots)
     mixed = rows.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.max("d").alias("most")).where((F.col("r1") != F.col("r2")) & (F.col("most") > far)).select("key")
-    rows = written(rows.join(mixed, "key").select("key", "rep", "root", "d"))
+    rows = written(rows.join(mixed, "key").select("key", "rep"))
     weights = shared_weights(texts.join(rows.select(F.col("rep").alias("id")).distinct(), "id", "left_semi"), words)
-    rows = written(rows.join(weights, F.col("rep") == F.col("id")).select("key", "rep", "root", "d", "size", "shared"))
+    rows = written(rows.join(weights, F.col("rep") == F.col("id")).select("key", "rep", "size", "shared"))
     least = rows.groupBy("key").agg(F.min("size").alias("least"))
     enough = F.col("shared") >= similarity / (1 + similarity) * (F.col("size") + F.greatest(similarity * F.col("size"), F.col("least"))) - 1e-6
-    rows = rows.join(least, "key").where(enough).select("key", "rep", "root", "d")
+    return rows.join(least, "key").where(enough).select("key", "rep", "size", "shared")
+
+
+def _rooted(rows: DataFrame, roots: DataFrame) -> DataFrame:
+    return rows.join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
+
+
+def _open_pairs(rows: DataFrame, known: DataFrame, roots: DataFrame, similarity: float) -> DataFrame:
+    """Pairs (a, b) of a bucket in different classes that the triangle inequality of their distances from its centre allows."""
+    far = 1.0 - similarity
+    near = known.select(F.col("a").alias("rep"), F.col("b").alias("centre"), (1 - F.col("sim")).alias("d"))
+    rows = _rooted(rows.where("rep <> centre").join(near, ["rep", "centre"]), roots)
+    rows = written(rows.select("key", "rep", "root", "d"))
     # of two texts in different classes at least one is farther from the centre than a link reaches
     loose = rows.where(F.col("d") > far).select("key", F.col("rep").alias("a"), F.col("root").alias("ra"), F.col("d").alias("da"))
     both = loose.join(rows.select("key", F.col("rep").alias("b"), F.col("root").alias("rb"), F.col("d").alias("db")), "key")
