@@ -181,7 +181,7 @@ def jaccards(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> D
     """(x, y, sim): exact similarity of the words of two lines; x and y are structs (id, line)."""
     lines = docs.select(F.col(id_col).alias("id"), F.posexplode(F.split(text_col, "\n", -1)).alias("line", "body"))
     needed = pairs.select("x.id", "x.line").union(pairs.select("y.id", "y.line")).distinct()
-    held = lines.join(needed, ["id", "line"]).dropDuplicates(["id", "line"]).select(F.struct("id", "line").alias("k"), "body")
+    held = written(lines.join(needed, ["id", "line"]).dropDuplicates(["id", "line"]).select(F.struct("id", "line").alias("k"), "body"))
     one = pairs.join(held.select(F.col("k").alias("x"), F.col("body").alias("bx")), "x")
     two = one.join(held.select(F.col("k").alias("y"), F.col("body").alias("by")), "y").select("x", "y", "bx", "by")
     kind = dict(pairs.dtypes)["x"]
