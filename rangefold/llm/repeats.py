@@ -90,6 +90,32 @@ def anchors(rows: DataFrame, length: int, gram: int, with_id: bool) -> DataFrame
     return rows.mapInArrow(run, f"anchor long, id {_id(rows)}" if with_id else "anchor long, n long")
 
 
+def unpacked(column, limit: int = 1 << 21) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Compressed texts in blocks of rows: first row, bytes, offsets."""
+    import zstandard
+
+    unpack = zstandard.ZstdDecompressor().decompress
+    lo, parts, size = 0, [], 0
+    values = column.to_pylist()
+    for i, z in enumerate(values, 1):
+        parts.append(unpack(z) if z else b"")
+        size += len(parts[-1])
+        if size >= limit or i == len(values):
+            yield lo, np.frombuffer(b"".join(parts), np.uint8), np.cumsum([0, *map(len, parts)])
+            lo, parts, size = i, [], 0
+
+
+def wanted(lists) -> np.ndarray:
+    """All anchors in an Arrow column of lists, sorted. An anchor that is shared at all is shared in every text that has it."""
+    return np.unique(lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)) if len(lists) else np.zeros(0, np.uint64)
+
+
+def among(x: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    if not len(keys):
+        return np.zeros(len(x), bool)
+    return keys[np.minimum(np.searchsorted(keys, x), len(keys) - 1)] == x
+
+
 def segments(rows: DataFrame, length: int, gram: int) -> DataFrame:
     """(anchor, segment, lead, n, id, start) for the runs of (id, z, shared) whose anchor is among `shared`.
 
@@ -99,29 +125,17 @@ def segments(rows: DataFrame, length: int, gram: int) -> DataFrame:
     def run(batches: Iterator):
         import pyarrow as pa
 
-        import zstandard
-
-        unpack = zstandard.ZstdDecompressor().decompress
         for batch in batches:
-            out: dict[str, list] = {k: [] for k in ("anchor", "segment", "lead", "n", "who", "start")}
-            for i, (z, shared) in enumerate(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist())):
-                if not shared or not z:
-                    continue
-                data = unpack(z)
-                raw = np.frombuffer(data, np.uint8)
-                shared = np.array(shared, np.int64).view(np.uint64)
-                for _, start, n, place, h in row_runs(raw, np.array([0, len(raw)]), length, gram):
-                    k = np.isin(h, shared)
-                    for s, m, p, a in zip(start[k].tolist(), n[k].tolist(), place[k].tolist(), h[k].view(np.int64).tolist()):
-                        out["anchor"].append(a)
-                        out["segment"].append(data[s : s + m + length - 1])
-                        out["lead"].append(p - s)
-                        out["n"].append(m)
-                        out["who"].append(i)
-                        out["start"].append(s)
-            ids = batch.column(0).take(pa.array(out["who"], pa.int64()))
-            cols = [pa.array(out["anchor"], pa.int64()), pa.array(out["segment"], pa.binary()), pa.array(out["lead"], pa.int32()), pa.array(out["n"], pa.int32()), ids, pa.array(out["start"], pa.int64())]
-            yield pa.RecordBatch.from_arrays(cols, names=["anchor", "segment", "lead", "n", "id", "start"])
+            for lo, raw, offsets in unpacked(batch.column(1)):
+                keys = wanted(batch.column(2).slice(lo, len(offsets) - 1))
+                data = raw.tobytes()
+                for row, start, n, place, h in row_runs(raw, offsets, length, gram):
+                    k = among(h, keys)
+                    row, start, n, place, h = row[k], start[k], n[k], place[k], h[k]
+                    cut = [data[s:e] for s, e in zip(start.tolist(), (start + n + length - 1).tolist())]
+                    ids = batch.column(0).take(pa.array(row + lo))
+                    cols = [pa.array(h.view(np.int64)), pa.array(cut, pa.binary()), pa.array((place - start).astype(np.int32)), pa.array(n.astype(np.int32)), ids, pa.array(start - offsets[row])]
+                    yield pa.RecordBatch.from_arrays(cols, names=["anchor", "segment", "lead", "n", "id", "start"])
 
     return rows.mapInArrow(run, f"anchor long, segment binary, lead int, n int, id {_id(rows)}, start long")
 
@@ -247,32 +261,35 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     def run(batches: Iterator):
         import pyarrow as pa
 
-        import zstandard
-
-        unpack = zstandard.ZstdDecompressor().decompress
         for batch in batches:
             out: list[tuple] = []
-            for z, shared, a, b in zip(*(c.to_pylist() for c in batch.columns[1:])):
-                raw = np.frombuffer(unpack(z) if z else b"", np.uint8)
-                gone = np.zeros(len(raw) + 1, np.int32)
-                if shared:
-                    keys = np.array(shared, np.int64).view(np.uint64)
-                    again = np.zeros(len(raw) + 1, np.int32)
-                    for _, start, n, _, h in row_runs(raw, np.array([0, len(raw)]), length, gram):
-                        k = np.isin(h, keys)
-                        np.add.at(again, start[k], 1)
-                        np.add.at(again, start[k] + n[k], -1)
+            for lo, raw, offsets in unpacked(batch.column(1)):
+                m = len(offsets) - 1
+                keys = wanted(batch.column(2).slice(lo, m))
+                again = np.zeros(len(raw) + 1, np.int64)
+                for _, start, n, _, h in row_runs(raw, offsets, length, gram):
+                    k = among(h, keys)
+                    np.add.at(again, start[k], 1)
+                    np.add.at(again, start[k] + n[k], -1)
+                for i, (a, b) in enumerate(zip(batch.column(3).slice(lo, m).to_pylist(), batch.column(4).slice(lo, m).to_pylist())):
                     if a:
-                        a, b = np.array(a, np.int64), np.array(b, np.int64)
+                        a, b = np.array(a, np.int64) + offsets[i], np.array(b, np.int64)
                         np.add.at(again, a, -1)
                         np.add.at(again, a + b, 1)
-                    begin = np.flatnonzero(np.cumsum(again)[:-1] > 0)
-                    np.add.at(gone, begin, 1)
-                    np.add.at(gone, begin + length, -1)
-                dead = np.cumsum(gone)[:-1] > 0
-                edges = np.flatnonzero(np.diff(np.concatenate([[0], dead.astype(np.int8), [0]])))
-                rest = raw[~dead].tobytes()
-                out.append((len(raw), int(dead.sum()), len(edges) // 2, hashlib.sha256(rest).hexdigest(), rest, edges.tolist()))
+                begin = np.flatnonzero(np.cumsum(again)[:-1] > 0)
+                gone = np.zeros(len(raw) + length + 1, np.int64)
+                gone[begin] += 1
+                gone[begin + length] -= 1
+                dead = np.cumsum(gone)[: len(raw)] > 0
+                held = raw[~dead].tobytes()
+                left = np.append(0, np.cumsum(~dead))
+                change = np.flatnonzero(dead[1:] != dead[:-1]) + 1
+                for i in range(m):
+                    s, e = int(offsets[i]), int(offsets[i + 1])
+                    rest = held[left[s] : left[e]]
+                    inner = change[np.searchsorted(change, s, side="right") : np.searchsorted(change, e)] - s
+                    edges = [*([0] if e > s and dead[s] else []), *inner.tolist(), *([e - s] if e > s and dead[e - 1] else [])]
+                    out.append((e - s, e - s - len(rest), len(edges) // 2, hashlib.sha256(rest).hexdigest(), rest, edges))
             kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary(), pa.list_(pa.int64())][: 6 if with_text else 4]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([o[k] for o in out], t) for k, t in enumerate(kinds))], names=[id_col, "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "spans"][: len(kinds) + 1])
 
