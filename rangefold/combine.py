@@ -92,7 +92,7 @@ def _base_only(groups: DataFrame, cond: AnyCondition) -> DataFrame:
     return groups.where(" AND ".join(f"({named[b]})" for b in cond.base_only)) if cond.base_only else groups
 
 
-def _running(rows: DataFrame, values: dict[str, object], by: list[str], order: list[Column], buckets: DataFrame | None) -> DataFrame:
+def _running(rows: DataFrame, values: dict[str, object], by: list[str], order: list[Column]) -> DataFrame:
     frame = Window.partitionBy(*by).orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     return rows.select("*", *(fold(F.col(c)).over(frame).alias(f"{c}__run") for c, fold in values.items()))
 
@@ -117,7 +117,7 @@ def prefix_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], n
     is_base = F.col("side") == (0 if strict else 1)
     rows, order = r.unionByName(b), [F.col("o").asc() if up else F.col("o").desc(), F.col("side")]
     if es or ranges < 2:
-        out = _running(rows, values, es, order, None).where(is_base)
+        out = _running(rows, values, es, order).where(is_base)
         return out.select(*gs, *(F.col(f"{c}__run").alias(c) for c in values))
     cuts = r.agg(F.percentile_approx("o", [i / ranges for i in range(1, ranges)], 10000)).first()[0]
     cuts = sorted(set(cuts or []))
@@ -126,7 +126,7 @@ def prefix_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], n
     totals = rows.groupBy("__range").agg(*(f(F.col(c)).alias(c) for c, f in values.items()))
     earlier = Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)
     heads = totals.select("__range", *(f(F.col(c)).over(earlier).alias(f"{c}__head") for c, f in values.items()))
-    out = _running(rows, values, ["__range"], order, None).where(is_base).join(F.broadcast(heads), "__range")
+    out = _running(rows, values, ["__range"], order).where(is_base).join(F.broadcast(heads), "__range")
     return out.select(*gs, *(_both(f, f"{c}__run", f"{c}__head").alias(c) for c, f in values.items()))
 
 

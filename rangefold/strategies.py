@@ -25,7 +25,6 @@ class Options:
     broadcast_rows: int = 1_000_000
     share_scan: str = "groupbys"
     prune_detail: bool = False
-    dedup_base: bool = True
     ranges: int = 0
     tiles: int = 8
 
