@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+import zipfile
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F
@@ -11,7 +13,23 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 MIX1, MIX2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
+def ship(spark: SparkSession) -> None:
+    """Send this package to the Python workers, once for each session, so that it need not be installed where they run."""
+    sc, top = spark.sparkContext, os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    if getattr(sc, "_rangefold_shipped", False) or not os.path.isdir(top):
+        return
+    path = os.path.join(tempfile.mkdtemp(prefix="rangefold_"), "rangefold.zip")
+    with zipfile.ZipFile(path, "w") as z:
+        for folder, _, files in os.walk(top):
+            for f in files:
+                if f.endswith(".py"):
+                    z.write(os.path.join(folder, f), os.path.relpath(os.path.join(folder, f), os.path.dirname(top)))
+    sc.addPyFile(path)
+    sc._rangefold_shipped = True
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
