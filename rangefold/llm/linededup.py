@@ -90,7 +90,8 @@ def prefixes(docs: DataFrame, text_col: str, rarity: np.ndarray, similarity: flo
     """(token, s1, bits, pos, n): the rarest words of each line, as many as any similar line must share one of.
 
     pos: the word's place in the order of rarity; n: the size of the set; bits: a 64-bit map of it. Copies within a task come
-    once, so a line that is in very many texts has a row for each task and word at most.
+    once, so a line that is in very many texts has a row for each task and word at most. A set so small that one word more or
+    less already parts it from all others (under four words at 0.8) has copies only, and no row here.
     """
     rows = docs.select(F.col(text_col).alias("text")).where("text is not null")
     held = docs.sparkSession.sparkContext.broadcast(rarity)
@@ -116,6 +117,7 @@ def prefixes(docs: DataFrame, text_col: str, rarity: np.ndarray, similarity: flo
                 # rarity, then hash: 8 and 32 bits, so that one sort orders all lines of the block
                 keys = np.sort(each.astype(np.uint64) << np.uint64(40) | rare << np.uint64(32) | h & np.uint64(0xFFFFFFFF))
                 pos = np.arange(len(keys)) - np.repeat(first, size)
+                fresh &= (size + 1) * similarity <= size + 1e-9
                 take = (pos <= (size - least_overlap(size, similarity))[each]) & fresh[each]
                 e = each[take]
                 yield pa.RecordBatch.from_arrays([pa.array((keys[take] & _H40).view(np.int64)), pa.array(s1[e].view(np.int64)), pa.array(bits[e].view(np.int64)), pa.array(pos[take].astype(np.int32)), pa.array(size[e].astype(np.int32))], names=["token", "s1", "bits", "pos", "n"])

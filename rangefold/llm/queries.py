@@ -69,7 +69,7 @@ def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return linededup.report(table(spark, sf_dir, "documents"))
+    return linededup.report(table(spark, sf_dir, "documents"), least_words=1)
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
