@@ -191,7 +191,7 @@ def catalogue() -> dict[str, Workload]:
     w["kernel_prefix_ranges"] = Workload(cells(500), orders_cells(500), (count_where("r.c < b.bc"), spec("max", "top", "c", "r.c < b.bc"))).by("merged", kernel="prefix", ranges=4)
     for name, op in {"eq": "=", "le": "<=", "ne": "<>"}.items():
         for s in ("direct", "merged"):
-            w[f"w1_{name}_{s}"] = Workload(cells(500), orders_cells(500, "o_orderkey % 5 < 3"), (count_where(f"r.c {op} b.bc"),), s)
+            w[f"w1_{name}_{s}"] = Workload(cells(500), orders_cells(500), (count_where(f"r.c {op} b.bc"),), s)
             w[f"w2_{name}_{s}"] = Workload(cells(245), orders_cells(245), (count_where(f"r.c {op} b.bc"),), s)
         w[f"w2b_{name}"] = Workload(cells(1224), orders_cells(1224), (count_where(f"r.c {op} b.bc"),))
         w[f"w5a_{name}"] = Workload(cells(1000), lineitem_cells(1000), (count_where(f"r.c {op} b.bc"),))
