@@ -50,7 +50,7 @@ SAME: dict[str, str] = {
     "string_functions": "SELECT p_partkey, upper(p_name) AS u, lower(p_brand) AS l, length(p_name) AS n, substring(p_name, 2, 4) AS sub, concat_ws('-', p_brand, p_type) AS cw, trim(concat(' ', p_name, ' ')) AS tr, replace(p_name, 'a', 'o') AS rep, lpad(cast(p_size AS string), 4, '0') AS pad, instr(p_name, 'e') AS pos FROM {part}",
     "date_functions": "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, day(o_orderdate) AS d, quarter(o_orderdate) AS q, last_day(cast(o_orderdate AS date)) AS ld, cast(o_orderdate AS date) + INTERVAL '3' DAY AS plus3, hour(o_orderdate) AS h FROM {orders}",
     "math_functions": "SELECT o_orderkey, cast(floor(o_totalprice / 7) AS bigint) AS f, cast(ceil(o_totalprice / 7) AS bigint) AS c, abs(o_totalprice - 100000) AS a, round(sqrt(o_totalprice), 4) AS s, round(ln(o_totalprice + 1), 6) AS l, round(exp(o_totalprice / 1000000), 6) AS e, round(power(o_totalprice, 0.5), 4) AS p, greatest(o_totalprice, 100000) AS g, least(o_totalprice, 100000) AS le, cast(sign(o_totalprice - 100000) AS int) AS sg FROM {orders}",
-    "decimal_casts": "SELECT o_orderkey, cast(cast(o_totalprice AS decimal(18,2)) AS double) AS m, cast(o_totalprice AS bigint) AS b, cast(o_orderkey AS string) AS s FROM {orders} WHERE o_totalprice - floor(o_totalprice) < 0.5",
+    "decimal_casts": "SELECT o_orderkey, cast(cast(o_totalprice AS decimal(18,2)) AS double) AS m, cast(floor(o_totalprice) AS bigint) AS b, cast(o_orderkey AS string) AS s FROM {orders}",
     "hash_md5": "SELECT o_orderkey, md5(o_orderpriority) AS h FROM {orders}",
     "json_functions": "SELECT event_id, cast(get_json_object(props, '$.k') AS int) AS k FROM {events}",
     "array_explode": "SELECT label, count(*) AS n FROM (SELECT label, explode(embedding) AS x FROM {embeddings}) e GROUP BY label",

@@ -160,7 +160,7 @@ def catalogue() -> dict[str, Workload]:
         "filter": spec("sum", "v", "s", c, where="f = 'R'"),
     }.items():
         w[f"agg_{name}"] = Workload(QUANTITIES, LINES, (s,))
-    w["agg_mode"] = Workload("SELECT cast(id AS int) AS bq FROM {range_4}", "SELECT cast(o_custkey % 4 AS int) AS q, length(o_orderpriority) * 10 + cast(o_custkey % 3 AS int) * cast(o_custkey % 3 AS int) + CASE WHEN o_custkey % 7 < 5 THEN 0 ELSE 100 END AS x FROM {orders} WHERE o_custkey % 3 = 1 AND o_custkey % 7 < 5 AND o_orderpriority = '1-URGENT'", (spec("mode", "v", "x", "r.q <= b.bq"),))
+    w["agg_mode"] = Workload(QUANTITIES, LINES, (spec("mode", "v", "dis", c),))
     w["sparse_base"] = Workload(f"SELECT * FROM ({Q1_BASE}) z WHERE bu <> '1-URGENT'", ORDERS, Q1_SPECS)
     w["base_keyed_covered"] = Workload("SELECT DISTINCT o_orderpriority AS u FROM {orders}", ORDERS, (count_where("r.u <= b.u"),), "base_keyed")
     w["duplicate_base_rows"] = Workload(f"SELECT bu FROM ({PRIORITIES}) a UNION ALL SELECT bu FROM ({PRIORITIES}) c", ORDERS, (count_where("r.u <= b.bu"),))

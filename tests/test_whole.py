@@ -19,3 +19,20 @@ def test_w1_counts_all_orders(spark, orders, strategy):
     for name, holds in (("eq", lambda c, b: c == b), ("le", lambda c, b: c <= b), ("ne", lambda c, b: c != b)):
         got = {r.bc: r.n for r in registry.queries()[f"w1_{name}_{strategy}"](spark, SMALL).collect()}
         assert got == {b: sum(n for c, n in cells.items() if holds(c, b)) for b in range(500)}
+
+
+def test_mode_of_all_lines_and_ties(spark):
+    lines = [(int(r.l_quantity), int(r.l_discount * 100)) for r in spark.read.parquet(f"{SMALL}/lineitem.parquet").collect()]
+    want, tied = {}, 0
+    for b in {q for q, _ in lines}:
+        times = Counter(x for q, x in lines if q <= b)
+        top = max(times.values())
+        want[b] = min(x for x, n in times.items() if n == top)
+        tied += sum(n == top for n in times.values()) > 1
+    assert tied and len(set(want.values())) > 1
+    assert {r.bq: r.v for r in registry.queries()["agg_mode"](spark, SMALL).collect()} == want
+
+
+def test_decimal_casts_of_all_orders(spark, orders):
+    got = {r.o_orderkey: (r.m, r.b, r.s) for r in registry.queries()["decimal_casts"](spark, SMALL).collect()}
+    assert got == {r.o_orderkey: (round(r.o_totalprice, 2), int(r.o_totalprice // 1), str(r.o_orderkey)) for r in orders}
