@@ -206,6 +206,6 @@ def catalogue() -> dict[str, Workload]:
     w["customer_balance_profile"] = Workload("SELECT DISTINCT c_nationkey AS bn, cast(floor(c_acctbal / 100) AS int) AS bc FROM {customer}", "SELECT c_nationkey AS n, cast(floor(c_acctbal / 100) AS int) AS c FROM {customer}", (count_where("r.n = b.bn AND r.c <= b.bc"), count_where("r.n = b.bn AND r.c > b.bc", "above")))
     w["embedding_component_profile"] = Workload("SELECT DISTINCT label AS bl FROM {embeddings}", "SELECT label AS l, cast(floor(vec_id % 7) AS int) AS v FROM {embeddings}", (count_where("r.l <= b.bl"), spec("sum", "total", "v", "r.l <> b.bl")))
     w["urgent_impact_ratio"] = Workload(MONTH_ENDS, ORDERS, (spec("avg", "avg_urgent", "s", "r.d <= b.bd", where="u = '1-URGENT'"), spec("avg", "avg_all", "s", "r.d <= b.bd")))
-    w["trailing_week_and_month"] = Workload("SELECT day_no AS bn FROM (SELECT DISTINCT cast((year(o_orderdate) - 1995) * 372 + month(o_orderdate) * 31 + day(o_orderdate) AS int) AS day_no FROM {orders}) x", "SELECT cast((year(o_orderdate) - 1995) * 372 + month(o_orderdate) * 31 + day(o_orderdate) AS int) AS n FROM {orders}", (count_where("r.n <= b.bn AND r.n > b.bn - 7", "week"), count_where("r.n <= b.bn AND r.n > b.bn - 30", "month"), count_where("r.n > b.bn", "later")))
+    w["trailing_week_and_month"] = Workload(DAYS, ORDERS, (count_where("r.d <= b.bd AND r.d > b.bd - INTERVAL '7' DAY", "week"), count_where("r.d <= b.bd AND r.d > b.bd - INTERVAL '30' DAY", "month"), count_where("r.d > b.bd", "later")))
     w["subset_keys_two_conditions"] = Workload(Q1_BASE, ORDERS, (count_where("r.d <= b.bd", "n1"), count_where("r.d <= b.bd AND r.u = b.bu", "n2")), "shared")
     return w

@@ -1,6 +1,7 @@
 """Registered queries over all rows of their tables, against plain counts that share no text with them."""
 
-from collections import Counter, defaultdict
+import datetime
+from collections import Counter
 
 import pytest
 from tests.compare import SMALL
@@ -36,3 +37,10 @@ def test_mode_of_all_lines_and_ties(spark):
 def test_decimal_casts_of_all_orders(spark, orders):
     got = {r.o_orderkey: (r.m, r.b, r.s) for r in registry.queries()["decimal_casts"](spark, SMALL).collect()}
     assert got == {r.o_orderkey: (round(r.o_totalprice, 2), int(r.o_totalprice // 1), str(r.o_orderkey)) for r in orders}
+
+
+def test_trailing_days_across_month_ends(spark, orders):
+    days = Counter(r.o_orderdate.date() for r in orders)
+    within = lambda d, n: sum(days[d - datetime.timedelta(k)] for k in range(n))
+    got = {r.bd: (r.week, r.month, r.later) for r in registry.queries()["trailing_week_and_month"](spark, SMALL).collect()}
+    assert got == {d: (within(d, 7), within(d, 30), sum(n for x, n in days.items() if x > d)) for d in days}
