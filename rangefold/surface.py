@@ -145,7 +145,7 @@ def updates_merged(spark, d):
 def sizes_and_regime(spark, d):
     base, detail = Workload(Q1_BASE, ORDERS, _TWO).frames(spark, d)
     s = measures.sizes(base, detail, list(_TWO))
-    kind = measures.regime(s["n"], s["g"], s["p"], near=1e9)
+    kind = measures.regime(s["n"], s["g"], s["p"])
     return spark.createDataFrame([("n1", s["n"], s["g"], s["p"], s["k"], s["m"], kind)], "alias string, n long, g long, p long, k int, m int, regime string")
 
 

@@ -7,6 +7,7 @@ import pytest
 from tests.compare import SMALL
 
 from rangefold import registry
+from rangefold.analysis import regime
 
 
 @pytest.fixture(scope="module")
@@ -44,3 +45,10 @@ def test_trailing_days_across_month_ends(spark, orders):
     within = lambda d, n: sum(days[d - datetime.timedelta(k)] for k in range(n))
     got = {r.bd: (r.week, r.month, r.later) for r in registry.queries()["trailing_week_and_month"](spark, SMALL).collect()}
     assert got == {d: (within(d, 7), within(d, 30), sum(n for x, n in days.items() if x > d)) for d in days}
+
+
+def test_regime_follows_the_sizes(spark):
+    for sf in ("sf0.001", "sf0.01"):
+        r = registry.queries()["sizes_and_regime"](spark, SMALL.replace("sf0.001", sf)).first()
+        assert r.regime == regime(r.n, r.g, r.p)
+    assert r.p > 8 * r.g and r.regime == "III"
