@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
+
+from rangefold.llm.common import written
 
 #: How a turn is written, and the role whose texts are trained on.
 OPEN, MIDDLE, CLOSE, TRAINED = "<|", "|>\n", "<|end|>\n", "assistant"
@@ -41,15 +43,29 @@ def _spans(side: str) -> str:
                 'end', a.at + {head} + length(t.role) + length(coalesce(t.text, ''))))), a.out)), a -> a.out)"""
 
 
+def _next_texts(last: DataFrame) -> DataFrame:
+    """(conv_id, other): the text t.text of the next id, for the last id that of the first; null if there is no other id.
+
+    Ranges of ids are put in order one by one and linked by their first rows, so that no task holds all.
+    """
+    dealt = written(last.repartitionByRange("conv_id").select(F.spark_partition_id().alias("part"), F.struct("conv_id", F.col("t.text").alias("text")).alias("own")))
+    firsts = sorted(dealt.groupBy("part").agg(F.min("own").alias("own")).collect(), key=lambda r: r.part)
+    heads = last.sparkSession.createDataFrame([(r.part, n.own) for r, n in zip(firsts, firsts[1:] + firsts[:1])], f"part int, head {dict(dealt.dtypes)['own']}")
+    after = F.coalesce(F.lead("own").over(Window.partitionBy("part").orderBy("own.conv_id")), F.col("head"))
+    linked = dealt.join(F.broadcast(heads), "part").select("own.conv_id", after.alias("after"))
+    return linked.select("conv_id", F.when(F.col("after.conv_id") != F.col("conv_id"), F.col("after.text")).alias("other"))
+
+
 def paired_replies(conversations: DataFrame) -> DataFrame:
-    """Turns for format_pairs: each conversation that ends in a reply of the trained role is chosen; rejected is the same with
-    that reply's text replaced by the last such reply of its neighbour (ids 2k and 2k + 1), and without it if there is none."""
+    """Turns for format_pairs: each conversation with a reply of the trained role, cut after the last one, is chosen; rejected is
+    the same with that reply's text replaced by the last reply of the next conversation (by id) that has one, and for the last
+    conversation by that of the first; without it if there is no other conversation, or that reply is null."""
     turns = conversations.select("conv_id", "turn", "role", "text").where("conv_id is not null")
-    last = turns.groupBy("conv_id").agg(F.max(F.struct("turn", "role", "text")).alias("t")).where(f"t.role = '{TRAINED}'")
-    swap = last.select(F.expr("conv_id ^ 1L").alias("conv_id"), F.col("t.text").alias("other"))
-    ends = last.join(swap, "conv_id", "left").select("conv_id", F.col("t.turn").alias("end_turn"), F.col("t.text").alias("end_text"), "other")
-    rows = turns.join(ends, "conv_id")
-    at_end = f"turn = end_turn and role = '{TRAINED}' and text <=> end_text"
+    one = F.struct("turn", "role", "text")
+    last = written(turns.groupBy("conv_id").agg(F.max(F.when(F.col("role") == TRAINED, one)).alias("t")).where("t is not null"))
+    ends = last.join(_next_texts(last), "conv_id", "left").select("conv_id", "t", "other")
+    rows = turns.join(ends, "conv_id").where(one <= F.col("t"))
+    at_end = "turn <=> t.turn and role <=> t.role and text <=> t.text"
     chosen = rows.select(F.col("conv_id").alias("pair_id"), F.lit("chosen").alias("side"), "turn", "role", "text")
     rejected = rows.where(f"not ({at_end}) or other is not null").select(F.col("conv_id").alias("pair_id"), F.lit("rejected").alias("side"), "turn", "role", F.expr(f"if({at_end}, other, text)").alias("text"))
     return chosen.unionByName(rejected)

@@ -3,7 +3,7 @@
 from tests.compare import SMALL
 from tests.llm.test_operators import WORDS, lower
 
-from rangefold.llm import queries
+from rangefold.llm import chat, queries
 
 
 # 10: lines of any number of words
@@ -31,3 +31,40 @@ def test_all_lines(spark):
     texts = {r.doc_id: r.text for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()}
     got = {(r.doc_id, k) for r in queries.op10_line_dedup(spark, SMALL).collect() for k in r.removed}
     assert got == all_matching_lines(texts.items())
+
+
+# 3: every conversation with a reply
+
+
+def pairs_of(rows):
+    turns = {}
+    for c, n, role, text in rows:
+        turns.setdefault(c, []).append((n, role, text))
+    cut = {}
+    for c, x in turns.items():
+        x = sorted(x)
+        ends = [i for i, t in enumerate(x) if t[1] == "assistant"]
+        if ends:
+            cut[c] = x[: ends[-1] + 1]
+    ids, out = sorted(cut), {}
+    line = lambda t: f"<|{t[1]}|>\n{t[2]}<|end|>\n"
+    for i, c in enumerate(ids):
+        other = cut[ids[(i + 1) % len(ids)]][-1][2]
+        n = len(cut[c]) - (other != cut[c][-1][2])
+        tail = cut[c][n:]
+        out[c] = (n, "".join(map(line, cut[c][:n])), "".join(map(line, tail)), "".join(line((0, t[1], other)) for t in tail))
+    return out
+
+
+def test_preferences_of_all_conversations(spark):
+    rows = [tuple(r) for r in spark.read.parquet(f"{SMALL}/conversations.parquet").select("conv_id", "turn", "role", "text").collect()]
+    got = {r.pair_id: (r.n_prefix, r.prompt, r.chosen, r.rejected) for r in queries.op3_preferences(spark, SMALL).collect()}
+    assert got == pairs_of(rows)
+    assert all(r[3] or not r[2] for r in got.values())
+
+
+def test_paired_replies_alone_and_empty(spark):
+    schema = "conv_id long, turn int, role string, text string"
+    one = chat.paired_replies(spark.createDataFrame([(7, 0, "user", "q"), (7, 1, "assistant", "a"), (7, 2, "user", "thanks"), (8, 0, "user", "q")], schema))
+    assert sorted((r.pair_id, r.side, r.turn, r.text) for r in one.collect()) == [(7, "chosen", 0, "q"), (7, "chosen", 1, "a"), (7, "rejected", 0, "q")]
+    assert chat.paired_replies(spark.createDataFrame([], schema)).count() == 0
