@@ -13,12 +13,12 @@ BASE = {
     "access": ("", r"AKIA[A-Z0-9]{14,}", 18),
     "hex": ("", r"[0-9a-f]{16,}", 16),
 }
-#: What the Markov models judge: long tokens with digits and letters.
+#: What the Markov models judge: long tokens.
 RANDOM, TOKEN = "random", r"[A-Za-z0-9+/_-]{20,}"
 #: Private-use marks put around matches; where a text holds them they are replaced first, which moves no character.
 EDGE, INNER, OTHER = "\ue000", "\ue001", "\ue002"
-#: Code points 43 to 122 are the models' states. Strings of each label and documents that the training reads.
-LOW, STATES, SAMPLE, SAMPLE_DOCS = 43, 80, 3000, 1000
+#: Code points 43 to 122 are the models' states. Strings labelled random.
+LOW, STATES, SAMPLE = 43, 80, 3000
 #: Log-likelihood ratio from which a token counts as random.
 THRESHOLD = 12.0
 #: Pieces whose places are summed one by one; earlier ones are summed by such blocks.
@@ -57,11 +57,9 @@ def random_strings(spark: SparkSession) -> DataFrame:
     return spark.range(SAMPLE).select(spelled.alias("s"))
 
 
-def ordinary_strings(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """Strings labelled ordinary: words of a bounded sample of documents, joined as identifiers, paths and names are."""
-    rows = docs.count()
-    h = F.pmod(F.xxhash64(F.col(id_col).cast("string"), F.lit("secrets")), F.lit(1 << 30))
-    picked = docs.where(h < int(min(1.0, SAMPLE_DOCS / max(rows, 1)) * (1 << 30))).select(F.slice(F.regexp_extract_all(F.substring(text_col, 1, 2000), F.lit("[A-Za-z]{2,}"), F.lit(0)), 1, 40).alias("w"))
+def ordinary_strings(docs: DataFrame, text_col: str) -> DataFrame:
+    """Strings labelled ordinary: the words of all texts, joined as identifiers, paths and names are."""
+    picked = docs.select(F.regexp_extract_all(text_col, F.lit("[A-Za-z]{2,}"), F.lit(0)).alias("w"))
     named = F.expr("""flatten(transform(slice(sequence(0, size(w)), 1, greatest(size(w) - 3, 0)), i -> array(
         concat_ws('_', w[i], w[i + 1], w[i + 2]), concat_ws('-', lower(w[i]), lower(w[i + 1]), cast(i as string)),
         concat(w[i], initcap(w[i + 1]), initcap(w[i + 2])), concat_ws('/', w[i], w[i + 1], concat(w[i + 2], cast(i * 7 as string))), upper(concat(w[i], '_', w[i + 1])), w[i])))""")
@@ -70,7 +68,7 @@ def ordinary_strings(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 def transition_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> list[float]:
     """log P(next | this, random) - log P(next | this, ordinary), smoothed, for all pairs of states: a table of fixed size."""
-    both = random_strings(docs.sparkSession).withColumn("r", F.lit(1)).unionByName(ordinary_strings(docs, id_col, text_col).withColumn("r", F.lit(0)))
+    both = random_strings(docs.sparkSession).withColumn("r", F.lit(1)).unionByName(ordinary_strings(docs, text_col).withColumn("r", F.lit(0)))
     pairs = both.select("r", F.explode(F.expr("transform(slice(sequence(1, length(s)), 1, greatest(length(s) - 1, 0)), i -> named_struct('a', ascii(substr(s, i, 1)), 'b', ascii(substr(s, i + 1, 1))))")).alias("p"))
     last = LOW + STATES - 1
     rows = pairs.where(f"p.a between {LOW} and {last} and p.b between {LOW} and {last}").groupBy("r", "p.a", "p.b").count().collect()
@@ -85,7 +83,7 @@ def scan(docs: DataFrame, scores: list[float], id_col: str = "doc_id", text_col:
     """(id, *keep, base, found): arrays of (start, kind's number, end, kind, value), by start, then kind; code points, end exclusive.
 
     `base`: matches of the patterns, leftmost and without overlap within a kind, whose measured part is long enough.
-    `found`: base, and kind `random`: tokens that overlap no base match, hold a digit and a letter, and are likelier under the
+    `found`: base, and kind `random`: tokens that overlap no base match, and are likelier under the
     model of random strings. Null and empty texts give empty arrays; repeated rows stay.
     """
     kinds = {**BASE, RANDOM: ("", TOKEN, 20)}
@@ -95,7 +93,7 @@ def scan(docs: DataFrame, scores: list[float], id_col: str = "doc_id", text_col:
     rows = rows.select(id_col, *keep, *(F.expr(places(f"p_{k}", least)).alias(f"m_{k}") for k, (_, _, least) in kinds.items()))
     as_span = lambda k, i: f"transform(m_{k}, x -> named_struct('start', x.s, 'no', {i}, 'end', x.e, 'kind', '{k}', 'value', x.v))"
     base = ", ".join(as_span(k, i) for i, k in enumerate(BASE))
-    rows = rows.select(id_col, *keep, F.expr(f"array_sort(concat({base}))").alias("base"), F.expr(f"filter(m_{RANDOM}, x -> x.v rlike '[0-9]' and x.v rlike '[A-Za-z]')").alias(f"m_{RANDOM}"))
+    rows = rows.select(id_col, *keep, F.expr(f"array_sort(concat({base}))").alias("base"), f"m_{RANDOM}")
     rows = rows.withColumn("scores", F.from_json(F.lit(json.dumps([round(x, 6) for x in scores])), "array<double>"))
     free = f"filter(m_{RANDOM}, x -> not exists(base, b -> b.start < x.e and x.s < b.end) and {likelihood('x.v')} >= {threshold})"
     rows = rows.withColumn(f"m_{RANDOM}", F.expr(f"case when size(m_{RANDOM}) > 0 then {free} else m_{RANDOM} end"))

@@ -3,7 +3,7 @@
 from tests.compare import SMALL
 from tests.llm.test_operators import WORDS, lower
 
-from rangefold.llm import chat, queries
+from rangefold.llm import chat, queries, secrets
 
 
 # 10: lines of any number of words
@@ -68,3 +68,17 @@ def test_paired_replies_alone_and_empty(spark):
     one = chat.paired_replies(spark.createDataFrame([(7, 0, "user", "q"), (7, 1, "assistant", "a"), (7, 2, "user", "thanks"), (8, 0, "user", "q")], schema))
     assert sorted((r.pair_id, r.side, r.turn, r.text) for r in one.collect()) == [(7, "chosen", 0, "q"), (7, "chosen", 1, "a"), (7, "rejected", 0, "q")]
     assert chat.paired_replies(spark.createDataFrame([], schema)).count() == 0
+
+
+# 9: all words train, letters alone can be random
+
+
+def test_secrets_of_letters_and_deep_words(spark):
+    key = "xQzKvWjRbTqHgZpXwFkN"
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    scores = secrets.transition_scores(docs)
+    rows = spark.createDataFrame([(1, f"a key {key} here"), (2, "an_ordinary_identifier_of_words")], "doc_id long, text string")
+    assert {r.doc_id: [x.value for x in r.found] for r in secrets.scan(rows, scores).collect()} == {1: [key], 2: []}
+    deep = spark.createDataFrame([(1, "plain word " * 400 + "zqzq zqzq zqzq zqzq")], "doc_id long, text string")
+    z, q = ord("z") - secrets.LOW, ord("q") - secrets.LOW
+    assert secrets.transition_scores(deep)[z * secrets.STATES + q] < secrets.transition_scores(deep.where("false"))[z * secrets.STATES + q]
