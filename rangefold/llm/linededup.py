@@ -3,25 +3,49 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
 from rangefold.llm.common import LOWER, MIX1, MIX2, mix, span_hashes, utf8_buffers, word_spans, written
-from rangefold.llm.decontaminate import normal_words
 from rangefold.llm.neardup import INSIDE, blocks
 
-#: Least similarity; least number of different words of a line that takes part.
-SIMILARITY, LEAST_WORDS = 0.8, 5
-#: Counters of the word-frequency sketch, a fixed number.
-COUNTERS = 1 << 19
-#: In a group of more lines than this, all are first compared with the earliest one alone.
-SMALL_GROUP = 64
-_H40 = np.uint64((1 << 40) - 1)
-
-
-def line_words(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Line and 40-bit hash of each different word of each line (sorted); each line's row, and its number in the row."""
+#: Least similarity.
+SIMILARITY = 0.8
+#: Counters of the word-frequency sketch, a fixed number; a word is hot from this rarity on (8 times the logarithm of its count).
+COUNTERS, HOT = 1 << 19, 120
+#: Rows of prefixes that one bucket gets on average; a key that may have 2**SALT_FROM lines is dealt to several buckets.
+BUCKET_ROWS, SALT_FROM = 1 << 18, 20
+#: Candidates of a line that one group gives at first; in a group of more lines than SMALL_GROUP these are taken from the first WINDOW.
+CANDIDATES, SMALL_GROUP, WINDOW = 2, 4096, 32
+#: Lines whose sets a task remembers, to tell copies early; bits of the filter of lines whose words are fetched.
+REMEMBERED, FILTER_BITS = 1 << 18, 1 << 24
+#: Roles of a row of prefixes: it looks for earlier lines, it may be found, it stands for its set, its key has salts.
+PROBE, INDEX, OWNER, SALTED = 1, 2, 4, 8
+_H40, _H32 = np.uint64((1 << 40) - 1), np.uint64((1 << 32) - 1)
+#: A row of prefixes: key, second half of the set's name, bit map of its words by parity, place, size of the set, place of the key, roles.
+FIELDS = (("key", "<u4"), ("sid", "<u4"), ("b1", "<u8"), ("b2", "<u8"), ("id", "<i8"), ("line", "<i4"), ("n", "<i4"), ("pos", "<i4"), ("role", "<u1"))
+
+
+@dataclass
+class Lines:
+    """Lines with words, of a block of texts. word: the sets of different words, as 40-bit hashes, one after the other; first, size:
+    where each begins, and its words; s1: a 64-bit name of the set; sid, b1, b2: see FIELDS; row, line: text and number in it."""
+
+    word: np.ndarray
+    first: np.ndarray
+    size: np.ndarray
+    s1: np.ndarray
+    sid: np.ndarray
+    b1: np.ndarray
+    b2: np.ndarray
+    row: np.ndarray
+    line: np.ndarray
+
+
+def word_lines(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Line and 64-bit hash of each word; each line's row, and its number in the row."""
     low = LOWER[raw]
     starts, ends, _ = word_spans(low, offsets, INSIDE)
     opens = np.zeros(len(raw) + 1, bool)
@@ -29,233 +53,445 @@ def line_words(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nda
     opens[1:] |= raw == 10
     begins = np.flatnonzero(opens)
     line = np.cumsum(opens, dtype=np.int32)[starts] - 1
-    keys = np.unique(line.astype(np.uint64) << np.uint64(40) | span_hashes(low, starts, ends) & _H40)
     row = np.searchsorted(offsets, begins, side="right") - 1
     first = np.searchsorted(begins, offsets)
-    return (keys >> np.uint64(40)).astype(np.int64), keys & _H40, row, np.arange(len(begins)) - first[np.minimum(row, len(offsets) - 1)]
+    return line, span_hashes(low, starts, ends), row, np.arange(len(begins)) - first[np.minimum(row, len(offsets) - 1)]
 
 
-def wide_lines(raw: np.ndarray, offsets: np.ndarray, least_words: int) -> tuple[np.ndarray, ...]:
-    """For lines of enough different words: word hashes, line by line; first word and number of words of each line; two 64-bit
-    hashes of its set of words; its row and number."""
-    line, h, row, number = line_words(raw, offsets)
-    wide = np.bincount(line, minlength=len(row))[line] >= least_words
-    line, h = line[wide], h[wide]
+def line_sets(raw: np.ndarray, offsets: np.ndarray) -> Lines:
+    line, h, row, number = word_lines(raw, offsets)
+    keys = np.unique(line.astype(np.uint64) << np.uint64(40) | h & _H40)
+    line, h = (keys >> np.uint64(40)).astype(np.int64), keys & _H40
     first = np.flatnonzero(np.append(True, line[1:] != line[:-1])[: len(line)])
     size = np.diff(np.append(first, len(line)))
     y = mix(h * MIX2 + np.uint64(1))
-    s1, s2 = (np.add.reduceat(y, first), np.add.reduceat(mix(y ^ MIX1), first)) if len(first) else (y, y)
-    return h, first, size, s1, s2, row[line[first]], number[line[first]]
+    total = lambda x, f: f.reduceat(x, first) if len(first) else x[:0]
+    bit = np.uint64(1) << (y & np.uint64(63))
+    second = (y & np.uint64(64)) > 0
+    of = line[first]
+    return Lines(h, first, size, total(y, np.add), total(mix(y ^ MIX1), np.add) & _H32, total(np.where(second, 0, bit), np.bitwise_xor), total(np.where(second, bit, 0), np.bitwise_xor), row[of], number[of])
 
 
-def lines_and_counts(docs: DataFrame, id_col: str, text_col: str, least_words: int) -> DataFrame:
-    """One pass over all rows. kind 1: (s1, s2, id, line) for each line of enough words; kind 0: partial sums of the hashed word
-    counters, s1 being the counter and s2 the count."""
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null and text is not null")
+def _texts(batch, limit: int = 1 << 21) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """Rows lo..hi of a batch (id, text) with their bytes and offsets."""
+    raw, offsets = utf8_buffers(batch.column(1))
+    for lo, hi in blocks(offsets, limit):
+        yield lo, hi, raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
 
-    def run(batches: Iterator):
-        import pyarrow as pa
-
-        names = ["kind", "s1", "s2", "id", "line"]
-        held, ids_type = np.zeros(COUNTERS, np.int64), None
-        for batch in batches:
-            ids_type = batch.column(0).type
-            raw, offsets = utf8_buffers(batch.column(1))
-            for lo, hi in blocks(offsets):
-                h, _, _, s1, s2, row, number = wide_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], least_words)
-                held += np.bincount((h % np.uint64(COUNTERS)).astype(np.int64), minlength=COUNTERS)
-                yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(row), np.int32)), pa.array(s1.view(np.int64)), pa.array(s2.view(np.int64)), batch.column(0).slice(lo, hi - lo).take(pa.array(row)), pa.array(number.astype(np.int32))], names=names)
-        full = np.flatnonzero(held)
-        for lo in range(0, len(full), 1 << 16):
-            part = full[lo : lo + (1 << 16)]
-            n = len(part)
-            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(n, np.int32)), pa.array(part), pa.array(held[part]), pa.nulls(n, ids_type), pa.nulls(n, pa.int32())], names=names)
-
-    return rows.mapInArrow(run, f"kind int, s1 long, s2 long, id {dict(rows.dtypes)['id']}, line int")
-
-
-def rarities(lines: DataFrame) -> np.ndarray:
-    """For each counter the logarithm of its count, as one byte: the order of rarity, from all rows."""
-    out = np.zeros(COUNTERS, np.uint8)
-    for r in lines.where("kind = 0").groupBy("s1").agg(F.sum("s2").alias("n")).select(F.col("s1").cast("int").alias("k"), F.least(F.round(8 * F.log2(F.col("n") + 1)), F.lit(255)).cast("int").alias("v")).toLocalIterator(prefetchPartitions=False):
-        out[r.k] = r.v
-    return out
 
+def _rows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    kind = dict(docs.select(F.col(id_col)).dtypes)[id_col]
+    if kind not in ("tinyint", "smallint", "int", "bigint"):
+        raise ValueError(f"ids of lines must be integers, not {kind}")
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).where("id is not null and text is not null")
 
-def least_overlap(n: np.ndarray, similarity: float) -> np.ndarray:
-    return np.ceil(n * similarity - 1e-9).astype(np.int64)
 
+def rarities(rows: DataFrame) -> tuple[np.ndarray, int, int]:
+    """For each counter 8 times the logarithm of its words' count, as one byte: the order of rarity, from all rows; the number of
+    words, once for each line, and that of lines. Tasks send one vector each; these are summed in two levels."""
+    import zstandard
 
-def prefixes(docs: DataFrame, text_col: str, rarity: np.ndarray, similarity: float, least_words: int) -> DataFrame:
-    """(token, s1, bits, pos, n): the rarest words of each line, as many as any similar line must share one of.
+    def count(batches: Iterator):
+        import pyarrow as pa
 
-    pos: the word's place in the order of rarity; n: the size of the set; bits: a 64-bit map of it. Copies within a task come
-    once, so a line that is in very many texts has a row for each task and word at most. A set so small that one word more or
-    less already parts it from all others (under four words at 0.8) has copies only, and no row here.
-    """
-    rows = docs.select(F.col(text_col).alias("text")).where("text is not null")
-    held = docs.sparkSession.sparkContext.broadcast(rarity)
+        held = np.zeros(COUNTERS + 1, np.int64)
+        for batch in batches:
+            for _, _, raw, offsets in _texts(batch):
+                x = line_sets(raw, offsets)
+                held[:COUNTERS] += np.bincount((x.word % np.uint64(COUNTERS)).astype(np.int64), minlength=COUNTERS)
+                held[COUNTERS] += len(x.first)
+        yield pa.RecordBatch.from_arrays([pa.array([zstandard.compress(held.tobytes(), 1)], pa.binary())], names=["v"])
 
-    def run(batches: Iterator):
+    def add(batches: Iterator):
         import pyarrow as pa
 
-        rarity, seen = held.value, set()
+        held = np.zeros(COUNTERS + 1, np.int64)
         for batch in batches:
-            raw, offsets = utf8_buffers(batch.column(0))
-            for lo, hi in blocks(offsets):
-                h, first, size, s1, _, _, _ = wide_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], least_words)
-                if not len(first):
-                    continue
-                fresh = np.zeros(len(first), bool)
-                for i, v in enumerate(s1.tolist()):
-                    if v not in seen:
-                        seen.add(v)
-                        fresh[i] = True
-                each = np.repeat(np.arange(len(first)), size)
-                rare = rarity[(h % np.uint64(COUNTERS)).astype(np.int64)].astype(np.uint64)
-                bits = np.bitwise_or.reduceat(np.uint64(1) << (h >> np.uint64(34)), first)
-                # rarity, then hash: 8 and 32 bits, so that one sort orders all lines of the block
-                keys = np.sort(each.astype(np.uint64) << np.uint64(40) | rare << np.uint64(32) | h & np.uint64(0xFFFFFFFF))
-                pos = np.arange(len(keys)) - np.repeat(first, size)
-                fresh &= (size + 1) * similarity <= size + 1e-9
-                take = (pos <= (size - least_overlap(size, similarity))[each]) & fresh[each]
-                e = each[take]
-                yield pa.RecordBatch.from_arrays([pa.array((keys[take] & _H40).view(np.int64)), pa.array(s1[e].view(np.int64)), pa.array(bits[e].view(np.int64)), pa.array(pos[take].astype(np.int32)), pa.array(size[e].astype(np.int32))], names=["token", "s1", "bits", "pos", "n"])
-
-    return rows.mapInArrow(run, "token long, s1 long, bits long, pos int, n int")
-
-
-def candidates(sets: DataFrame, similarity: float) -> DataFrame:
-    """(kind, token, a, b, bits, pos, n) from rows of prefixes(). kind 0: pairs a, b of one token that pass the filters of length,
-    of position and of their bit maps; kind 1: members a of a token with too many lines for that."""
-
-    def pairs(token, s1, bits, pos, n):
-        ratio = similarity / (1 + similarity)
-        out_a, out_b = [], []
-        for d in range(1, SMALL_GROUP):
-            i = np.flatnonzero(token[d:] == token[:-d]) if len(token) > d else np.zeros(0, np.int64)
-            if not len(i):
-                break
-            j = i + d
-            need = (n[i] + n[j]) * ratio - 1e-9
-            ok = (np.minimum(n[i], n[j]) >= np.maximum(n[i], n[j]) * similarity - 1e-9) & (1 + np.minimum(n[i] - pos[i], n[j] - pos[j]) - 1 >= need)
-            i, j = i[ok], j[ok]
-            apart = np.bitwise_count((bits[i] ^ bits[j]).view(np.uint64)).astype(np.int64)
-            ok = (apart <= (n[i] + n[j]) * (1 - similarity) / (1 + similarity) + 1e-9) & (s1[i] != s1[j])
-            out_a.append(s1[i[ok]])
-            out_b.append(s1[j[ok]])
-        return np.concatenate([*out_a, s1[:0]]), np.concatenate([*out_b, s1[:0]])
+            for v in batch.column(0).to_pylist():
+                held += np.frombuffer(zstandard.decompress(v), np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array([zstandard.compress(held.tobytes(), 1)], pa.binary())], names=["v"])
+
+    each = rows.mapInArrow(count, "v binary")
+    wide = max(1, round(rows.rdd.getNumPartitions() ** 0.5))
+    found = each.repartition(wide).mapInArrow(add, "v binary").repartition(1).mapInArrow(add, "v binary").first()
+    held = np.frombuffer(zstandard.decompress(found.v), np.int64) if found else np.zeros(COUNTERS + 1, np.int64)
+    return np.minimum(np.round(8 * np.log2(held[:COUNTERS] + 1.0)), 255).astype(np.uint8), int(held[:COUNTERS].sum()), int(held[COUNTERS])
+
+
+def place_hash(ids: np.ndarray, line: np.ndarray, sid: np.ndarray) -> np.ndarray:
+    """A 64-bit name of a line and its set."""
+    return mix(ids.astype(np.uint64) * MIX1 ^ mix(line.astype(np.uint64) << np.uint64(32) | sid.astype(np.uint64)))
+
+
+def among(h: np.ndarray, bits: np.ndarray) -> np.ndarray:
+    """Whether both bits of a hash are set in a filter."""
+    a, b = h % np.uint64(FILTER_BITS), (h >> np.uint64(32)) % np.uint64(FILTER_BITS)
+    return (bits[(a >> np.uint64(3)).astype(np.int64)] >> (a & np.uint64(7)).astype(np.uint8) & 1 & bits[(b >> np.uint64(3)).astype(np.int64)] >> (b & np.uint64(7)).astype(np.uint8)).astype(bool)
+
+
+def filter_of(hashes: DataFrame) -> np.ndarray:
+    """The filter of a column of 64-bit hashes: its size is fixed, so that a fuller one only lets more through."""
+    low = (F.col("h").bitwiseAND(F.lit(FILTER_BITS - 1)), F.shiftright("h", 32).bitwiseAND(F.lit(FILTER_BITS - 1)))
+    bits = hashes.select(F.explode(F.array(*low)).alias("at")).groupBy(F.expr("cast(shiftright(at, 5) as int)").alias("w")).agg(F.expr("bit_or(shiftleft(1L, cast(at & 31 as int)))").alias("v"))
+    out = np.zeros(FILTER_BITS // 32, np.uint32)
+    found = bits.toPandas()
+    out[found["w"].to_numpy(np.int64)] = found["v"].to_numpy(np.int64)
+    return out.view(np.uint8)
+
+
+class Early:
+    """Tells copies within a task: which lines are the first of their set here, and which are copies of an earlier one."""
+
+    def __init__(self):
+        self.seen: dict[int, tuple[int, int]] = {}
+
+    def split(self, s1: np.ndarray, ids: np.ndarray, line: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        order = np.lexsort((line, ids, s1))
+        new = np.append(True, s1[order][1:] != s1[order][:-1])[: len(order)]
+        head = order[np.flatnonzero(new)[np.cumsum(new) - 1]] if len(order) else order
+        copies = order[(ids[order] != ids[head]) | (line[order] != line[head])]
+        first, late, seen = [], [], self.seen
+        if len(seen) > REMEMBERED:
+            seen.clear()
+        chosen = order[new]
+        for k, s, i, x in zip(chosen.tolist(), s1[chosen].tolist(), ids[chosen].tolist(), line[chosen].tolist()):
+            have = seen.get(s)
+            if have is None or (i, x) < have:
+                seen[s] = (i, x)
+                first.append(k)
+            elif (i, x) > have:
+                late.append(k)
+        return np.array(first, np.int64), np.append(copies, np.array(late, np.int64))
+
+
+def prefix_keys(x: Lines, chosen: np.ndarray, rarity: np.ndarray, similarity: float) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(64-bit key, number among the chosen, place, salts): the rarest words of each chosen line, as many as any similar line must
+    share one of.
+
+    Where such a word is hot, keys are its pairs with the other words of the prefix made longer by one, of which a similar line
+    must share one too. A line whose set is so small that one word more or less already parts it from all others has its set as its
+    only key. A pair of very hot words is dealt to several salts.
+    """
+    size, first = x.size[chosen], x.first[chosen]
+    each = np.repeat(np.arange(len(chosen)), size)
+    begin = np.cumsum(size) - size
+    h = x.word[np.arange(len(each)) - begin[each] + first[each]]
+    rare = rarity[(h % np.uint64(COUNTERS)).astype(np.int64)].astype(np.uint64)
+    keys = np.sort(each.astype(np.uint64) << np.uint64(40) | rare << np.uint64(32) | h & _H32)
+    pos = np.arange(len(keys)) - np.repeat(begin, size)
+    name, rare = mix(keys & _H40), (keys >> np.uint64(32) & np.uint64(255)).astype(np.int64)
+    wide = (size + 1) * similarity <= size + 1e-9
+    length = np.where(wide, size - np.ceil(size * similarity - 1e-9).astype(np.int64) + 1, 0)
+    inside = pos < length[each]
+    hot = inside & (rare >= HOT)
+    at = np.flatnonzero(inside & ~hot)
+    out = [(name[at], each[at], pos[at], np.ones(len(at), np.int64))]
+    at = np.flatnonzero(hot)
+    for k in range(int(length[each[at]].max()) + 1 if len(at) else 0):
+        other = begin[each[at]] + k
+        ok = (k <= length[each[at]]) & (k < size[each[at]]) & (other != at)
+        a, b = at[ok], other[ok]
+        ok = (b > a) | ~hot[b]
+        a, b = a[ok], b[ok]
+        out.append((mix(name[a] + name[b]), each[a], np.minimum(pos[a], pos[b]), 1 << np.maximum(np.minimum(rare[a], rare[b]) // 8 - SALT_FROM + 1, 0)))
+    small = np.flatnonzero(~wide)
+    out.append((mix(x.s1[chosen[small]] ^ MIX2), small, np.zeros(len(small), np.int64), np.ones(len(small), np.int64)))
+    key, of, pos, salts = (np.concatenate(v) for v in zip(*out))
+    return key, of, pos, salts
+
+
+def prefix_rows(x: Lines, ids: np.ndarray, chosen: np.ndarray, rarity: np.ndarray, similarity: float, probes: np.ndarray | None = None, wanted: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """(64-bit key, FIELDS) for the keys of the chosen lines.
+
+    At first each line looks and may be found, and one of its rows is the owner. Later (`probes`: which of the chosen look again;
+    `wanted`: the filter of keys that matter) lines that look do so under all salts.
+    """
+    key, of, pos, salts = prefix_keys(x, chosen, rarity, similarity)
+    role = np.full(len(key), PROBE | INDEX if probes is None else INDEX, np.uint8)
+    salt = x.sid[chosen[of]] % salts.astype(np.uint64)
+    if probes is None:
+        role[np.unique(of, return_index=True)[1]] |= OWNER
+    else:
+        held = among(key, wanted)
+        key, of, pos, salts, role, salt = (v[held] for v in (key, of, pos, salts, role, salt))
+        more = np.flatnonzero(probes[of])
+        again = np.repeat(more, salts[more])
+        every = (np.arange(len(again)) - np.repeat(np.cumsum(salts[more]) - salts[more], salts[more])).astype(np.uint64)
+        key, of, pos, salts, salt = np.append(key, key[again]), np.append(of, of[again]), np.append(pos, pos[again]), np.append(salts, salts[again]), np.append(salt, every)
+        role = np.append(role, np.full(len(again), PROBE, np.uint8))
+    key = np.where(salts > 1, mix(key + salt * MIX1), key)
+    k = chosen[of]
+    rows = np.empty(len(key), list(FIELDS))
+    for name, v in (("key", key & _H32), ("sid", x.sid[k]), ("b1", x.b1[k]), ("b2", x.b2[k]), ("id", ids[k]), ("line", x.line[k]), ("n", x.size[k]), ("pos", pos), ("role", role | np.where(salts > 1, SALTED, 0).astype(np.uint8))):
+        rows[name] = v
+    return key, rows
+
+
+def packed(rows: np.ndarray) -> bytes:
+    """Column by column, compressed."""
+    import zstandard
+
+    return zstandard.compress(b"".join(np.ascontiguousarray(rows[f]).tobytes() for f, _ in FIELDS), 1)
+
+
+def unpacked(data: bytes) -> np.ndarray:
+    import zstandard
+
+    raw = zstandard.decompress(data)
+    n = len(raw) // np.dtype(list(FIELDS)).itemsize
+    out, at = np.empty(n, list(FIELDS)), 0
+    for f, kind in FIELDS:
+        end = at + n * np.dtype(kind).itemsize
+        out[f] = np.frombuffer(raw[at:end], kind)
+        at = end
+    return out
+
+
+def prefixes(rows: DataFrame, rarity: np.ndarray, similarity: float, buckets: int, probes: np.ndarray | None = None, words: np.ndarray | None = None) -> DataFrame:
+    """(bucket, copies, rows): prefix rows by bucket of their keys, packed; and places of lines that are copies of an earlier one in
+    the same task, so that a line which is in very many texts has a few rows for each task."""
+    held = rows.sparkSession.sparkContext.broadcast((rarity, probes, words))
 
     def run(batches: Iterator):
         import pyarrow as pa
 
-        def work(rows):
-            token, s1, bits, pos, n = rows
-            order = np.lexsort((s1, token))
-            token, s1, bits, pos, n = (x[order] for x in rows)
-            new = np.append(True, (token[1:] != token[:-1]) | (s1[1:] != s1[:-1]))[: len(token)]
-            token, s1, bits, pos, n = (x[new] for x in (token, s1, bits, pos, n))
-            _, which, times = np.unique(token, return_inverse=True, return_counts=True)
-            large = times[which] > SMALL_GROUP
-            a, b = pairs(*(x[~large] for x in (token, s1, bits, pos, n)))
-            both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1) if len(a) else np.zeros((2, 0), np.int64)
-            k, m = both.shape[1], int(large.sum())
-            zero = np.zeros(k, np.int64)
-            cols = [np.repeat(np.array([0, 1], np.int32), [k, m]), np.append(zero, token[large]), np.append(both[0], s1[large]), np.append(both[1], np.zeros(m, np.int64)), np.append(zero, bits[large]), np.append(zero, pos[large]).astype(np.int32), np.append(zero, n[large]).astype(np.int32)]
-            return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["kind", "token", "a", "b", "bits", "pos", "n"])
-
-        held = None
+        rarity, probes, words = held.value
+        early, keys, found = Early(), [], []
+
+        def flush():
+            key, all_rows = np.concatenate(keys), np.concatenate(found)
+            bucket = (key >> np.uint64(32)) % np.uint64(buckets)
+            order = np.argsort(bucket, kind="stable")
+            cut = np.flatnonzero(np.append(True, np.diff(bucket[order]) > 0)) if len(order) else order
+            parts = np.split(order, cut[1:]) if len(order) else []
+            b = pa.array([int(bucket[p[0]]) for p in parts], pa.int32())
+            keys.clear()
+            found.clear()
+            return pa.RecordBatch.from_arrays([b, pa.nulls(len(parts), pa.int64()), pa.nulls(len(parts), pa.int32()), pa.array([packed(all_rows[p]) for p in parts], pa.binary())], names=["bucket", "id", "line", "rows"])
+
         for batch in batches:
-            rows = [c.to_numpy() for c in batch.columns]
-            rows = rows if held is None else [np.concatenate(x) for x in zip(held, rows)]
-            cut = int(np.searchsorted(rows[0], rows[0][-1])) if len(rows[0]) else 0
-            held = [x[cut:] for x in rows]
-            if cut:
-                yield work([x[:cut] for x in rows])
-        if held is not None and len(held[0]):
-            yield work(held)
-
-    dealt = sets.repartition("token").sortWithinPartitions("token")
-    return dealt.mapInArrow(run, "kind int, token long, a long, b long, bits long, pos int, n int")
-
-
-def jaccards(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(x, y, sim): exact similarity of the words of two lines; x and y are structs (id, line)."""
-    lines = docs.select(F.col(id_col).alias("id"), F.posexplode(F.split(text_col, "\n", -1)).alias("line", "body"))
-    needed = pairs.select("x.id", "x.line").union(pairs.select("y.id", "y.line")).distinct()
-    held = written(lines.join(needed, ["id", "line"]).dropDuplicates(["id", "line"]).select(F.struct("id", "line").alias("k"), "body"))
-    one = pairs.join(held.select(F.col("k").alias("x"), F.col("body").alias("bx")), "x")
-    two = one.join(held.select(F.col("k").alias("y"), F.col("body").alias("by")), "y").select("x", "y", "bx", "by")
-    kind = dict(pairs.dtypes)["x"]
+            every = batch.column(0).to_numpy(zero_copy_only=False)
+            for lo, hi, raw, offsets in _texts(batch):
+                x = line_sets(raw, offsets)
+                ids = every[lo:hi][x.row]
+                first, late = early.split(x.s1, ids, x.line)
+                looking = None if probes is None else among(place_hash(ids[first], x.line[first], x.sid[first]), probes)
+                key, more = prefix_rows(x, ids, first, rarity, similarity, looking, words)
+                keys.append(key)
+                found.append(more)
+                if probes is None and len(late):
+                    yield pa.RecordBatch.from_arrays([pa.array((ids[late] % buckets).astype(np.int32)), pa.array(ids[late]), pa.array(x.line[late].astype(np.int32)), pa.nulls(len(late), pa.binary())], names=["bucket", "id", "line", "rows"])
+                if sum(map(len, keys)) > 1 << 19:
+                    yield flush()
+        if keys:
+            yield flush()
+
+    return rows.mapInArrow(run, "bucket int, id long, line int, rows binary")
+
+
+def first_rows(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """One row for each key and set, with the set's first place; and owners' rows at other places: copies."""
+    name = mix(rows["key"].astype(np.uint64) << np.uint64(32) | rows["sid"]) ^ mix(rows["b1"] * MIX1 ^ rows["b2"]) ^ (rows["role"] & np.uint8(PROBE | INDEX)).astype(np.uint64)
+    order = np.lexsort((rows["line"], rows["id"], name))
+    rows, name = rows[order], name[order]
+    new = np.append(True, name[1:] != name[:-1])[: len(rows)]
+    head = rows[np.flatnonzero(new)[np.cumsum(new) - 1]] if len(rows) else rows
+    other = ~new & ((rows["role"] & OWNER) > 0) & ((rows["id"] != head["id"]) | (rows["line"] != head["line"]))
+    return rows[new], rows[other]
+
+
+def candidates(rows: np.ndarray, similarity: float, most: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(row that looks, earlier row that is found, words apart at least, whether it had more): pairs of one key that pass the filters
+    of length, of position and of the bit maps. `most`: candidates kept of each row, the nearest by their bit maps."""
+    rows = rows[np.lexsort((rows["n"], rows["key"]))]
+    key, n, pos, ids, line, b1, b2, role = (rows[f] for f in ("key", "n", "pos", "id", "line", "b1", "b2", "role"))
+    n, pos = n.astype(np.int64), pos.astype(np.int64)
+    wide = (n + 1) * similarity <= n + 1e-9
+    _, which, times = np.unique(key, return_inverse=True, return_counts=True)
+    crowded = times[which] > SMALL_GROUP if len(rows) else np.zeros(0, bool)
+    taken, over = np.zeros(len(rows), np.int64), np.zeros(len(rows), bool)
+    out: list = [(np.zeros(0, np.int64),) * 3]
+    i, d, share = np.flatnonzero(wide), 0, similarity / (1 + similarity)
+    while len(i):
+        d += 1
+        i = i[i + d < len(rows)]
+        j = i + d
+        i = i[(key[i] == key[j]) & (n[i] >= n[j] * similarity - 1e-9)]
+        j = i + d
+        both = n[i] + n[j]
+        ok = np.minimum(n[i] - pos[i], n[j] - pos[j]) >= both * share - 1e-9
+        a, b, both = i[ok], j[ok], both[ok]
+        apart = (np.bitwise_count(b1[a] ^ b1[b]) + np.bitwise_count(b2[a] ^ b2[b])).astype(np.int64)
+        ok = apart <= both * ((1 - similarity) / (1 + similarity)) + 1e-9
+        a, b, apart = a[ok], b[ok], apart[ok]
+        if not len(a):
+            continue
+        swap = (ids[a] < ids[b]) | (ids[a] == ids[b]) & (line[a] < line[b])
+        x, y = np.where(swap, b, a), np.where(swap, a, b)
+        ok = ((role[x] & PROBE) > 0) & ((role[y] & INDEX) > 0) & ((ids[x] != ids[y]) | (line[x] != line[y]))
+        x, y, apart = x[ok], y[ok], apart[ok]
+        if most is not None:
+            full = crowded[x] & (taken[x] >= WINDOW)
+            over[x[full]] = True
+            x, y, apart = x[~full], y[~full], apart[~full]
+            np.add.at(taken, x, 1)
+        out.append((x, y, apart))
+    x, y, apart = (np.concatenate(v) for v in zip(*out))
+    if most is not None:
+        order = np.lexsort((apart, x))
+        x, y, apart = x[order], y[order], apart[order]
+        nth = np.arange(len(x)) - np.searchsorted(x, x)
+        over[x[nth >= most]] = True
+        x, y, apart = x[nth < most], y[nth < most], apart[nth < most]
+    return rows[x], rows[y], apart, over[x] | ((role[x] & SALTED) > 0)
+
+
+FOUND = "x long, id long, line int, y long, apart int, more boolean"
+
+
+def found_in(dealt: DataFrame, similarity: float, buckets: int, most: int | None) -> DataFrame:
+    """(x, id, line, y, apart, more): names of a line and of an earlier candidate, and the line's place; y null: a copy; `more`: the
+    line has candidates that are not listed, or may have them under another salt."""
+
+    def work(parts: list):
+        import pyarrow as pa
+
+        rows, copies = first_rows(np.concatenate(parts))
+        x, y, apart, more = candidates(rows, similarity, most)
+        # a line under a salted key has to look again even if nothing was found here
+        salted = rows[(rows["role"] & SALTED) > 0] if most is not None else rows[:0]
+        hx, hy, hs = (place_hash(r["id"], r["line"], r["sid"]).view(np.int64) for r in (x, y, salted))
+        place = np.concatenate([x, salted, copies])
+        k, s, c = len(x), len(salted), len(copies)
+        cols = [pa.array(np.concatenate([hx, hs, np.zeros(c, np.int64)])), pa.array(np.ascontiguousarray(place["id"])), pa.array(np.ascontiguousarray(place["line"])), pa.array(np.concatenate([hy, np.zeros(s + c, np.int64)]), mask=np.arange(k + s + c) >= k + s), pa.array(np.concatenate([apart, np.full(s + c, 1 << 20)]).astype(np.int32)), pa.array(np.concatenate([more, np.ones(s, bool), np.zeros(c, bool)]))]
+        return pa.RecordBatch.from_arrays(cols, names=["x", "id", "line", "y", "apart", "more"])
 
     def run(batches: Iterator):
         import pyarrow as pa
 
-        last: tuple = (None, frozenset())
+        bucket, parts = None, []
         for batch in batches:
-            out = []
-            for bx, by in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-                if by != last[0]:
-                    last = (by, frozenset(normal_words(by)))
-                a, b = set(normal_words(bx)), last[1]
-                both = len(a & b)
-                out.append(both / (len(a) + len(b) - both) if a or b else 0.0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.float64())], names=["x", "y", "sim"])
+            late = batch.filter(batch.column("id").is_valid())
+            if len(late):
+                m = len(late)
+                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(m, np.int64)), late.column("id"), late.column("line"), pa.nulls(m, pa.int64()), pa.array(np.zeros(m, np.int32)), pa.array(np.zeros(m, bool))], names=["x", "id", "line", "y", "apart", "more"])
+            for b, data in zip(batch.column("bucket").to_pylist(), batch.column("rows").to_pylist()):
+                if data is None:
+                    continue
+                if b != bucket and parts:
+                    yield work(parts)
+                    parts = []
+                bucket = b
+                parts.append(unpacked(data))
+        if parts:
+            yield work(parts)
 
-    return two.mapInArrow(run, f"x {kind}, y {kind}, sim double")
+    return dealt.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(run, FOUND)
 
 
-def _may_match(similarity: float):
-    """Filters of length, of position and of bit maps for two rows (p_*, q_*) of one token."""
-    c = F.col
-    few, many = F.least("p_n", "q_n"), F.greatest("p_n", "q_n")
-    rest = 1 + F.least(c("p_n") - c("p_pos") - 1, c("q_n") - c("q_pos") - 1)
-    apart = F.bit_count(c("p_bits").bitwiseXOR(c("q_bits"))) <= (c("p_n") + c("q_n")) * ((1 - similarity) / (1 + similarity)) + 1e-9
-    return (few >= F.ceil(many * similarity - 1e-9)) & (rest >= F.ceil((c("p_n") + c("q_n")) * (similarity / (1 + similarity)) - 1e-9)) & apart
+def words_of(rows: DataFrame, needed: np.ndarray) -> DataFrame:
+    """(h, words): 64-bit hashes of the different words of each line that passes the filter."""
+    held = rows.sparkSession.sparkContext.broadcast(needed)
 
+    def run(batches: Iterator):
+        import pyarrow as pa
 
-def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, least_words: int = LEAST_WORDS) -> DataFrame:
+        for batch in batches:
+            every = batch.column(0).to_numpy(zero_copy_only=False)
+            for lo, hi, raw, offsets in _texts(batch):
+                x = line_sets(raw, offsets)
+                name = place_hash(every[lo:hi][x.row], x.line, x.sid)
+                hit = among(name, held.value)
+                if not hit.any():
+                    continue
+                line, h, row, number = word_lines(raw, offsets)
+                of = np.full(len(row), -1)
+                first_of_row = np.searchsorted(row, np.arange(len(offsets)))
+                of[first_of_row[x.row[hit]] + x.line[hit]] = np.flatnonzero(hit)
+                keep = of[line] >= 0
+                line, h = of[line[keep]], h[keep]
+                order = np.lexsort((h, line))
+                line, h = line[order], h[order]
+                new = np.append(True, (line[1:] != line[:-1]) | (h[1:] != h[:-1]))[: len(line)]
+                line, h = line[new], h[new]
+                at = np.append(np.searchsorted(line, np.flatnonzero(hit)), len(line)).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(name[hit].view(np.int64)), pa.ListArray.from_arrays(pa.array(at), pa.array(h.view(np.int64)))], names=["h", "words"])
+
+    return rows.mapInArrow(run, "h long, words array<long>")
+
+
+def matched(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
+    """(x): lines of pairs (x, y) whose words' Jaccard similarity is at least `similarity`."""
+    side = lambda n: words.select(F.col("h").alias(n), F.col("words").alias(f"w{n}"))
+    both = pairs.select("x", "y").join(side("y"), "y").join(side("x"), "x")
+    common = F.size(F.array_intersect("wx", "wy"))
+    return both.where(common >= similarity * (F.size("wx") + F.size("wy") - common) - 1e-9).select("x").distinct()
+
+
+def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY) -> DataFrame:
     """(id, line): lines, from 0, that match an earlier line (smaller id, or same id and smaller number).
 
     Lines match if the Jaccard similarity of their sets of words (A-Z in lower case; letters, digits and all that is not ASCII) is
-    at least `similarity`; lines of fewer than `least_words` different words neither match nor are matched. Matches are judged
-    on the input, so a removed line still removes later ones. Null ids and null or empty texts take no part; if an id occurs
-    more than once, its rows count as one.
+    at least `similarity`; lines without words neither match nor are matched. Matches are judged on the input, so a removed line
+    still removes later ones. Ids are integers. Null ids and null or empty texts take no part; if an id occurs more than once, its
+    rows count as one.
+
+    Candidates share a rare word (or, if it is hot, two) and pass the filters of length, position and bit maps. Of each line its
+    nearest candidates are verified first; a line that matches none of them and has more looks at all of them.
     """
-    lines = written(lines_and_counts(docs, id_col, text_col, least_words))
-    at = F.struct("id", "line")
-    every = lines.where("kind = 1").select("s1", "s2", at.alias("at"))
-    # copies: all but the earliest line of a set of words
-    earliest = every.groupBy("s1", "s2").agg(F.min("at").alias("first"), F.count("*").alias("c"))
-    copies = every.join(earliest.where("c > 1").select("s1", "s2", "first"), ["s1", "s2"]).where("at <> first").select(F.col("at").alias("y"))
-    place = lambda name, out: earliest.groupBy(F.col("s1").alias(name)).agg(F.min("first").alias(out))
-    # different sets that share one of their rarest words
-    found = written(candidates(prefixes(docs, text_col, rarities(lines), similarity, least_words), similarity))
-    pairs = found.where("kind = 0").select("a", "b").distinct().join(place("a", "p"), "a").join(place("b", "q"), "b").select("p", "q")
-    crowd = found.where("kind = 1").select("token", "a", "bits", "pos", "n").join(place("a", "at"), "a")
-    heads = crowd.groupBy("token").agg(F.min(F.struct("at", "bits", "pos", "n")).alias("head"))
-    crowd = written(crowd.join(heads, "token"))
-    own = [F.col("at").alias("q"), F.col("n").alias("q_n"), F.col("pos").alias("q_pos"), F.col("bits").alias("q_bits")]
-    rest = crowd.where("at <> head.at")
-    star = rest.select(F.col("head.at").alias("p"), F.col("head.n").alias("p_n"), F.col("head.pos").alias("p_pos"), F.col("head.bits").alias("p_bits"), *own)
-    first = pairs.union(star.where(_may_match(similarity)).select("p", "q")).select(F.least("p", "q").alias("x"), F.greatest("p", "q").alias("y")).distinct()
-    known = written(jaccards(written(first), docs, id_col, text_col))
-    matched = known.where(F.col("sim") >= similarity).select("y").distinct()
-    # large groups: what matched nothing earlier is compared with the other earlier lines that may still match it
-    loose = rest.join(matched.withColumnRenamed("y", "at"), "at", "left_anti")
-    if loose.limit(1).count():
-        left = rest.select("token", F.col("at").alias("p"), F.col("n").alias("p_n"), F.col("pos").alias("p_pos"), F.col("bits").alias("p_bits"))
-        more = left.join(loose.select("token", *own), "token").where((F.col("p") < F.col("q")) & _may_match(similarity))
-        more = written(more.select(F.col("p").alias("x"), F.col("q").alias("y")).distinct().join(known.select("x", "y"), ["x", "y"], "left_anti"))
-        if more.limit(1).count():
-            matched = matched.union(jaccards(more, docs, id_col, text_col).where(F.col("sim") >= similarity).select("y"))
-    return copies.union(matched).distinct().select(F.col("y.id").alias(id_col), F.col("y.line").alias("line"))
+    rows = _rows(docs, id_col, text_col)
+    rarity, n_words, n_lines = rarities(rows)
+    buckets = max(1, -(-int((1 - similarity) * n_words + n_lines) // BUCKET_ROWS))
+    found = written(found_in(prefixes(rows, rarity, similarity, buckets), similarity, buckets, CANDIDATES))
+    copies = found.where("y is null").select("id", "line")
+    pairs = found.where("y is not null and y <> 0").select("x", "y", "apart")
+    lines = found.where("y is not null").groupBy("x").agg(F.first("id").alias("id"), F.first("line").alias("line"), F.max("more").alias("more"))
+    needed = filter_of(pairs.select(F.col("x").alias("h")).union(pairs.select("y")))
+    words = written(words_of(rows, needed).groupBy("h").agg(F.first("words").alias("words")))
+    best = pairs.groupBy("x").agg(F.min(F.struct("apart", "y")).alias("b")).select("x", F.col("b.y").alias("y"))
+    hit = written(matched(best, words, similarity))
+    rest = pairs.join(hit, "x", "left_anti").select("x", "y").distinct()
+    hit = written(hit.union(matched(rest, words, similarity)).distinct())
+    open_lines = written(lines.where("more").join(hit, "x", "left_anti").select("x", "id", "line"))
+    gone = copies.union(lines.join(hit, "x").select("id", "line"))
+    if open_lines.limit(1).count():
+        look = filter_of(open_lines.select(F.col("x").alias("h")))
+        keys = filter_of(open_keys(rows, rarity, similarity, look))
+        more = found_in(prefixes(rows, rarity, similarity, buckets, look, keys), similarity, buckets, None)
+        more = written(more.where("y is not null").select("x", "y").join(open_lines.select("x"), "x", "left_semi").distinct().join(pairs.select("x", "y").distinct(), ["x", "y"], "left_anti"))
+        needed = filter_of(more.select(F.col("x").alias("h")).union(more.select("y")))
+        words = words_of(rows, needed).groupBy("h").agg(F.first("words").alias("words"))
+        gone = gone.union(open_lines.join(matched(more, words, similarity), "x").select("id", "line"))
+    kind = dict(docs.select(F.col(id_col)).dtypes)[id_col]
+    return gone.distinct().select(F.col("id").cast(kind).alias(id_col), "line")
+
+
+def open_keys(rows: DataFrame, rarity: np.ndarray, similarity: float, look: np.ndarray) -> DataFrame:
+    """(h): the keys, before salts, of the lines that look again."""
+    held = rows.sparkSession.sparkContext.broadcast((rarity, look))
+
+    def run(batches: Iterator):
+        import pyarrow as pa
+
+        rarity, look = held.value
+        for batch in batches:
+            every = batch.column(0).to_numpy(zero_copy_only=False)
+            for lo, hi, raw, offsets in _texts(batch):
+                x = line_sets(raw, offsets)
+                ids = every[lo:hi][x.row]
+                chosen = np.flatnonzero(among(place_hash(ids, x.line, x.sid), look))
+                if len(chosen):
+                    key = prefix_keys(x, chosen, rarity, similarity)[0]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.unique(key).view(np.int64))], names=["h"])
+
+    return rows.mapInArrow(run, "h long")
 
 
 def report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """(id, n_lines, n_removed, removed) for every row; removed: the numbers of its removed lines, in order."""
     gone = removed_lines(docs, id_col, text_col, **options).groupBy(id_col).agg(F.array_sort(F.collect_list("line")).alias("removed"))
-    n = docs.select(F.col(id_col), F.when(F.coalesce(F.col(text_col), F.lit("")) == "", 0).otherwise(F.size(F.split(text_col, "\n", -1))).cast("long").alias("n_lines"))
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    n = docs.select(F.col(id_col), F.when(text == "", 0).otherwise(F.length(text) - F.length(F.replace(text, F.lit("\n"), F.lit(""))) + 1).cast("long").alias("n_lines"))
     out = n.join(gone, id_col, "left").withColumn("removed", F.coalesce("removed", F.array().cast("array<int>")))
     return out.select(id_col, "n_lines", F.size("removed").cast("long").alias("n_removed"), "removed")
 

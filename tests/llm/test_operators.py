@@ -335,13 +335,14 @@ def test_secrets_plan_has_no_python(spark, docs):
 
 def matching_lines(rows):
     lines = [((i, k), frozenset(w.encode() for w in WORDS.findall(lower(x)))) for i, t in sorted(rows) for k, x in enumerate((t or "").split("\n"))]
-    lines = [x for x in lines if len(x[1]) >= 5]
+    lines = [x for x in lines if x[1]]
     return {a for n, (a, s) in enumerate(lines) if any(len(s & t) / len(s | t) >= 0.8 for _, t in lines[:n])}
 
 
-@pytest.mark.parametrize("small_group", [2, 64])
-def test_lines(spark, docs, texts, monkeypatch, small_group):
-    monkeypatch.setattr(linededup, "SMALL_GROUP", small_group)
+@pytest.mark.parametrize("bounds", [{}, {"HOT": 16, "SALT_FROM": 3, "SMALL_GROUP": 4, "WINDOW": 1, "CANDIDATES": 1, "BUCKET_ROWS": 5000, "REMEMBERED": 50}])
+def test_lines(spark, docs, texts, monkeypatch, bounds):
+    for k, v in bounds.items():
+        monkeypatch.setattr(linededup, k, v)
     got = {(r.doc_id, k) for r in linededup.report(docs).collect() for k in r.removed}
     assert got == matching_lines(texts.items())
 
@@ -349,5 +350,5 @@ def test_lines(spark, docs, texts, monkeypatch, small_group):
 def test_line_edges(spark, edge):
     rows = [(1, "a b c d e f\nzz\na b c d e f g"), (2, "f e d c b a\n\nshort\nshort"), (3, None), (4, ""), (5, "q w e r t y u i o p\nQ, w e r t y u i o!")]
     df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 AS line", "2 AS id")
-    assert {r.doc_id: r.text for r in linededup.without_lines(df).collect()} == {1: "a b c d e f\nzz", 2: "\nshort\nshort", 3: None, 4: "", 5: "q w e r t y u i o p"}
+    assert {r.doc_id: r.text for r in linededup.without_lines(df).collect()} == {1: "a b c d e f\nzz", 2: "\nshort", 3: None, 4: "", 5: "q w e r t y u i o p"}
     assert linededup.report(edge).count() == len(EDGE) and linededup.report(edge.where("false")).count() == 0
