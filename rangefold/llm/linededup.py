@@ -8,7 +8,7 @@ from dataclasses import dataclass
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from rangefold.llm.common import LOWER, MIX1, MIX2, mix, span_hashes, utf8_buffers, word_spans, written
+from rangefold.llm.common import LOWER, MIX1, MIX2, distinct, mix, span_hashes, utf8_buffers, written
 from rangefold.llm.neardup import INSIDE, blocks
 
 #: Least similarity.
@@ -23,9 +23,14 @@ CANDIDATES, SMALL_GROUP, WINDOW = 2, 4096, 32
 REMEMBERED, FILTER_BITS = 1 << 18, 1 << 24
 #: Roles of a row of prefixes: it looks for earlier lines, it may be found, it stands for its set, its key has salts.
 PROBE, INDEX, OWNER, SALTED = 1, 2, 4, 8
+_LETTER = INSIDE[LOWER]
 _H40, _H32 = np.uint64((1 << 40) - 1), np.uint64((1 << 32) - 1)
-#: A row of prefixes: key, second half of the set's name, bit map of its words by parity, place, size of the set, place of the key, roles.
-FIELDS = (("key", "<u4"), ("sid", "<u4"), ("b1", "<u8"), ("b2", "<u8"), ("id", "<i8"), ("line", "<i4"), ("n", "<i4"), ("pos", "<i4"), ("role", "<u1"))
+#: A row of prefixes: key, second half of the set's name, bit map of its words by parity, place, size of the set, place of the key, roles;
+#: where the key has salts also the whole key without one, and their number.
+FIELDS = (("key", "<u4"), ("sid", "<u4"), ("b1", "<u8"), ("b2", "<u8"), ("id", "<i8"), ("line", "<i4"), ("n", "<i4"), ("pos", "<i4"), ("role", "<u1"), ("plain", "<u8"), ("salts", "<i4"))
+
+
+Columns = dict[str, np.ndarray]
 
 
 @dataclass
@@ -46,21 +51,24 @@ class Lines:
 
 def word_lines(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Line and 64-bit hash of each word; each line's row, and its number in the row."""
-    low = LOWER[raw]
-    starts, ends, _ = word_spans(low, offsets, INSIDE)
-    opens = np.zeros(len(raw) + 1, bool)
+    inside = _LETTER[raw]
+    padded = np.concatenate([[False], inside, [False]])
+    edge = padded[1:] != padded[:-1]  # where a run of letters begins or ends
+    opens = np.append(False, raw == 10)
+    cut = offsets[(offsets > 0) & (offsets < len(raw))]
+    cut = cut[inside[cut] & inside[cut - 1]]  # rows that meet within a run
     opens[offsets[:-1]] = True
-    opens[1:] |= raw == 10
+    at = np.sort(np.concatenate([np.flatnonzero(edge), cut, cut])) if len(cut) else np.flatnonzero(edge)
     begins = np.flatnonzero(opens)
-    line = np.cumsum(opens, dtype=np.int32)[starts] - 1
+    line = np.searchsorted(begins, at[::2], side="right") - 1 if len(begins) * 16 < len(at) else np.cumsum(opens, dtype=np.int32)[at[::2]] - 1
     row = np.searchsorted(offsets, begins, side="right") - 1
     first = np.searchsorted(begins, offsets)
-    return line, span_hashes(low, starts, ends), row, np.arange(len(begins)) - first[np.minimum(row, len(offsets) - 1)]
+    return line, span_hashes(LOWER[raw], at[::2], at[1::2]), row, np.arange(len(begins)) - first[np.minimum(row, len(offsets) - 1)]
 
 
 def line_sets(raw: np.ndarray, offsets: np.ndarray) -> Lines:
     line, h, row, number = word_lines(raw, offsets)
-    keys = np.unique(line.astype(np.uint64) << np.uint64(40) | h & _H40)
+    keys = distinct(line.astype(np.uint64) << np.uint64(40) | h & _H40)
     line, h = (keys >> np.uint64(40)).astype(np.int64), keys & _H40
     first = np.flatnonzero(np.append(True, line[1:] != line[:-1])[: len(line)])
     size = np.diff(np.append(first, len(line)))
@@ -72,7 +80,7 @@ def line_sets(raw: np.ndarray, offsets: np.ndarray) -> Lines:
     return Lines(h, first, size, total(y, np.add), total(mix(y ^ MIX1), np.add) & _H32, total(np.where(second, 0, bit), np.bitwise_xor), total(np.where(second, bit, 0), np.bitwise_xor), row[of], number[of])
 
 
-def _texts(batch, limit: int = 1 << 21) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def _texts(batch, limit: int = 1 << 18) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Rows lo..hi of a batch (id, text) with their bytes and offsets."""
     raw, offsets = utf8_buffers(batch.column(1))
     for lo, hi in blocks(offsets, limit):
@@ -200,74 +208,76 @@ def prefix_keys(x: Lines, chosen: np.ndarray, rarity: np.ndarray, similarity: fl
     return key, of, pos, salts
 
 
-def prefix_rows(x: Lines, ids: np.ndarray, chosen: np.ndarray, rarity: np.ndarray, similarity: float, probes: np.ndarray | None = None, wanted: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """(64-bit key, FIELDS) for the keys of the chosen lines.
+def salted(plain: np.ndarray, salt: np.ndarray) -> np.ndarray:
+    return mix(plain + salt.astype(np.uint64) * MIX1)
 
-    At first each line looks and may be found, and one of its rows is the owner. Later (`probes`: which of the chosen look again;
-    `wanted`: the filter of keys that matter) lines that look do so under all salts.
-    """
+
+def prefix_rows(x: Lines, ids: np.ndarray, chosen: np.ndarray, rarity: np.ndarray, similarity: float) -> tuple[np.ndarray, Columns]:
+    """(64-bit key, FIELDS) for the keys of the chosen lines. Each line looks and may be found, and one of its rows is the owner."""
     key, of, pos, salts = prefix_keys(x, chosen, rarity, similarity)
-    role = np.full(len(key), PROBE | INDEX if probes is None else INDEX, np.uint8)
-    salt = x.sid[chosen[of]] % salts.astype(np.uint64)
-    if probes is None:
-        role[np.unique(of, return_index=True)[1]] |= OWNER
-    else:
-        held = among(key, wanted)
-        key, of, pos, salts, role, salt = (v[held] for v in (key, of, pos, salts, role, salt))
-        more = np.flatnonzero(probes[of])
-        again = np.repeat(more, salts[more])
-        every = (np.arange(len(again)) - np.repeat(np.cumsum(salts[more]) - salts[more], salts[more])).astype(np.uint64)
-        key, of, pos, salts, salt = np.append(key, key[again]), np.append(of, of[again]), np.append(pos, pos[again]), np.append(salts, salts[again]), np.append(salt, every)
-        role = np.append(role, np.full(len(again), PROBE, np.uint8))
-    key = np.where(salts > 1, mix(key + salt * MIX1), key)
+    several = salts > 1
+    role = np.where(several, PROBE | INDEX | SALTED, PROBE | INDEX).astype(np.uint8)
+    role[np.unique(of, return_index=True)[1]] |= OWNER
     k = chosen[of]
-    rows = np.empty(len(key), list(FIELDS))
-    for name, v in (("key", key & _H32), ("sid", x.sid[k]), ("b1", x.b1[k]), ("b2", x.b2[k]), ("id", ids[k]), ("line", x.line[k]), ("n", x.size[k]), ("pos", pos), ("role", role | np.where(salts > 1, SALTED, 0).astype(np.uint8))):
-        rows[name] = v
-    return key, rows
+    plain = np.where(several, key, np.uint64(0))
+    key = np.where(several, salted(key, x.sid[k] % salts.astype(np.uint64)), key)
+    rows = {"key": key & _H32, "sid": x.sid[k], "b1": x.b1[k], "b2": x.b2[k], "id": ids[k], "line": x.line[k], "n": x.size[k], "pos": pos, "role": role, "plain": plain, "salts": np.where(several, salts, 0)}
+    return key, {f: rows[f].astype(kind) for f, kind in FIELDS}
 
 
-def packed(rows: np.ndarray) -> bytes:
+def packed(rows: Columns) -> bytes:
     """Column by column, compressed."""
     import zstandard
 
-    return zstandard.compress(b"".join(np.ascontiguousarray(rows[f]).tobytes() for f, _ in FIELDS), 1)
+    return zstandard.compress(b"".join(rows[f].tobytes() for f, _ in FIELDS), 1)
 
 
-def unpacked(data: bytes) -> np.ndarray:
+def unpacked(data: bytes) -> Columns:
     import zstandard
 
     raw = zstandard.decompress(data)
-    n = len(raw) // np.dtype(list(FIELDS)).itemsize
-    out, at = np.empty(n, list(FIELDS)), 0
+    n, at, out = len(raw) // np.dtype(list(FIELDS)).itemsize, 0, {}
     for f, kind in FIELDS:
-        end = at + n * np.dtype(kind).itemsize
-        out[f] = np.frombuffer(raw[at:end], kind)
-        at = end
+        out[f] = np.frombuffer(raw, kind, n, at)
+        at += n * np.dtype(kind).itemsize
     return out
 
 
-def prefixes(rows: DataFrame, rarity: np.ndarray, similarity: float, buckets: int, probes: np.ndarray | None = None, words: np.ndarray | None = None) -> DataFrame:
-    """(bucket, copies, rows): prefix rows by bucket of their keys, packed; and places of lines that are copies of an earlier one in
-    the same task, so that a line which is in very many texts has a few rows for each task."""
-    held = rows.sparkSession.sparkContext.broadcast((rarity, probes, words))
+def take(rows: Columns, which: np.ndarray) -> Columns:
+    return {f: v[which] for f, v in rows.items()}
+
+
+SETS = "bucket int, id long, line int, rows binary"
+
+
+def by_bucket(key: np.ndarray, rows: Columns, buckets: int):
+    """A batch of SETS: packed rows for each bucket of the keys."""
+    import pyarrow as pa
+
+    bucket = (key >> np.uint64(32)) % np.uint64(buckets)
+    order = np.argsort(bucket, kind="stable")
+    cut = np.flatnonzero(np.append(True, np.diff(bucket[order]) > 0)[: len(order)])
+    parts = np.split(order, cut[1:]) if len(order) else []
+    at = pa.array([int(bucket[p[0]]) for p in parts], pa.int32())
+    return pa.RecordBatch.from_arrays([at, pa.nulls(len(parts), pa.int64()), pa.nulls(len(parts), pa.int32()), pa.array([packed(take(rows, p)) for p in parts], pa.binary())], names=["bucket", "id", "line", "rows"])
+
+
+def prefixes(rows: DataFrame, rarity: np.ndarray, similarity: float, buckets: int) -> DataFrame:
+    """SETS: prefix rows by bucket of their keys, packed; and places of lines that are copies of an earlier one in the same task, so
+    that a line which is in very many texts has a few rows for each task."""
+    held = rows.sparkSession.sparkContext.broadcast(rarity)
 
     def run(batches: Iterator):
         import pyarrow as pa
 
-        rarity, probes, words = held.value
         early, keys, found = Early(), [], []
 
         def flush():
-            key, all_rows = np.concatenate(keys), np.concatenate(found)
-            bucket = (key >> np.uint64(32)) % np.uint64(buckets)
-            order = np.argsort(bucket, kind="stable")
-            cut = np.flatnonzero(np.append(True, np.diff(bucket[order]) > 0)) if len(order) else order
-            parts = np.split(order, cut[1:]) if len(order) else []
-            b = pa.array([int(bucket[p[0]]) for p in parts], pa.int32())
+            whole = {f: np.concatenate([x[f] for x in found]) for f, _ in FIELDS}
+            out = by_bucket(np.concatenate(keys), whole, buckets)
             keys.clear()
             found.clear()
-            return pa.RecordBatch.from_arrays([b, pa.nulls(len(parts), pa.int64()), pa.nulls(len(parts), pa.int32()), pa.array([packed(all_rows[p]) for p in parts], pa.binary())], names=["bucket", "id", "line", "rows"])
+            return out
 
         for batch in batches:
             every = batch.column(0).to_numpy(zero_copy_only=False)
@@ -275,57 +285,109 @@ def prefixes(rows: DataFrame, rarity: np.ndarray, similarity: float, buckets: in
                 x = line_sets(raw, offsets)
                 ids = every[lo:hi][x.row]
                 first, late = early.split(x.s1, ids, x.line)
-                looking = None if probes is None else among(place_hash(ids[first], x.line[first], x.sid[first]), probes)
-                key, more = prefix_rows(x, ids, first, rarity, similarity, looking, words)
+                key, more = prefix_rows(x, ids, first, held.value, similarity)
                 keys.append(key)
                 found.append(more)
-                if probes is None and len(late):
+                if len(late):
                     yield pa.RecordBatch.from_arrays([pa.array((ids[late] % buckets).astype(np.int32)), pa.array(ids[late]), pa.array(x.line[late].astype(np.int32)), pa.nulls(len(late), pa.binary())], names=["bucket", "id", "line", "rows"])
                 if sum(map(len, keys)) > 1 << 19:
                     yield flush()
         if keys:
             yield flush()
 
-    return rows.mapInArrow(run, "bucket int, id long, line int, rows binary")
+    return rows.mapInArrow(run, SETS)
 
 
-def first_rows(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """One row for each key and set, with the set's first place; and owners' rows at other places: copies."""
-    name = mix(rows["key"].astype(np.uint64) << np.uint64(32) | rows["sid"]) ^ mix(rows["b1"] * MIX1 ^ rows["b2"]) ^ (rows["role"] & np.uint8(PROBE | INDEX)).astype(np.uint64)
-    order = np.lexsort((rows["line"], rows["id"], name))
-    rows, name = rows[order], name[order]
-    new = np.append(True, name[1:] != name[:-1])[: len(rows)]
-    head = rows[np.flatnonzero(new)[np.cumsum(new) - 1]] if len(rows) else rows
-    other = ~new & ((rows["role"] & OWNER) > 0) & ((rows["id"] != head["id"]) | (rows["line"] != head["line"]))
-    return rows[new], rows[other]
+def _group(rows: Columns, bucket: int) -> np.ndarray:
+    """One hash for all rows of a key, under whatever salt."""
+    return np.where(rows["salts"] > 1, rows["plain"], mix(rows["key"].astype(np.uint64) << np.uint64(32) | np.uint64(bucket)))
+
+
+def _looking(rows: Columns, look: np.ndarray) -> np.ndarray:
+    return among(place_hash(rows["id"], rows["line"], rows["sid"]), look)
+
+
+def open_keys(sets: DataFrame, look: np.ndarray) -> DataFrame:
+    """(h): the keys of the lines that look again."""
+    held = sets.sparkSession.sparkContext.broadcast(look)
+
+    def run(batches: Iterator):
+        import pyarrow as pa
+
+        for batch in batches:
+            for b, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                rows = unpacked(data)
+                yield pa.RecordBatch.from_arrays([pa.array(distinct(_group(rows, b)[_looking(rows, held.value)]).view(np.int64))], names=["h"])
+
+    return sets.where("rows is not null").select("bucket", "rows").mapInArrow(run, "h long")
+
 
+def look_again(sets: DataFrame, look: np.ndarray, keys: np.ndarray, buckets: int) -> DataFrame:
+    """SETS: all rows of the keys that matter, to be found; and those of lines that look again, under every salt."""
+    held = sets.sparkSession.sparkContext.broadcast((look, keys))
 
-def candidates(rows: np.ndarray, similarity: float, most: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    def run(batches: Iterator):
+        look, keys = held.value
+        for batch in batches:
+            for b, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                rows = unpacked(data)
+                rows = take(rows, among(_group(rows, b), keys))
+                who = np.flatnonzero(_looking(rows, look))
+                salts = np.maximum(rows["salts"][who], 1).astype(np.int64)
+                again = take(rows, np.repeat(who, salts))
+                salt = np.arange(len(again["id"])) - np.repeat(np.cumsum(salts) - salts, salts)
+                own = np.uint64(b) << np.uint64(32)
+                key = np.where(again["salts"] > 1, salted(again["plain"], salt), own | again["key"])
+                again["key"], again["role"] = (key & _H32).astype(np.uint32), np.full(len(key), PROBE, np.uint8)
+                rows["role"] = np.full(len(rows["role"]), INDEX, np.uint8)
+                yield by_bucket(np.append(own | rows["key"], key), {f: np.append(rows[f], again[f]) for f, _ in FIELDS}, buckets)
+
+    return sets.where("rows is not null").select("bucket", "rows").mapInArrow(run, SETS)
+
+
+def first_rows(rows: Columns) -> tuple[Columns, Columns]:
+    """One row for each key and set, with the set's first place; and owners' rows at other places: copies."""
+    name = mix(rows["key"].astype(np.uint64) << np.uint64(32) | rows["sid"]) ^ mix(rows["b1"] * MIX1 ^ rows["b2"]) ^ (rows["role"] & np.uint8(PROBE | INDEX)).astype(np.uint64)
+    order = np.argsort(name)
+    same = name[order][1:] == name[order][:-1]
+    again = np.append(False, same) | np.append(same, False)
+    twice = order[again[: len(order)]]
+    twice = twice[np.lexsort((rows["line"][twice], rows["id"][twice], name[twice]))]
+    new = np.append(True, name[twice][1:] != name[twice][:-1])[: len(twice)]
+    head = twice[np.flatnonzero(new)[np.cumsum(new) - 1]] if len(twice) else twice
+    other = ((rows["role"][twice] & OWNER) > 0) & ((rows["id"][twice] != rows["id"][head]) | (rows["line"][twice] != rows["line"][head]))
+    return take(rows, np.append(order[~again[: len(order)]], twice[new])), take(rows, twice[other])
+
+
+def candidates(rows: Columns, similarity: float, most: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(row that looks, earlier row that is found, words apart at least, whether it had more): pairs of one key that pass the filters
-    of length, of position and of the bit maps. `most`: candidates kept of each row, the nearest by their bit maps."""
-    rows = rows[np.lexsort((rows["n"], rows["key"]))]
-    key, n, pos, ids, line, b1, b2, role = (rows[f] for f in ("key", "n", "pos", "id", "line", "b1", "b2", "role"))
-    n, pos = n.astype(np.int64), pos.astype(np.int64)
-    wide = (n + 1) * similarity <= n + 1e-9
-    _, which, times = np.unique(key, return_inverse=True, return_counts=True)
-    crowded = times[which] > SMALL_GROUP if len(rows) else np.zeros(0, bool)
-    taken, over = np.zeros(len(rows), np.int64), np.zeros(len(rows), bool)
+    of length, of position and of the bit maps. `rows` are in order of key and size. `most`: candidates kept of each row, the
+    nearest by their bit maps."""
+    key, ids, line, b1, b2, role = (rows[f] for f in ("key", "id", "line", "b1", "b2", "role"))
+    n, rest = rows["n"], rows["n"] - rows["pos"]
+    m = len(key)
+    starts = np.flatnonzero(np.append(True, key[1:] != key[:-1])[:m])
+    times = np.diff(np.append(starts, m))
+    crowded, end = np.repeat(times > SMALL_GROUP, times), np.repeat(starts + times, times)
+    taken, over = np.zeros(m, np.int32), np.zeros(m, bool)
     out: list = [(np.zeros(0, np.int64),) * 3]
-    i, d, share = np.flatnonzero(wide), 0, similarity / (1 + similarity)
+    least, apart_share = similarity / (1 + similarity), (1 - similarity) / (1 + similarity)
+    i, d = np.flatnonzero(((n + 1) * similarity <= n + 1e-9) & (end - np.arange(m) > 1)), 0
     while len(i):
         d += 1
-        i = i[i + d < len(rows)]
         j = i + d
-        i = i[(key[i] == key[j]) & (n[i] >= n[j] * similarity - 1e-9)]
+        ok = j < end[i]
+        ok[ok] = n[i[ok]] >= n[j[ok]] * similarity - 1e-9
+        i = i[ok]
         j = i + d
         both = n[i] + n[j]
-        ok = np.minimum(n[i] - pos[i], n[j] - pos[j]) >= both * share - 1e-9
+        ok = np.flatnonzero(np.minimum(rest[i], rest[j]) >= both * least - 1e-9)
         a, b, both = i[ok], j[ok], both[ok]
-        apart = (np.bitwise_count(b1[a] ^ b1[b]) + np.bitwise_count(b2[a] ^ b2[b])).astype(np.int64)
-        ok = apart <= both * ((1 - similarity) / (1 + similarity)) + 1e-9
-        a, b, apart = a[ok], b[ok], apart[ok]
-        if not len(a):
+        apart = np.bitwise_count(b1[a] ^ b1[b]) + np.bitwise_count(b2[a] ^ b2[b])
+        ok = np.flatnonzero(apart <= both * apart_share + 1e-9)
+        if not len(ok):
             continue
+        a, b, apart = a[ok], b[ok], apart[ok].astype(np.int64)
         swap = (ids[a] < ids[b]) | (ids[a] == ids[b]) & (line[a] < line[b])
         x, y = np.where(swap, b, a), np.where(swap, a, b)
         ok = ((role[x] & PROBE) > 0) & ((role[y] & INDEX) > 0) & ((ids[x] != ids[y]) | (line[x] != line[y]))
@@ -343,28 +405,31 @@ def candidates(rows: np.ndarray, similarity: float, most: int | None) -> tuple[n
         nth = np.arange(len(x)) - np.searchsorted(x, x)
         over[x[nth >= most]] = True
         x, y, apart = x[nth < most], y[nth < most], apart[nth < most]
-    return rows[x], rows[y], apart, over[x] | ((role[x] & SALTED) > 0)
+    return x, y, apart, over[x] | ((role[x] & SALTED) > 0)
 
 
-FOUND = "x long, id long, line int, y long, apart int, more boolean"
+FOUND = ("x", "id", "line", "y", "other", "apart", "more")
 
 
 def found_in(dealt: DataFrame, similarity: float, buckets: int, most: int | None) -> DataFrame:
-    """(x, id, line, y, apart, more): names of a line and of an earlier candidate, and the line's place; y null: a copy; `more`: the
-    line has candidates that are not listed, or may have them under another salt."""
+    """(x, id, line, y, other, apart, more): names of a line and of an earlier candidate, the line's place and the candidate's id; y
+    null: a copy; `more`: the line has candidates that are not listed, or may have them under another salt."""
 
     def work(parts: list):
         import pyarrow as pa
 
-        rows, copies = first_rows(np.concatenate(parts))
+        rows, copies = first_rows({f: np.concatenate([p[f] for p in parts]) for f, _ in FIELDS})
+        rows = take(rows, np.argsort(rows["key"].astype(np.uint64) << np.uint64(32) | rows["n"].astype(np.uint64)))
         x, y, apart, more = candidates(rows, similarity, most)
         # a line under a salted key has to look again even if nothing was found here
-        salted = rows[(rows["role"] & SALTED) > 0] if most is not None else rows[:0]
+        salted = take(rows, np.flatnonzero((rows["role"] & SALTED) > 0) if most is not None else x[:0])
+        x, y = take(rows, x), take(rows, y)
         hx, hy, hs = (place_hash(r["id"], r["line"], r["sid"]).view(np.int64) for r in (x, y, salted))
-        place = np.concatenate([x, salted, copies])
-        k, s, c = len(x), len(salted), len(copies)
-        cols = [pa.array(np.concatenate([hx, hs, np.zeros(c, np.int64)])), pa.array(np.ascontiguousarray(place["id"])), pa.array(np.ascontiguousarray(place["line"])), pa.array(np.concatenate([hy, np.zeros(s + c, np.int64)]), mask=np.arange(k + s + c) >= k + s), pa.array(np.concatenate([apart, np.full(s + c, 1 << 20)]).astype(np.int32)), pa.array(np.concatenate([more, np.ones(s, bool), np.zeros(c, bool)]))]
-        return pa.RecordBatch.from_arrays(cols, names=["x", "id", "line", "y", "apart", "more"])
+        k, s, c = len(hx), len(hs), len(copies["id"])
+        place = lambda f: np.concatenate([x[f], salted[f], copies[f]])
+        no = np.zeros(s + c, np.int64)
+        cols = [pa.array(np.concatenate([hx, hs, no[:c]])), pa.array(place("id")), pa.array(place("line")), pa.array(np.append(hy, no), mask=np.arange(k + s + c) >= k + s), pa.array(np.append(y["id"], no)), pa.array(np.append(apart, no).astype(np.int32)), pa.array(np.concatenate([more, np.ones(s, bool), np.zeros(c, bool)]))]
+        return pa.RecordBatch.from_arrays(cols, names=FOUND)
 
     def run(batches: Iterator):
         import pyarrow as pa
@@ -372,9 +437,10 @@ def found_in(dealt: DataFrame, similarity: float, buckets: int, most: int | None
         bucket, parts = None, []
         for batch in batches:
             late = batch.filter(batch.column("id").is_valid())
-            if len(late):
-                m = len(late)
-                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(m, np.int64)), late.column("id"), late.column("line"), pa.nulls(m, pa.int64()), pa.array(np.zeros(m, np.int32)), pa.array(np.zeros(m, bool))], names=["x", "id", "line", "y", "apart", "more"])
+            m = len(late)
+            if m:
+                no = np.zeros(m, np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(no), late.column("id"), late.column("line"), pa.nulls(m, pa.int64()), pa.array(no), pa.array(no.astype(np.int32)), pa.array(no > 0)], names=FOUND)
             for b, data in zip(batch.column("bucket").to_pylist(), batch.column("rows").to_pylist()):
                 if data is None:
                     continue
@@ -386,28 +452,29 @@ def found_in(dealt: DataFrame, similarity: float, buckets: int, most: int | None
         if parts:
             yield work(parts)
 
-    return dealt.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(run, FOUND)
+    return dealt.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "x long, id long, line int, y long, other long, apart int, more boolean")
 
 
-def words_of(rows: DataFrame, needed: np.ndarray) -> DataFrame:
-    """(h, words): 64-bit hashes of the different words of each line that passes the filter."""
-    held = rows.sparkSession.sparkContext.broadcast(needed)
+def words_of(rows: DataFrame, needed: np.ndarray, ids: np.ndarray) -> DataFrame:
+    """(h, words): 64-bit hashes of the different words of each line that passes the filter, in texts whose ids pass the other."""
+    held = rows.sparkSession.sparkContext.broadcast((needed, ids))
 
     def run(batches: Iterator):
         import pyarrow as pa
 
+        needed, ids = held.value
         for batch in batches:
+            batch = batch.take(pa.array(np.flatnonzero(among(batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64), ids))))
             every = batch.column(0).to_numpy(zero_copy_only=False)
             for lo, hi, raw, offsets in _texts(batch):
                 x = line_sets(raw, offsets)
                 name = place_hash(every[lo:hi][x.row], x.line, x.sid)
-                hit = among(name, held.value)
+                hit = among(name, needed)
                 if not hit.any():
                     continue
-                line, h, row, number = word_lines(raw, offsets)
+                line, h, row, _ = word_lines(raw, offsets)
                 of = np.full(len(row), -1)
-                first_of_row = np.searchsorted(row, np.arange(len(offsets)))
-                of[first_of_row[x.row[hit]] + x.line[hit]] = np.flatnonzero(hit)
+                of[np.searchsorted(row, x.row[hit]) + x.line[hit]] = np.flatnonzero(hit)
                 keep = of[line] >= 0
                 line, h = of[line[keep]], h[keep]
                 order = np.lexsort((h, line))
@@ -417,7 +484,7 @@ def words_of(rows: DataFrame, needed: np.ndarray) -> DataFrame:
                 at = np.append(np.searchsorted(line, np.flatnonzero(hit)), len(line)).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([pa.array(name[hit].view(np.int64)), pa.ListArray.from_arrays(pa.array(at), pa.array(h.view(np.int64)))], names=["h", "words"])
 
-    return rows.mapInArrow(run, "h long, words array<long>")
+    return rows.mapInArrow(run, "h long, words array<long>").groupBy("h").agg(F.first("words").alias("words"))
 
 
 def matched(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
@@ -442,49 +509,31 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     rows = _rows(docs, id_col, text_col)
     rarity, n_words, n_lines = rarities(rows)
     buckets = max(1, -(-int((1 - similarity) * n_words + n_lines) // BUCKET_ROWS))
-    found = written(found_in(prefixes(rows, rarity, similarity, buckets), similarity, buckets, CANDIDATES))
-    copies = found.where("y is null").select("id", "line")
-    pairs = found.where("y is not null and y <> 0").select("x", "y", "apart")
+    sets = written(prefixes(rows, rarity, similarity, buckets))
+    found = written(found_in(sets, similarity, buckets, CANDIDATES))
+    copies, pairs = found.where("y is null").select("id", "line"), found.where("y is not null and y <> 0")
     lines = found.where("y is not null").groupBy("x").agg(F.first("id").alias("id"), F.first("line").alias("line"), F.max("more").alias("more"))
-    needed = filter_of(pairs.select(F.col("x").alias("h")).union(pairs.select("y")))
-    words = written(words_of(rows, needed).groupBy("h").agg(F.first("words").alias("words")))
+    words = written(_needed_words(rows, pairs))
     best = pairs.groupBy("x").agg(F.min(F.struct("apart", "y")).alias("b")).select("x", F.col("b.y").alias("y"))
     hit = written(matched(best, words, similarity))
     rest = pairs.join(hit, "x", "left_anti").select("x", "y").distinct()
     hit = written(hit.union(matched(rest, words, similarity)).distinct())
-    open_lines = written(lines.where("more").join(hit, "x", "left_anti").select("x", "id", "line"))
+    left = written(lines.where("more").join(hit, "x", "left_anti").select("x", "id", "line"))
     gone = copies.union(lines.join(hit, "x").select("id", "line"))
-    if open_lines.limit(1).count():
-        look = filter_of(open_lines.select(F.col("x").alias("h")))
-        keys = filter_of(open_keys(rows, rarity, similarity, look))
-        more = found_in(prefixes(rows, rarity, similarity, buckets, look, keys), similarity, buckets, None)
-        more = written(more.where("y is not null").select("x", "y").join(open_lines.select("x"), "x", "left_semi").distinct().join(pairs.select("x", "y").distinct(), ["x", "y"], "left_anti"))
-        needed = filter_of(more.select(F.col("x").alias("h")).union(more.select("y")))
-        words = words_of(rows, needed).groupBy("h").agg(F.first("words").alias("words"))
-        gone = gone.union(open_lines.join(matched(more, words, similarity), "x").select("id", "line"))
+    if left.limit(1).count():
+        look = filter_of(left.select(F.col("x").alias("h")))
+        again = look_again(sets, look, filter_of(open_keys(sets, look)), buckets)
+        more = found_in(again, similarity, buckets, None).where("y is not null").join(left.select("x"), "x", "left_semi")
+        more = written(more.join(pairs.select("x", "y").distinct(), ["x", "y"], "left_anti"))
+        hit = matched(more.select("x", "y").distinct(), _needed_words(rows, more), similarity)
+        gone = gone.union(left.join(hit, "x").select("id", "line"))
     kind = dict(docs.select(F.col(id_col)).dtypes)[id_col]
     return gone.distinct().select(F.col("id").cast(kind).alias(id_col), "line")
 
 
-def open_keys(rows: DataFrame, rarity: np.ndarray, similarity: float, look: np.ndarray) -> DataFrame:
-    """(h): the keys, before salts, of the lines that look again."""
-    held = rows.sparkSession.sparkContext.broadcast((rarity, look))
-
-    def run(batches: Iterator):
-        import pyarrow as pa
-
-        rarity, look = held.value
-        for batch in batches:
-            every = batch.column(0).to_numpy(zero_copy_only=False)
-            for lo, hi, raw, offsets in _texts(batch):
-                x = line_sets(raw, offsets)
-                ids = every[lo:hi][x.row]
-                chosen = np.flatnonzero(among(place_hash(ids, x.line, x.sid), look))
-                if len(chosen):
-                    key = prefix_keys(x, chosen, rarity, similarity)[0]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.unique(key).view(np.int64))], names=["h"])
-
-    return rows.mapInArrow(run, "h long")
+def _needed_words(rows: DataFrame, pairs: DataFrame) -> DataFrame:
+    names = filter_of(pairs.select(F.col("x").alias("h")).union(pairs.select("y")))
+    return words_of(rows, names, filter_of(pairs.select(F.col("id").alias("h")).union(pairs.select("other"))))
 
 
 def report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:

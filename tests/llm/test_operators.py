@@ -339,7 +339,7 @@ def matching_lines(rows):
     return {a for n, (a, s) in enumerate(lines) if any(len(s & t) / len(s | t) >= 0.8 for _, t in lines[:n])}
 
 
-@pytest.mark.parametrize("bounds", [{}, {"HOT": 16, "SALT_FROM": 3, "SMALL_GROUP": 4, "WINDOW": 1, "CANDIDATES": 1, "BUCKET_ROWS": 5000, "REMEMBERED": 50}])
+@pytest.mark.parametrize("bounds", [{}, {"HOT": 16, "SALT_FROM": 2, "SMALL_GROUP": 4, "WINDOW": 1, "CANDIDATES": 1, "BUCKET_ROWS": 5000, "REMEMBERED": 50}])
 def test_lines(spark, docs, texts, monkeypatch, bounds):
     for k, v in bounds.items():
         monkeypatch.setattr(linededup, k, v)
