@@ -9,14 +9,13 @@ from collections.abc import Iterator
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
+from rangefold.llm.common import tidy
+
 #: Fixed value: the public split pattern of this vocabulary.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Most entries of the table of frequent words that every task holds; each word is at most WORD_CHARS long.
 FREQUENT, WORD_CHARS = 1 << 16, 64
 ENCODED = "n_tokens long, ids_sha256 string, decoded_sha256 string"
-_loaded: dict = {}
-
-
 class Vocabulary:
     """What a worker needs of a tokenizer: words to ids (as little-endian bytes) and ids to pieces (bytes)."""
 
@@ -25,7 +24,6 @@ class Vocabulary:
 
         self.spec = json.loads(text)
         self.special = {x["content"]: x["id"] for x in self.spec["added_tokens"]}
-        self.whole = Tokenizer.from_str(text)
         self.one = Tokenizer.from_str(text)
         self.one.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
         self.one.encode_special_tokens = True
@@ -56,14 +54,6 @@ class Vocabulary:
         return self.blob[np.repeat(first - ends + n, n) + np.arange(ends[-1])].tobytes()
 
 
-def vocabulary(text: str) -> Vocabulary:
-    key = hashlib.sha256(text.encode()).digest()
-    if key not in _loaded:
-        _loaded.clear()
-        _loaded[key] = Vocabulary(text)
-    return _loaded[key]
-
-
 def split_words(text_col: str):
     """Spark's split of a text column into the words of the pattern."""
     return F.regexp_extract_all(F.coalesce(F.col(text_col), F.lit("")), F.lit("(?U)" + PATTERN), F.lit(0))
@@ -93,7 +83,7 @@ def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: s
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text"))
     common = frequent_words(rows, "__text", frequent) if frequent else []
-    held = spark.sparkContext.broadcast((vocab_json, common, vocabulary(vocab_json).encode_words(common)))
+    held = spark.sparkContext.broadcast((vocab_json, common, Vocabulary(vocab_json).encode_words(common)))
     schema = f"{id_col} {dict(rows.dtypes)['__id']}, {ENCODED}" + (", ids array<int>, decoded string" if with_ids else "")
 
     def run(batches: Iterator):
@@ -101,7 +91,7 @@ def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: s
         import regex
 
         text, words, codes = held.value
-        vocab, find = vocabulary(text), regex.compile(PATTERN).findall
+        vocab, find = Vocabulary(text), regex.compile(PATTERN).findall
         ready, rare = dict(zip(words, codes)), {}
         special = {s: np.array([i], "<u4").tobytes() for s, i in vocab.special.items()}
         cut = regex.compile("(" + "|".join(map(regex.escape, special)) + ")") if special else None
@@ -136,7 +126,7 @@ def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: s
                 cols += [pa.array(out["i"], pa.list_(pa.int32())), pa.array(out["t"], pa.string())]
             yield pa.RecordBatch.from_arrays(cols, names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256", *["ids", "decoded"][: 2 * with_ids]])
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(tidy(run), schema)
 
 
 def encode_by_join(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -146,8 +136,9 @@ def encode_by_join(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", tex
     A word's ids come back by its position; texts without words have an empty list. Special tokens are not looked for.
     """
     def codes(batches):
+        vocab = Vocabulary(vocab_json)
         for pdf in batches:
-            raw = vocabulary(vocab_json).encode_words(list(pdf["word"]))
+            raw = vocab.encode_words(list(pdf["word"]))
             pdf["ids"] = [np.frombuffer(r, "<u4").astype("int32") for r in raw]
             yield pdf[["word", "ids"]]
 

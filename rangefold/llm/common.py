@@ -13,6 +13,33 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 MIX1, MIX2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
+def release() -> None:
+    """Give memory that a task no longer needs back to the system: workers are used again and would hold it through later stages."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    POWERS.__init__()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
+def tidy(run):
+    """For mapInArrow: run, and release memory at the end."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return wrapped
+
+
 def ship(spark: SparkSession) -> None:
     """Send this package to the Python workers, once for each session, so that it need not be installed where they run."""
     sc, top = spark.sparkContext, os.path.dirname(os.path.dirname(os.path.abspath(__file__)))

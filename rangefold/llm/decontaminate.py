@@ -7,7 +7,7 @@ from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, functions as F
 
-from rangefold.llm.common import written
+from rangefold.llm.common import tidy, written
 
 #: Words of a window; bytes of benchmark text whose tables one pass holds.
 WINDOW, PASS_BYTES = 13, 8 << 20
@@ -134,6 +134,6 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
                 yield pa.RecordBatch.from_arrays([*front, *cols], names=[*names, "n_words", "n_hit", "n_items", "items", "spans", "contaminated"])
 
         if last:
-            return rows.mapInArrow(run, f"{head}, n_words long, n_hit long, n_items long, items array<string>, spans array<long>, contaminated boolean")
-        rows = written(rows.mapInArrow(run, f"{head}, __text string, __spans array<long>, __items array<string>"))
+            return rows.mapInArrow(tidy(run), f"{head}, n_words long, n_hit long, n_items long, items array<string>, spans array<long>, contaminated boolean")
+        rows = written(rows.mapInArrow(tidy(run), f"{head}, __text string, __spans array<long>, __items array<string>"))
     raise AssertionError

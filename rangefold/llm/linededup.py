@@ -8,7 +8,7 @@ from dataclasses import dataclass
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from rangefold.llm.common import LOWER, MIX1, MIX2, distinct, mix, span_hashes, utf8_buffers, written
+from rangefold.llm.common import LOWER, MIX1, MIX2, distinct, mix, span_hashes, tidy, utf8_buffers, written
 from rangefold.llm.neardup import INSIDE, blocks
 
 #: Least similarity.
@@ -119,9 +119,9 @@ def rarities(rows: DataFrame) -> tuple[np.ndarray, int, int]:
                 held += np.frombuffer(zstandard.decompress(v), np.int64)
         yield pa.RecordBatch.from_arrays([pa.array([zstandard.compress(held.tobytes(), 1)], pa.binary())], names=["v"])
 
-    each = rows.mapInArrow(count, "v binary")
+    each = rows.mapInArrow(tidy(count), "v binary")
     wide = max(1, round(rows.rdd.getNumPartitions() ** 0.5))
-    found = each.repartition(wide).mapInArrow(add, "v binary").repartition(1).mapInArrow(add, "v binary").first()
+    found = each.repartition(wide).mapInArrow(tidy(add), "v binary").repartition(1).mapInArrow(tidy(add), "v binary").first()
     held = np.frombuffer(zstandard.decompress(found.v), np.int64) if found else np.zeros(COUNTERS + 1, np.int64)
     return np.minimum(np.round(8 * np.log2(held[:COUNTERS] + 1.0)), 255).astype(np.uint8), int(held[:COUNTERS].sum()), int(held[COUNTERS])
 
@@ -290,12 +290,12 @@ def prefixes(rows: DataFrame, rarity: np.ndarray, similarity: float, buckets: in
                 found.append(more)
                 if len(late):
                     yield pa.RecordBatch.from_arrays([pa.array((ids[late] % buckets).astype(np.int32)), pa.array(ids[late]), pa.array(x.line[late].astype(np.int32)), pa.nulls(len(late), pa.binary())], names=["bucket", "id", "line", "rows"])
-                if sum(map(len, keys)) > 1 << 19:
+                if sum(map(len, keys)) > 1 << 18:
                     yield flush()
         if keys:
             yield flush()
 
-    return rows.mapInArrow(run, SETS)
+    return rows.mapInArrow(tidy(run), SETS)
 
 
 def _group(rows: Columns, bucket: int) -> np.ndarray:
@@ -319,7 +319,7 @@ def open_keys(sets: DataFrame, look: np.ndarray) -> DataFrame:
                 rows = unpacked(data)
                 yield pa.RecordBatch.from_arrays([pa.array(distinct(_group(rows, b)[_looking(rows, held.value)]).view(np.int64))], names=["h"])
 
-    return sets.where("rows is not null").select("bucket", "rows").mapInArrow(run, "h long")
+    return sets.where("rows is not null").select("bucket", "rows").mapInArrow(tidy(run), "h long")
 
 
 def look_again(sets: DataFrame, look: np.ndarray, keys: np.ndarray, buckets: int) -> DataFrame:
@@ -342,7 +342,7 @@ def look_again(sets: DataFrame, look: np.ndarray, keys: np.ndarray, buckets: int
                 rows["role"] = np.full(len(rows["role"]), INDEX, np.uint8)
                 yield by_bucket(np.append(own | rows["key"], key), {f: np.append(rows[f], again[f]) for f, _ in FIELDS}, buckets)
 
-    return sets.where("rows is not null").select("bucket", "rows").mapInArrow(run, SETS)
+    return sets.where("rows is not null").select("bucket", "rows").mapInArrow(tidy(run), SETS)
 
 
 def first_rows(rows: Columns) -> tuple[Columns, Columns]:
@@ -452,7 +452,7 @@ def found_in(dealt: DataFrame, similarity: float, buckets: int, most: int | None
         if parts:
             yield work(parts)
 
-    return dealt.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "x long, id long, line int, y long, other long, apart int, more boolean")
+    return dealt.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(run), "x long, id long, line int, y long, other long, apart int, more boolean")
 
 
 def words_of(rows: DataFrame, needed: np.ndarray, ids: np.ndarray) -> DataFrame:
@@ -484,7 +484,7 @@ def words_of(rows: DataFrame, needed: np.ndarray, ids: np.ndarray) -> DataFrame:
                 at = np.append(np.searchsorted(line, np.flatnonzero(hit)), len(line)).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([pa.array(name[hit].view(np.int64)), pa.ListArray.from_arrays(pa.array(at), pa.array(h.view(np.int64)))], names=["h", "words"])
 
-    return rows.mapInArrow(run, "h long, words array<long>").groupBy("h").agg(F.first("words").alias("words"))
+    return rows.mapInArrow(tidy(run), "h long, words array<long>").groupBy("h").agg(F.first("words").alias("words"))
 
 
 def matched(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame:

@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from rangefold.llm.common import LOWER, MIX1, MIX2, mix, span_hashes, utf8_buffers, word_spans, written
+from rangefold.llm.common import LOWER, MIX1, MIX2, mix, span_hashes, tidy, utf8_buffers, word_spans, written
 from rangefold.llm.components import components
 
 #: Words of a shingle, least similarity, bands and rows of the signature.
@@ -134,7 +134,7 @@ def profiles(docs: DataFrame, id_col: str, text_col: str, words: int = WORDS, ba
                 listed = pa.ListArray.from_arrays(pa.array(np.arange(len(full) + 1) * bands, pa.int32()), flat)
                 yield pa.RecordBatch.from_arrays([ids, pa.array(p1.view(np.int64)), pa.array(p2.view(np.int64)), listed], names=["id", "p1", "p2", "keys"])
 
-    return chosen.mapInArrow(run, f"id {dict(chosen.dtypes)['id']}, p1 long, p2 long, keys array<long>")
+    return chosen.mapInArrow(tidy(run), f"id {dict(chosen.dtypes)['id']}, p1 long, p2 long, keys array<long>")
 
 
 def similarities(pairs: DataFrame, texts: DataFrame, words: int = WORDS) -> DataFrame:
@@ -163,7 +163,7 @@ def similarities(pairs: DataFrame, texts: DataFrame, words: int = WORDS) -> Data
                 out.append(float(common / (v.sum() + w.sum() - common)) if len(x) or len(y) else 0.0)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.float64())], names=["a", "b", "sim"])
 
-    return two.mapInArrow(run, f"a {kind}, b {kind}, sim double")
+    return two.mapInArrow(tidy(run), f"a {kind}, b {kind}, sim double")
 
 
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, words: int = WORDS, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -220,7 +220,7 @@ def shared_weights(texts: DataFrame, words: int = WORDS) -> DataFrame:
                 r, x, w = shingles(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo).take(pa.array(r)), pa.array(x.view(np.int64)), pa.array(w.astype(np.int64))], names=["id", "s", "w"])
 
-    each = texts.select("id", "text").mapInArrow(run, f"id {kind}, s long, w long")
+    each = texts.select("id", "text").mapInArrow(tidy(run), f"id {kind}, s long, w long")
     common = each.groupBy("s").agg(F.count("*").alias("c")).where("c > 1").select("s", F.lit(1).alias("c"))
     return each.join(common, "s", "left").groupBy("id").agg(F.sum("w").alias("size"), F.sum(F.when(F.col("c") == 1, F.col("w")).otherwise(0)).alias("shared"))
 

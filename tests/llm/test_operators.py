@@ -195,21 +195,40 @@ def test_language_held_out(spark):
     assert len(rows) == 1000 and sum(r.lang_pred == lang[r.doc_id] for r in held) / len(held) > 0.98
 
 
-def test_phrases_against_plain_parsing():
+def plain_phrases(text, sample):
+    n = i = 0
+    while i < len(text):
+        m = 1
+        while i + m < len(text) and text[i : i + m + 1] in sample:
+            m += 1
+        n, i = n + 1, i + m
+    return n
+
+
+@pytest.mark.parametrize("block", [3, 50, 1024])
+def test_phrases_against_plain_parsing(monkeypatch, block):
+    monkeypatch.setattr(langid, "BLOCK", block)
     samples = {"a": "abcabcabd the cat sat", "b": "xyz zyx the dog"}
     p = langid.CrossParser(samples)
-    for text in ("abcabd", "the cat xyz", "qqq", "", "ab" * 700):
-        for k, name in enumerate(p.names):
-            n, i = 0, 0
-            blocks = [text[x : x + langid.BLOCK] for x in range(0, len(text), langid.BLOCK)]
-            for b in blocks:
-                i = 0
-                while i < len(b):
-                    m = 1
-                    while i + m < len(b) and b[i : i + m + 1] in samples[name]:
-                        m += 1
-                    n, i = n + 1, i + m
-            assert abs(p.phrases([text])[0][0][k] - n) <= len(blocks) + (0 if set(text) <= set("".join(samples.values())) else n)
+    texts = ["abcabd", "the cat xyz", "qqq", "", "ab" * 700, "abcab" * 300 + "q the dog" * 50, "a" * 40 + "xyz" * 40]
+    assert p.phrases(texts)[0].astype(int).tolist() == [[plain_phrases(t, samples[n]) for n in p.names] for t in texts]
+
+
+def test_large_alphabets_and_unequal_samples():
+    rng = np.random.default_rng(2)
+    scripts = {"one": [chr(0x4E00 + i) for i in range(1200)], "two": [chr(0xAC00 + i) for i in range(1200)]}
+    samples = {k: "".join(rng.choice(v, 6000)) for k, v in scripts.items()}
+    p = langid.CrossParser(samples)
+    for k, s in samples.items():
+        got = p.predict([s[i : i + 30] for i in range(0, 600, 30)])
+        assert all(name == k and score > 0.9 for name, score in got)
+    # the same words in different shares; one sample is a twentieth of the other
+    words = ["".join(rng.choice(list("abcdefgh"), 4)) for _ in range(60)]
+    text = lambda w, n: " ".join(rng.choice(words, n, p=w))
+    a, b = rng.dirichlet(np.ones(60) * 0.3), rng.dirichlet(np.ones(60) * 0.3)
+    p = langid.CrossParser({"a": text(a, 4000), "b": text(b, 200)})
+    tries = [(n, text(w, 60)) for n, w in (("a", a), ("b", b)) for _ in range(50)]
+    assert sum(p.predict([t])[0][0] == n for n, t in tries) >= 95
 
 
 def test_language_edges(spark, edge):
