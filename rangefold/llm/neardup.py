@@ -7,13 +7,15 @@ from collections.abc import Iterator
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from rangefold.llm.common import LOWER, MIX1, MIX2, mix, span_hashes, tidy, utf8_buffers, word_spans, written
+from rangefold.llm.common import LOWER, MIX1, MIX2, distinct, mix, span_hashes, tidy, utf8_buffers, word_spans, written
 from rangefold.llm.components import components
 
 #: Words of a shingle, least similarity, bands and rows of the signature.
 WORDS, SIMILARITY, BANDS, ROWS = 5, 0.8, 26, 5
 #: Texts are worked on in blocks of about so many bytes.
 BLOCK_BYTES = 1 << 21
+#: Members of a bucket that one group compares with each other.
+CELL = 4096
 #: Ends of the first rank cells; later cells are one unit long.
 FIRST_CELLS = (1 / 32, 1 / 16, 1 / 8, 1 / 4, 1 / 2, 1.0)
 #: Bytes that words are made of, once A-Z is in lower case: digits, letters and all that is not ASCII.
@@ -121,7 +123,7 @@ def profiles(docs: DataFrame, id_col: str, text_col: str, words: int = WORDS, ba
 
         for batch in batches:
             raw, offsets = utf8_buffers(batch.column(1))
-            for lo, hi in blocks(offsets):
+            for lo, hi in blocks(offsets, 1 << 18):
                 part, at = raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
                 r, x, w = shingles(part, at, words)
                 keys = band_keys(dart_signatures(r, x, w.astype(float), hi - lo, bands * rows), bands, rows)
@@ -137,124 +139,143 @@ def profiles(docs: DataFrame, id_col: str, text_col: str, words: int = WORDS, ba
     return chosen.mapInArrow(tidy(run), f"id {dict(chosen.dtypes)['id']}, p1 long, p2 long, keys array<long>")
 
 
-def similarities(pairs: DataFrame, texts: DataFrame, words: int = WORDS) -> DataFrame:
-    """(a, b, sim): exact weighted Jaccard similarity of the shingles of each pair. `texts`: (id, text), one row for an id."""
-    one = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("ta")), "a")
-    two = one.join(texts.select(F.col("id").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb")
-    kind = dict(pairs.dtypes)["a"]
+def bags(docs: DataFrame, needed: DataFrame, words: int = WORDS) -> DataFrame:
+    """(id, bag) for the ids in `needed`: the sorted 64-bit hashes of a text's shingles, the n-th copy of one as an element of its own,
+    so that the weighted Jaccard similarity of texts is that of these sets. One row for an id; `docs`: (id, text)."""
+    kind = dict(docs.dtypes)["id"]
 
     def run(batches: Iterator):
         import pyarrow as pa
 
-        def bag(text: str) -> tuple[np.ndarray, np.ndarray]:
-            raw = np.frombuffer(text.encode("utf-8", "replace"), np.uint8)
-            _, x, w = shingles(raw, np.array([0, len(raw)]), words)
-            return x, w
+        for batch in batches:
+            raw, offsets = utf8_buffers(batch.column(1))
+            for lo, hi in blocks(offsets):
+                r, x, w = shingles(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
+                nth = np.arange(int(w.sum())) - np.repeat(np.cumsum(w) - w, w)
+                row, x = np.repeat(r, w), mix(np.repeat(x, w) + nth.astype(np.uint64) * _STEP)
+                x = x[np.lexsort((x, row))]
+                at = np.searchsorted(row, np.arange(hi - lo + 1))
+                bag = [x[i:j].tobytes() for i, j in zip(at[:-1].tolist(), at[1:].tolist())]
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(bag, pa.binary())], names=["id", "bag"])
+
+    chosen = docs.join(needed, "id", "left_semi").select("id", "text")
+    return chosen.mapInArrow(tidy(run), f"id {kind}, bag binary").groupBy("id").agg(F.first("bag").alias("bag"))
+
+
+def similar(x: np.ndarray, y: np.ndarray) -> float:
+    """Jaccard similarity of two bags."""
+    n = len(x) + len(y)
+    common = n - len(distinct(np.concatenate([x, y])))
+    return common / (n - common) if n else 0.0
+
+
+def verified(pairs: DataFrame, bag_table: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose similarity is at least `similarity`."""
+    one = pairs.join(bag_table.select(F.col("id").alias("b"), F.col("bag").alias("y")), "b")
+    two = one.join(bag_table.select(F.col("id").alias("a"), F.col("bag").alias("x")), "a").select("a", "b", "x", "y")
+    kind = dict(pairs.dtypes)["a"]
+
+    def run(batches: Iterator):
+        import pyarrow as pa
 
-        last: tuple = (None, None)
         for batch in batches:
-            out = []
-            for ta, tb in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-                if last[0] != tb:
-                    last = (tb, bag(tb))
-                (x, v), (y, w) = bag(ta), last[1]
-                _, i, j = np.intersect1d(x, y, assume_unique=True, return_indices=True)
-                common = np.minimum(v[i], w[j]).sum()
-                out.append(float(common / (v.sum() + w.sum() - common)) if len(x) or len(y) else 0.0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.float64())], names=["a", "b", "sim"])
+            ok = [similar(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) >= similarity for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist())]
+            yield batch.select([0, 1]).filter(pa.array(ok, pa.bool_()))
 
-    return two.mapInArrow(tidy(run), f"a {kind}, b {kind}, sim double")
+    return two.mapInArrow(tidy(run), f"a {kind}, b {kind}")
 
 
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, words: int = WORDS, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """(id, class_id) for each distinct id: the smallest id of the texts linked with it, directly or through others.
 
     Two texts are linked if the weighted Jaccard similarity of their word shingles is at least `similarity` and a band of their
-    signatures agrees (at 0.8 all but 3 in 100,000 such pairs). Copies with equal shingles are one text from the start. In a
-    bucket every text is compared with the smallest one; two others only if they are not yet in one class and the triangle
-    inequality of the Jaccard distance does not rule their link out. Texts without words and null ids are in no class but
-    their own. An id that occurs more than once counts once, with one of its texts.
+    signatures agrees (at 0.8 all but 3 in 100,000 such pairs). Copies with equal shingles are one text from the start. Each text is
+    first compared with the smallest one of its buckets, that which most of them share; then the members of each bucket that still
+    holds several classes are compared among each other, where only as many links come out as join classes. Texts without words and
+    null ids are in no class but their own. An id that occurs more than once counts once, with one of its texts.
     """
     made = written(profiles(docs, id_col, text_col, words, bands, rows))
     reps = written(made.groupBy("p1", "p2").agg(F.min("id").alias("rep"), F.first("keys").alias("keys")))
     members = reps.select("rep", F.explode("keys").alias("key"))
     buckets = members.groupBy("key").agg(F.min("rep").alias("centre"), F.max("rep").alias("last")).where("centre <> last").select("key", "centre")
     crowd = written(members.join(buckets, "key"))
-    star = written(crowd.where("rep <> centre").select(F.col("rep").alias("a"), F.col("centre").alias("b")).distinct())
-    needed = star.select(F.col("a").alias("id")).union(star.select(F.col("b").alias("id"))).distinct()
+    star = crowd.where("rep <> centre").groupBy("rep", "centre").agg(F.count("*").alias("n")).groupBy(F.col("rep").alias("a")).agg(F.min(F.struct((-F.col("n")).alias("n"), "centre")).alias("m")).select("a", F.col("m.centre").alias("b"))
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null and text is not null")
-    texts = written(texts.join(needed, "id", "left_semi").dropDuplicates(["id"]))  # the only shuffle of texts
-    known = written(similarities(star, texts, words))
-    links = known.where(F.col("sim") >= similarity)
+    held = written(bags(texts, crowd.select(F.col("rep").alias("id")).distinct(), words))
+    links = written(verified(star, held, similarity))
     roots = components(links)
-    rows = _open_members(crowd, known, roots, texts, similarity, words)
-    if rows.limit(1).count():
-        # once more with the text that shares most with others as each bucket's centre, then all pairs that are still open
-        best = rows.groupBy("key").agg(F.max(F.struct(F.expr("shared / size"), "rep")).alias("m")).select("key", F.col("m.rep").alias("centre"))
-        rows = written(rows.join(best, "key"))
-        again = rows.where("rep <> centre").select(F.col("rep").alias("a"), F.col("centre").alias("b")).distinct()
-        known = written(similarities(written(again), texts, words))
-        links = written(links.unionByName(known.where(F.col("sim") >= similarity)))
-        roots = components(links)
-        left = _open_pairs(rows, known, roots, similarity)
-        if left.limit(1).count():
-            more = written(similarities(left, texts, words).where(F.col("sim") >= similarity))
-            if more.limit(1).count():
-                roots = components(links.unionByName(more))
+    rows = _rooted(crowd.select("key", "rep"), roots)
+    mixed = rows.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.count("*").alias("c")).where("r1 <> r2").select("key", "c")
+    open_rows = written(rows.join(mixed, "key"))
+    if open_rows.limit(1).count():
+        more = written(links_in_buckets(open_rows, held, similarity).distinct())
+        if more.limit(1).count():
+            roots = components(links.unionByName(more))
     of_rep = reps.join(roots, F.col("rep") == F.col("node"), "left").select("p1", "p2", F.coalesce("root", "rep").alias("class_id"))
     found = made.select("id", "p1", "p2").join(of_rep, ["p1", "p2"]).groupBy("id").agg(F.min("class_id").alias("class_id"))
     everyone = docs.select(F.col(id_col).alias("id")).distinct()
     return everyone.join(found, "id", "left").select(F.col("id").alias(id_col), F.coalesce("class_id", "id").alias("class_id"))
 
 
-def shared_weights(texts: DataFrame, words: int = WORDS) -> DataFrame:
-    """(id, size, shared): a text's shingles with their counts, and those of them that another text has as well."""
-    kind = dict(texts.dtypes)["id"]
-
-    def run(batches: Iterator):
-        import pyarrow as pa
-
-        for batch in batches:
-            raw, offsets = utf8_buffers(batch.column(1))
-            for lo, hi in blocks(offsets):
-                r, x, w = shingles(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo).take(pa.array(r)), pa.array(x.view(np.int64)), pa.array(w.astype(np.int64))], names=["id", "s", "w"])
-
-    each = texts.select("id", "text").mapInArrow(tidy(run), f"id {kind}, s long, w long")
-    common = each.groupBy("s").agg(F.count("*").alias("c")).where("c > 1").select("s", F.lit(1).alias("c"))
-    return each.join(common, "s", "left").groupBy("id").agg(F.sum("w").alias("size"), F.sum(F.when(F.col("c") == 1, F.col("w")).otherwise(0)).alias("shared"))
+def _rooted(rows: DataFrame, roots: DataFrame) -> DataFrame:
+    return rows.join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
 
 
-def _open_members(crowd: DataFrame, known: DataFrame, roots: DataFrame, texts: DataFrame, similarity: float, words: int) -> DataFrame:
-    """(key, rep, size, shared): members of buckets that hold several classes, if they may still be linked with anyone.
+def links_in_buckets(rows: DataFrame, held: DataFrame, similarity: float) -> DataFrame:
+    """(a, b): links that join the classes of each bucket as far as its members' similarities do. `rows`: (key, rep, root, c), c being
+    the number of the bucket's members.
 
-    A link needs a common weight of similarity / (1 + similarity) of both sizes; a text whose shingles are for the most part its
-    own can't have that, so the many far members of a large group drop out before pairs are made.
+    A pair that several buckets share is compared in that of the smallest key alone. A bucket of more than CELL members is dealt
+    into blocks, and each pair of blocks is a group of its own, so that no task holds a whole large bucket.
     """
-    far = 1.0 - similarity
-    rows = crowd.where("rep <> centre").join(known.select(F.col("a").alias("rep"), F.col("b").alias("centre"), (1 - F.col("sim")).alias("d")), ["rep", "centre"])
-    rows = _rooted(rows, roots)
-    mixed = rows.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.max("d").alias("most")).where((F.col("r1") != F.col("r2")) & (F.col("most") > far)).select("key")
-    rows = written(rows.join(mixed, "key").select("key", "rep"))
-    weights = shared_weights(texts.join(rows.select(F.col("rep").alias("id")).distinct(), "id", "left_semi"), words)
-    rows = written(rows.join(weights, F.col("rep") == F.col("id")).select("key", "rep", "size", "shared"))
-    least = rows.groupBy("key").agg(F.min("size").alias("least"))
-    enough = F.col("shared") >= similarity / (1 + similarity) * (F.col("size") + F.greatest(similarity * F.col("size"), F.col("least"))) - 1e-6
-    return rows.join(least, "key").where(enough).select("key", "rep", "size", "shared")
-
-
-def _rooted(rows: DataFrame, roots: DataFrame) -> DataFrame:
-    return rows.join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
-
+    kind = dict(rows.dtypes)["rep"]
+    every = rows.groupBy("rep").agg(F.first("root").alias("root"), F.sort_array(F.collect_list("key")).alias("keys"))
+    full = every.join(held.select(F.col("id").alias("rep"), "bag"), "rep")
+    parts = F.ceil(F.col("c") / CELL).cast("int")
+    dealt = rows.select("key", "rep", F.pmod(F.xxhash64("rep"), parts).cast("int").alias("part"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("other"))
+    dealt = dealt.select("key", "rep", "part", F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j"))
+    cells = dealt.join(full, "rep").select("key", "i", "j", "rep", "root", "part", "keys", "bag")
+
+    def run(group, table):
+        import pyarrow as pa
 
-def _open_pairs(rows: DataFrame, known: DataFrame, roots: DataFrame, similarity: float) -> DataFrame:
-    """Pairs (a, b) of a bucket in different classes that the triangle inequality of their distances from its centre allows."""
-    far = 1.0 - similarity
-    near = known.select(F.col("a").alias("rep"), F.col("b").alias("centre"), (1 - F.col("sim")).alias("d"))
-    rows = _rooted(rows.where("rep <> centre").join(near, ["rep", "centre"]), roots)
-    rows = written(rows.select("key", "rep", "root", "d"))
-    # of two texts in different classes at least one is farther from the centre than a link reaches
-    loose = rows.where(F.col("d") > far).select("key", F.col("rep").alias("a"), F.col("root").alias("ra"), F.col("d").alias("da"))
-    both = loose.join(rows.select("key", F.col("rep").alias("b"), F.col("root").alias("rb"), F.col("d").alias("db")), "key")
-    both = both.where((F.col("ra") != F.col("rb")) & (F.abs(F.col("da") - F.col("db")) <= far))
-    return written(both.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+        key, i, j = (x.as_py() for x in group)
+        bag = [np.frombuffer(x, np.uint64) for x in table.column("bag").to_pylist()]
+        size = np.array([len(x) for x in bag])
+        place = lambda lists: np.append(0, np.cumsum([len(x) for x in lists]))
+        elements, at = np.unique(np.concatenate(bag), return_inverse=True)[1], place(bag)
+        lower = [np.array(x, np.int64) for x in table.column("keys").to_pylist()]
+        lower = [x[x < key] for x in lower]
+        shared, keys_at = np.unique(np.concatenate(lower), return_inverse=True)[1], place(lower)
+        label = np.unique(table.column("root").to_numpy(), return_inverse=True)[1]
+        part = table.column("part").to_numpy()
+        mark, key_mark = np.zeros(int(elements.max()) + 1 if len(elements) else 1, bool), np.zeros(int(shared.max()) + 1 if len(shared) else 1, bool)
+        a, b = [], []
+        for x in range(len(bag)):
+            rest = np.arange(x + 1, len(bag)) if i == j else np.flatnonzero(part == j) if part[x] == i else label[:0]
+            rest = rest[(label[rest] != label[x]) & (np.minimum(size[rest], size[x]) >= similarity * np.maximum(size[rest], size[x]) - 1e-9)]
+            if keys_at[x] < keys_at[x + 1]:
+                rest = rest[~_hits(key_mark, shared, keys_at, x, rest).astype(bool)]
+            if not len(rest):
+                continue
+            common = _hits(mark, elements, at, x, rest)
+            for y in rest[common >= similarity * (size[rest] + size[x] - common) - 1e-9].tolist():
+                if label[y] != label[x]:
+                    label[label == label[y]] = label[x]
+                    a.append(x)
+                    b.append(y)
+        reps = table.column("rep").combine_chunks()
+        return pa.table({"a": reps.take(pa.array(a, pa.int64())), "b": reps.take(pa.array(b, pa.int64()))})
+
+    return cells.groupBy("key", "i", "j").applyInArrow(run, f"a {kind}, b {kind}")
+
+
+def _hits(mark: np.ndarray, values: np.ndarray, at: np.ndarray, x: int, rest: np.ndarray) -> np.ndarray:
+    """How many values member x shares with each of `rest`; member m has values[at[m]:at[m + 1]]."""
+    mark[values[at[x] : at[x + 1]]] = True
+    n = at[rest + 1] - at[rest]
+    ends = np.cumsum(n)
+    where = np.arange(int(n.sum())) + np.repeat(at[rest] - ends + n, n)
+    found = np.append(0, np.cumsum(mark[values[where]]))
+    mark[values[at[x] : at[x + 1]]] = False
+    return found[ends] - found[ends - n]

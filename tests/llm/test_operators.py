@@ -277,7 +277,9 @@ def test_near_duplicates(spark, docs, texts):
     assert got == components_of({i: bag(t) for i, t in texts.items()})
 
 
-def test_near_duplicates_group_and_edges(spark):
+@pytest.mark.parametrize("cell", [4096, 7])
+def test_near_duplicates_group_and_edges(spark, monkeypatch, cell):
+    monkeypatch.setattr(neardup, "CELL", cell)
     rng = np.random.default_rng(5)
     base = [f"w{i}" for i in range(120)]
     rows = [(1000, None), (1001, ""), (1002, "a b"), (1003, "A, b")]
@@ -292,7 +294,9 @@ def test_near_duplicates_group_and_edges(spark):
     assert neardup.classes(df.where("false")).count() == 0
 
 
-def test_components(spark):
+@pytest.mark.parametrize("hub", [1 << 16, 1])
+def test_components(spark, monkeypatch, hub):
+    monkeypatch.setattr(components, "HUB", hub)
     links = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (102, 101), (7, 7)], "a long, b long")
     got = {r.node: r.root for r in components.components(links).collect()}
     assert got == {i: 0 for i in range(41)} | {100: 100, 101: 100, 102: 100}
