@@ -13,38 +13,46 @@ from rangefold.llm.common import tidy
 
 #: Fixed value: the public split pattern of this vocabulary.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Most entries of the table of frequent words that every task holds; each word is at most WORD_CHARS long.
-FREQUENT, WORD_CHARS = 1 << 16, 64
+#: Bytes and rows of texts whose words are asked for together; bytes of text for each bucket of the table of words.
+CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES = 4 << 20, 4096, 32 << 20
 ENCODED = "n_tokens long, ids_sha256 string, decoded_sha256 string"
-class Vocabulary:
-    """What a worker needs of a tokenizer: words to ids (as little-endian bytes) and ids to pieces (bytes)."""
+
+
+class Encoder:
+    """Words to ids; a word is one unit of the split pattern."""
 
     def __init__(self, text: str):
-        from tokenizers import Tokenizer, decoders, models, pre_tokenizers
+        from tokenizers import Tokenizer, pre_tokenizers
 
-        self.spec = json.loads(text)
-        self.special = {x["content"]: x["id"] for x in self.spec["added_tokens"]}
         self.one = Tokenizer.from_str(text)
         self.one.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
         self.one.encode_special_tokens = True
         self.one.no_truncation()
         self.one.no_padding()
-        alphabet = sorted(pre_tokenizers.ByteLevel.alphabet())
+
+    def words(self, words: list[str]) -> list[bytes]:
+        """Each word's ids as little-endian 32-bit integers."""
+        return [np.array(e.ids, "<u4").tobytes() for e in self.one.encode_batch(words, add_special_tokens=False)]
+
+
+class Pieces:
+    """Ids to pieces (bytes), in flat arrays; and the tokens that are looked for in the raw text."""
+
+    def __init__(self, text: str):
+        spec = json.loads(text)
+        if any(x.get(flag) for x in spec["added_tokens"] for flag in ("lstrip", "rstrip", "single_word")):
+            raise ValueError("added tokens that take in white space or are whole words only are not supported")
+        self.special = {x["content"]: np.array([x["id"]], "<u4").tobytes() for x in spec["added_tokens"]}
         plain = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or 174 <= b <= 255]
         as_byte = {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in set(plain))}
-        assert len(alphabet) == len(as_byte) == 256
-        top = max([*self.spec["model"]["vocab"].values(), *self.special.values()])
-        pieces = [b""] * (top + 1)
-        for piece, i in [*self.spec["model"]["vocab"].items(), *self.special.items()]:
+        named = [*spec["model"]["vocab"].items(), *((x["content"], x["id"]) for x in spec["added_tokens"])]
+        pieces = [b""] * (max(i for _, i in named) + 1)
+        for piece, i in named:
             pieces[i] = bytes(as_byte[c] for c in piece) if all(c in as_byte for c in piece) else piece.encode()
         self.sizes = np.array([len(p) for p in pieces], np.int64)
         self.starts = np.concatenate([[0], np.cumsum(self.sizes)[:-1]])
         self.blob = np.frombuffer(b"".join(pieces), np.uint8)
 
-    def encode_words(self, words: list[str]) -> list[bytes]:
-        """Each word's ids as little-endian 32-bit integers; a word is one unit of the split pattern."""
-        return [np.array(e.ids, "<u4").tobytes() for e in self.one.encode_batch(words, add_special_tokens=False)]
-
     def decode(self, ids: np.ndarray) -> bytes:
         """Join ids to their pieces: the pieces' bytes, one after the other."""
         n, first = self.sizes[ids], self.starts[ids]
@@ -54,9 +62,16 @@ class Vocabulary:
         return self.blob[np.repeat(first - ends + n, n) + np.arange(ends[-1])].tobytes()
 
 
-def split_words(text_col: str):
-    """Spark's split of a text column into the words of the pattern."""
-    return F.regexp_extract_all(F.coalesce(F.col(text_col), F.lit("")), F.lit("(?U)" + PATTERN), F.lit(0))
+def _quoted(tokens) -> str:
+    return "|".join("".join(c if c.isalnum() else f"\\{c}" if c.isascii() else c for c in t) for t in sorted(tokens, key=len, reverse=True))
+
+
+def split_words(text_col: str, special=()):
+    """Spark's split of a text column into the words of the pattern; texts are cut at special tokens first."""
+    text, words = F.coalesce(F.col(text_col), F.lit("")), lambda t: F.regexp_extract_all(t, F.lit("(?U)" + PATTERN), F.lit(0))
+    if not special:
+        return words(text)
+    return F.when(text.rlike(_quoted(special)), F.flatten(F.transform(F.split(text, _quoted(special), -1), words))).otherwise(words(text))
 
 
 def distinct_words(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -64,85 +79,176 @@ def distinct_words(docs: DataFrame, text_col: str = "text") -> DataFrame:
     return docs.select(F.explode(split_words(text_col)).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
 
 
-def frequent_words(docs: DataFrame, text_col: str, limit: int) -> list[str]:
-    """Words that make up at least one `limit`-th of all characters: there can't be more than `limit` of them, however large the input."""
-    total = docs.agg(F.sum(F.length(text_col))).first()[0] or 0
-    rows = distinct_words(docs, text_col).where((F.length("word") <= WORD_CHARS) & (F.col("n") * F.length("word") * limit >= total)).select("word").collect()
-    return sorted(r.word for r in rows)
+class Chunks:
+    """Numbers the chunks of a partition's rows: a chunk ends with so many rows or bytes, wherever batches end."""
+
+    def __init__(self):
+        from pyspark import TaskContext
 
+        self.chunk, self.rows, self.bytes = TaskContext.get().partitionId() << 32, 0, 0
+
+    def split(self, sizes: list[int]) -> Iterator[tuple[int, int, int, bool]]:
+        """(chunk, first row, end, whether the chunk is complete) for the rows of a batch."""
+        lo = 0
+        for i, n in enumerate(sizes, 1):
+            self.rows, self.bytes = self.rows + 1, self.bytes + n
+            if self.rows >= CHUNK_ROWS or self.bytes >= CHUNK_BYTES:
+                yield self.chunk, lo, i, True
+                self.chunk, self.rows, self.bytes, lo = self.chunk + 1, 0, 0, i
+        if lo < len(sizes):
+            yield self.chunk, lo, len(sizes), False
+
+
+def pack(strings: list[bytes]) -> bytes:
+    """Byte strings as one, compressed; unpack() gives them back."""
+    import zstandard
+
+    lengths = np.fromiter(map(len, strings), np.uint32, len(strings))
+    return zstandard.compress(np.uint32(len(strings)).tobytes() + lengths.tobytes() + b"".join(strings), 1)
+
+
+def unpack(data: bytes) -> list[bytes]:
+    import zstandard
+
+    raw = zstandard.decompress(data)
+    n = int(np.frombuffer(raw, np.uint32, 1)[0])
+    ends = (np.cumsum(np.frombuffer(raw, np.uint32, n, 4), dtype=np.int64) + 4 + 4 * n).tolist()
+    return [raw[a:z] for a, z in zip([4 + 4 * n, *ends], ends)]
+
+
+def asked_words(rows: DataFrame, special, buckets: int) -> DataFrame:
+    """(bucket, chunk, words): the distinct words of each chunk of texts, split in Spark, by bucket of their hash."""
+
+    def run(batches: Iterator):
+        import zlib
+
+        import pyarrow as pa
 
-def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: str = "text", frequent: int = FREQUENT, with_ids: bool = False) -> DataFrame:
+        chunks, seen = Chunks(), set()
+
+        def asked(chunk):
+            by: list[list] = [[] for _ in range(buckets)]
+            for w in sorted(w.encode("utf-8", "surrogatepass") for w in seen):
+                by[zlib.crc32(w) % buckets].append(w)
+            seen.clear()
+            full = [k for k in range(buckets) if by[k]]
+            return pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array([chunk] * len(full), pa.int64()), pa.array([pack(by[k]) for k in full], pa.binary())], names=["bucket", "chunk", "words"])
+
+        for batch in batches:
+            words = batch.column(1)
+            for chunk, lo, hi, done in chunks.split(batch.column(0).to_pylist()):
+                seen.update(words.slice(lo, hi - lo).flatten().unique().to_pylist())
+                if done:
+                    yield asked(chunk)
+        if seen:
+            yield asked(chunks.chunk)
+
+    split = rows.select(F.coalesce(F.octet_length("__text"), F.lit(0)).alias("n"), split_words("__text", special).alias("words"))
+    return split.mapInArrow(tidy(run), "bucket int, chunk long, words binary")
+
+
+def coded_words(asked: DataFrame, held, buckets: int) -> DataFrame:
+    """(chunk, words, codes): each bucket's distinct words are encoded once, and given back to all chunks that asked for them."""
+
+    def run(batches: Iterator):
+        import pyarrow as pa
+
+        encoder, bucket, known = None, None, {}
+        for batch in batches:
+            for b, chunk, words in zip(*(c.to_pylist() for c in batch.columns)):
+                if b != bucket:
+                    bucket, known = b, {}
+                listed = unpack(words)
+                new = [w for w in listed if w not in known]
+                if new:
+                    encoder = encoder or Encoder(held.value[0])
+                    known.update(zip(new, encoder.words([w.decode("utf-8", "surrogatepass") for w in new])))
+                yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.array([words], pa.binary()), pa.array([pack([known[w] for w in listed])], pa.binary())], names=["chunk", "words", "codes"])
+
+    return asked.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(run), "chunk long, words binary, codes binary")
+
+
+def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
     """Encode and decode every whole text; one row (id, n_tokens, ids_sha256, decoded_sha256[, ids, decoded]) per input row.
 
-    Words are split in Spark and counted. Those with at least one `frequent`-th of all characters (at most `frequent` words, so
-    the table is of bounded size) are encoded once and go to all tasks; any other word is encoded once for each task that meets it. Ids are joined
-    back to the words' positions, and decoded by joining ids to pieces.
-    Null and empty texts have no tokens. Repeated rows stay; only the two named columns are read, so others may have any name.
-    A special token's string in a text is that token, as the library has it by default.
+    Texts are split in Spark. Each chunk of a partition's texts asks for its distinct words; the words meet by hash, each distinct one
+    is encoded once for the whole table, and the chunk's answers join its texts, where ids go back to the words' positions. Ids are
+    decoded by joining them to pieces. Words travel once for each chunk, not for each occurrence, texts once and compressed.
+    Null and empty texts have no tokens. Repeated rows stay; only the two named columns are read, so others may have any name. A
+    special token's string in a text is that token, as the library has it by default. If a second reading of `docs` deals its rows
+    out otherwise, words without an answer are encoded where they are met.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text"))
-    common = frequent_words(rows, "__text", frequent) if frequent else []
-    held = spark.sparkContext.broadcast((vocab_json, common, Vocabulary(vocab_json).encode_words(common)))
-    schema = f"{id_col} {dict(rows.dtypes)['__id']}, {ENCODED}" + (", ids array<int>, decoded string" if with_ids else "")
+    kind = dict(rows.dtypes)["__id"]
+    pieces = Pieces(vocab_json)
+    held = spark.sparkContext.broadcast((vocab_json, pieces))
+    total = rows.agg(F.sum(F.octet_length("__text"))).first()[0] or 0
+    buckets = max(1, -(-total // BUCKET_BYTES))
 
-    def run(batches: Iterator):
+    def packed_texts(batches: Iterator):
+        import pyarrow as pa
+
+        chunks, ids, texts = Chunks(), [], []
+
+        def packed(chunk):
+            out = pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.nulls(1, pa.binary()), pa.array([pack(texts)], pa.binary()), pa.ListArray.from_arrays(pa.array([0, len(texts)], pa.int32()), pa.concat_arrays(ids))], names=["chunk", "words", "codes", "ids"])
+            ids.clear()
+            texts.clear()
+            return out
+
+        for batch in batches:
+            column = batch.column(1).cast(pa.large_binary()).fill_null(b"").to_pylist()
+            for chunk, lo, hi, done in chunks.split([len(t) for t in column]):
+                ids.append(batch.column(0).slice(lo, hi - lo))
+                texts += column[lo:hi]
+                if done:
+                    yield packed(chunk)
+        if texts:
+            yield packed(chunks.chunk)
+
+    def joined(batches: Iterator):
         import pyarrow as pa
         import regex
 
-        text, words, codes = held.value
-        vocab, find = Vocabulary(text), regex.compile(PATTERN).findall
-        ready, rare = dict(zip(words, codes)), {}
-        special = {s: np.array([i], "<u4").tobytes() for s, i in vocab.special.items()}
-        cut = regex.compile("(" + "|".join(map(regex.escape, special)) + ")") if special else None
+        vocab, pieces = held.value
+        find, special, encoder = regex.compile(PATTERN).findall, pieces.special, None
+        cut = regex.compile("(" + "|".join(map(regex.escape, sorted(special, key=len, reverse=True))) + ")") if special else None
+        chunk, code = None, {}
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1).to_pylist()
-            out: dict[str, list] = {"n": [], "s": [], "d": [], "i": [], "t": []}
-            for lo in range(0, len(texts), 256):
-                split = []
-                for t in texts[lo : lo + 256]:
-                    t = t or ""
-                    if cut and "<" in t and cut.search(t):
-                        split.append([w for k, part in enumerate(cut.split(t)) for w in ([special[part]] if k % 2 else find(part))])
+            for c, words, codes, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3)):
+                if c != chunk:
+                    chunk, code = c, {}
+                if words is not None:
+                    code.update(zip((w.decode("utf-8", "surrogatepass") for w in unpack(words)), unpack(codes)))
+                    continue
+                n, sums, decoded_sums, all_ids, all_texts = [], [], [], [], []
+                for data in unpack(codes):
+                    text = data.decode("utf-8", "replace")
+                    if any(s in text for s in special):
+                        units = [special[p] if k % 2 else w for k, p in enumerate(cut.split(text)) for w in (["x"] if k % 2 else find(p))]
                     else:
-                        split.append(find(t))
-                new = [w for w in {w for ws in split for w in ws if type(w) is str} if w not in ready and w not in rare]
-                if len(rare) + len(new) > 4 * FREQUENT:
-                    rare.clear()
-                    new = [w for w in {w for ws in split for w in ws if type(w) is str} if w not in ready]
-                rare.update(zip(new, vocab.encode_words(new)))
-                for ws in split:
-                    raw = b"".join([w if type(w) is bytes else ready.get(w) or rare[w] for w in ws])
+                        units = find(text)
+                    found = [w if type(w) is bytes else code.get(w) for w in units]
+                    if None in found:
+                        encoder = encoder or Encoder(vocab)
+                        code.update(zip(new := list({w for w, x in zip(units, found) if x is None}), encoder.words(new)))
+                        found = [w if type(w) is bytes else code[w] for w in units]
+                    raw = b"".join(found)
                     tokens = np.frombuffer(raw, "<u4")
-                    decoded = vocab.decode(tokens).decode("utf-8", "replace")
-                    out["n"].append(len(tokens))
-                    out["s"].append(hashlib.sha256(raw).hexdigest())
-                    out["d"].append(hashlib.sha256(decoded.encode()).hexdigest())
+                    decoded = pieces.decode(tokens).decode("utf-8", "replace")
+                    n.append(len(tokens))
+                    sums.append(hashlib.sha256(raw).hexdigest())
+                    decoded_sums.append(hashlib.sha256(decoded.encode()).hexdigest())
                     if with_ids:
-                        out["i"].append(tokens.astype(np.int32))
-                        out["t"].append(decoded)
-            cols = [ids, pa.array(out["n"], pa.int64()), pa.array(out["s"], pa.string()), pa.array(out["d"], pa.string())]
-            if with_ids:
-                cols += [pa.array(out["i"], pa.list_(pa.int32())), pa.array(out["t"], pa.string())]
-            yield pa.RecordBatch.from_arrays(cols, names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256", *["ids", "decoded"][: 2 * with_ids]])
-
-    return rows.mapInArrow(tidy(run), schema)
-
-
-def encode_by_join(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The same by shuffled joins alone: (id, ids). Every distinct word is encoded once for the whole table.
-
-    Moves one row for each word, so it needs several times the input in disk; ids must be unique here.
-    A word's ids come back by its position; texts without words have an empty list. Special tokens are not looked for.
-    """
-    def codes(batches):
-        vocab = Vocabulary(vocab_json)
-        for pdf in batches:
-            raw = vocab.encode_words(list(pdf["word"]))
-            pdf["ids"] = [np.frombuffer(r, "<u4").astype("int32") for r in raw]
-            yield pdf[["word", "ids"]]
-
-    rows = docs.select(F.col(id_col).alias("__id"), F.posexplode_outer(split_words(text_col)).alias("__pos", "word"))
-    words = rows.select("word").where("word is not null").distinct().mapInPandas(codes, "word string, ids array<int>")
-    joined = rows.join(words, "word", "left").groupBy("__id").agg(F.array_sort(F.collect_list(F.struct("__pos", "ids"))).alias("x"))
-    return joined.select(F.col("__id").alias(id_col), F.coalesce(F.flatten(F.transform(F.filter("x", lambda s: s["ids"].isNotNull()), lambda s: s["ids"])), F.array().cast("array<int>")).alias("ids"))
+                        all_ids.append(tokens.astype(np.int32))
+                        all_texts.append(decoded)
+                cols = [ids.values, pa.array(n, pa.int64()), pa.array(sums, pa.string()), pa.array(decoded_sums, pa.string())]
+                if with_ids:
+                    cols += [pa.array(all_ids, pa.list_(pa.int32())), pa.array(all_texts, pa.string())]
+                yield pa.RecordBatch.from_arrays(cols, names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256", *["ids", "decoded"][: 2 * with_ids]])
+
+    answers = coded_words(asked_words(rows, pieces.special, buckets), held, buckets).withColumn("ids", F.lit(None).cast(f"array<{kind}>"))
+    texts = rows.mapInArrow(tidy(packed_texts), f"chunk long, words binary, codes binary, ids array<{kind}>")
+    met = answers.unionByName(texts).repartition(max(1, -(-total // (2 * CHUNK_BYTES))), "chunk").sortWithinPartitions("chunk", F.col("words").isNull())
+    return met.mapInArrow(tidy(joined), f"`{id_col}` {kind}, {ENCODED}" + (", ids array<int>, decoded string" if with_ids else ""))

@@ -305,26 +305,38 @@ def test_components(spark, monkeypatch, hub):
 # 8: BPE
 
 
-def test_bpe_is_the_library(spark, docs, texts, edge):
+@pytest.mark.parametrize("bounds", [{}, {"CHUNK_ROWS": 3, "BUCKET_BYTES": 1 << 14, "CHUNK_BYTES": 1 << 13}])
+def test_bpe_is_the_library(spark, docs, texts, edge, monkeypatch, bounds):
+    from tokenizers import Tokenizer
+
+    for k, v in bounds.items():
+        monkeypatch.setattr(bpe, k, v)
+    whole = Tokenizer.from_str(queries.vocab_json())
+    odd = [(1, "a <|endoftext|><|endoftext|>  b <|endoftext|>"), (2, "\x00\x1c\x85 \u3000 tab\t\n\n  x\u180e 12 ½ ४ 𝒳'll I'VE"), (2, "e\u0301 \ufeff " * 9)]
+    more = spark.createDataFrame(odd, "doc_id long, text string")
+    for df, rows in ((docs, list(texts.items())), (edge, EDGE), (more, odd), (docs.where("false"), [])):
+        want = []
+        for i, t in rows:
+            ids = whole.encode(t or "", add_special_tokens=False).ids
+            decoded = whole.decode(ids, skip_special_tokens=False)
+            want.append((str(i), len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(decoded.encode()).hexdigest()))
+        got = [(str(r[0]), *tuple(r)[1:]) for r in bpe.encode(df, queries.vocab_json()).collect()]
+        assert sorted(got) == sorted(want)
+
+
+def test_bpe_ids(spark, edge):
     from tokenizers import Tokenizer
 
     whole = Tokenizer.from_str(queries.vocab_json())
-    for df, rows in ((docs, list(texts.items())), (edge, EDGE)):
-        for frequent in (bpe.FREQUENT, 0):
-            want = []
-            for i, t in rows:
-                ids = whole.encode(t or "", add_special_tokens=False).ids
-                decoded = whole.decode(ids, skip_special_tokens=False)
-                want.append((str(i), len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(decoded.encode()).hexdigest()))
-            got = [(str(r[0]), *tuple(r)[1:]) for r in bpe.encode(df, queries.vocab_json(), frequent=frequent).collect()]
-            assert sorted(got) == sorted(want)
-
-
-def test_bpe_by_join(spark, docs):
-    few = docs.where("length(text) < 2000").limit(40)
-    a = {r.doc_id: r.ids for r in bpe.encode(few, queries.vocab_json(), with_ids=True).collect()}
-    b = {r.doc_id: r.ids for r in bpe.encode_by_join(few, queries.vocab_json()).collect()}
-    assert a == b
+    for r in bpe.encode(edge.where("doc_id is not null"), queries.vocab_json(), with_ids=True).collect():
+        want = whole.encode(dict(EDGE)[r.doc_id] or "", add_special_tokens=False).ids
+        assert r.ids == want and r.decoded == whole.decode(want, skip_special_tokens=False)
+
+
+def test_every_distinct_word_is_asked_for(spark, docs):
+    rows = docs.selectExpr("doc_id AS __id", "text AS __text")
+    asked = {w.decode() for r in bpe.asked_words(rows, ["<|endoftext|>"], 3).collect() for w in bpe.unpack(r.words)}
+    assert asked == {r.word for r in bpe.distinct_words(docs).collect()}
 
 
 # 9: secrets
