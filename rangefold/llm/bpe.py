@@ -5,16 +5,18 @@ from __future__ import annotations
 import hashlib
 import json
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from rangefold.llm.common import tidy
+from rangefold.llm.common import MIX1, mix, span_hashes, tidy, utf8_buffers
 
 #: Fixed value: the public split pattern of this vocabulary.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Bytes and rows of texts whose words are asked for together; bytes of text for each bucket of the table of words.
-CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES = 4 << 20, 4096, 32 << 20
+#: Bytes and rows of texts whose words are asked for together; bytes of text for each bucket of the table of words; words of texts
+#: that are decoded at a time.
+CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH = 12 << 20, 16384, 32 << 20, 1 << 18
 ENCODED = "n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -30,9 +32,9 @@ class Encoder:
         self.one.no_truncation()
         self.one.no_padding()
 
-    def words(self, words: list[str]) -> list[bytes]:
-        """Each word's ids as little-endian 32-bit integers."""
-        return [np.array(e.ids, "<u4").tobytes() for e in self.one.encode_batch(words, add_special_tokens=False)]
+    def words(self, words: list[str], special: dict[str, int]) -> list[list[int]]:
+        """Each word's ids; a special token's string is that token."""
+        return [[special[w]] if w in special else e.ids for w, e in zip(words, self.one.encode_batch(words, add_special_tokens=False))]
 
 
 class Pieces:
@@ -42,7 +44,7 @@ class Pieces:
         spec = json.loads(text)
         if any(x.get(flag) for x in spec["added_tokens"] for flag in ("lstrip", "rstrip", "single_word")):
             raise ValueError("added tokens that take in white space or are whole words only are not supported")
-        self.special = {x["content"]: np.array([x["id"]], "<u4").tobytes() for x in spec["added_tokens"]}
+        self.special = {x["content"]: x["id"] for x in spec["added_tokens"]}
         plain = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or 174 <= b <= 255]
         as_byte = {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in set(plain))}
         named = [*spec["model"]["vocab"].items(), *((x["content"], x["id"]) for x in spec["added_tokens"])]
@@ -53,13 +55,11 @@ class Pieces:
         self.starts = np.concatenate([[0], np.cumsum(self.sizes)[:-1]])
         self.blob = np.frombuffer(b"".join(pieces), np.uint8)
 
-    def decode(self, ids: np.ndarray) -> bytes:
-        """Join ids to their pieces: the pieces' bytes, one after the other."""
-        n, first = self.sizes[ids], self.starts[ids]
-        ends = np.cumsum(n)
-        if not len(ids):
-            return b""
-        return self.blob[np.repeat(first - ends + n, n) + np.arange(ends[-1])].tobytes()
+
+def gathered(values: np.ndarray, first: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """values[first[0] : first[0] + n[0]], values[first[1] : ...] and so on, one after the other."""
+    ends = np.cumsum(n)
+    return values[np.repeat(first - ends + n, n) + np.arange(int(ends[-1]) if len(ends) else 0)]
 
 
 def _quoted(tokens) -> str:
@@ -67,11 +67,14 @@ def _quoted(tokens) -> str:
 
 
 def split_words(text_col: str, special=()):
-    """Spark's split of a text column into the words of the pattern; texts are cut at special tokens first."""
+    """Spark's split of a text column into the words of the pattern. Special tokens are words of their own, and texts are cut at them
+    first."""
     text, words = F.coalesce(F.col(text_col), F.lit("")), lambda t: F.regexp_extract_all(t, F.lit("(?U)" + PATTERN), F.lit(0))
     if not special:
         return words(text)
-    return F.when(text.rlike(_quoted(special)), F.flatten(F.transform(F.split(text, _quoted(special), -1), words))).otherwise(words(text))
+    found = F.regexp_extract_all(text, F.lit(f"({_quoted(special)})"), F.lit(1))
+    parts = F.transform(F.split(text, _quoted(special), -1), lambda t, i: F.concat(words(t), F.slice(found, i + 1, F.lit(1))))
+    return F.when(text.rlike(_quoted(special)), F.flatten(parts)).otherwise(words(text))
 
 
 def distinct_words(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -79,104 +82,149 @@ def distinct_words(docs: DataFrame, text_col: str = "text") -> DataFrame:
     return docs.select(F.explode(split_words(text_col)).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
 
 
-class Chunks:
-    """Numbers the chunks of a partition's rows: a chunk ends with so many rows or bytes, wherever batches end."""
+@dataclass
+class Chunk:
+    """number; ids of its rows; words of each; their numbers in `words`, one after the other; its distinct words, by bucket, and their
+    buckets; a digest of the distinct words."""
 
-    def __init__(self):
-        from pyspark import TaskContext
+    number: int
+    ids: object
+    counts: np.ndarray
+    at: np.ndarray
+    words: object
+    bucket: np.ndarray
+    digest: int
 
-        self.chunk, self.rows, self.bytes = TaskContext.get().partitionId() << 32, 0, 0
 
-    def split(self, sizes: list[int]) -> Iterator[tuple[int, int, int, bool]]:
-        """(chunk, first row, end, whether the chunk is complete) for the rows of a batch."""
-        lo = 0
-        for i, n in enumerate(sizes, 1):
-            self.rows, self.bytes = self.rows + 1, self.bytes + n
-            if self.rows >= CHUNK_ROWS or self.bytes >= CHUNK_BYTES:
-                yield self.chunk, lo, i, True
-                self.chunk, self.rows, self.bytes, lo = self.chunk + 1, 0, 0, i
-        if lo < len(sizes):
-            yield self.chunk, lo, len(sizes), False
+class Chunks:
+    """Cuts the words of a partition's rows into chunks: one ends after so many rows or bytes, wherever batches end, so that a second
+    reading of the same rows gives the same chunks."""
 
+    def __init__(self, buckets: int):
+        self.number, self.buckets = -1, buckets
+        self.bytes, self.sizes, self.words, self.ids = 0, 0, [], []
 
-def pack(strings: list[bytes]) -> bytes:
-    """Byte strings as one, compressed; unpack() gives them back."""
+    def read(self, batches: Iterator) -> Iterator[Chunk]:
+        """Of batches (bytes, words, id, partition)."""
+        for batch in batches:
+            lo, sizes = 0, batch.column(0).to_pylist()
+            if self.number < 0 and len(sizes):
+                self.number = batch.column(3)[0].as_py() << 32
+            for i, n in enumerate(sizes, 1):
+                self.sizes, self.bytes = self.sizes + 1, self.bytes + n
+                if self.sizes >= CHUNK_ROWS or self.bytes >= CHUNK_BYTES:
+                    yield self.ended(batch, lo, i)
+                    lo = i
+            self.add(batch, lo, len(sizes))
+        if self.ids:
+            yield self.ended(None, 0, 0)
+
+    def add(self, batch, lo: int, hi: int) -> None:
+        if lo < hi:
+            self.words.append(batch.column(1).slice(lo, hi - lo))
+            self.ids.append(batch.column(2).slice(lo, hi - lo))
+
+    def ended(self, batch, lo: int, hi: int) -> Chunk:
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        self.add(batch, lo, hi)
+        words, ids = pa.concat_arrays(self.words), pa.concat_arrays(self.ids)
+        counts = pc.list_value_length(words).to_numpy(zero_copy_only=False).astype(np.int64)
+        coded = words.flatten().dictionary_encode()
+        raw, offsets = utf8_buffers(coded.dictionary)
+        h = span_hashes(raw, offsets[:-1], offsets[1:])
+        bucket = (h % np.uint64(self.buckets)).astype(np.int32)
+        order = np.lexsort((h, bucket))
+        place = np.empty(len(order), np.uint32)
+        place[order] = np.arange(len(order))
+        out = Chunk(self.number, ids, counts, place[coded.indices.to_numpy()], coded.dictionary.take(pa.array(order)), bucket[order], int(mix(h[order] + np.arange(len(h)).astype(np.uint64) * MIX1).sum(dtype=np.uint64).view(np.int64)) if len(h) else 0)
+        self.number, self.bytes, self.sizes, self.words, self.ids = self.number + 1, 0, 0, [], []
+        return out
+
+
+def pack(*arrays: np.ndarray) -> bytes:
+    """Arrays as bytes, compressed; unpack() gives them back."""
     import zstandard
 
-    lengths = np.fromiter(map(len, strings), np.uint32, len(strings))
-    return zstandard.compress(np.uint32(len(strings)).tobytes() + lengths.tobytes() + b"".join(strings), 1)
+    sizes = np.array([a.nbytes for a in arrays], np.int64)
+    return zstandard.compress(sizes.tobytes() + b"".join(a.tobytes() for a in arrays), 1)
 
 
-def unpack(data: bytes) -> list[bytes]:
+def unpack(data: bytes, *kinds: str) -> list[np.ndarray]:
     import zstandard
 
     raw = zstandard.decompress(data)
-    n = int(np.frombuffer(raw, np.uint32, 1)[0])
-    ends = (np.cumsum(np.frombuffer(raw, np.uint32, n, 4), dtype=np.int64) + 4 + 4 * n).tolist()
-    return [raw[a:z] for a, z in zip([4 + 4 * n, *ends], ends)]
+    ends = np.cumsum(np.append(8 * len(kinds), np.frombuffer(raw, np.int64, len(kinds)))).tolist()
+    return [np.frombuffer(raw[a:z], k) for a, z, k in zip(ends, ends[1:], kinds)]
 
 
-def asked_words(rows: DataFrame, special, buckets: int) -> DataFrame:
-    """(bucket, chunk, words): the distinct words of each chunk of texts, split in Spark, by bucket of their hash."""
+def asked_words(split: DataFrame, buckets: int) -> DataFrame:
+    """(bucket, chunk, digest, words): the distinct words of each chunk, by bucket of their hash. `split`: (bytes, words, id, partition)."""
 
     def run(batches: Iterator):
-        import zlib
-
         import pyarrow as pa
 
-        chunks, seen = Chunks(), set()
+        for c in Chunks(buckets).read(batches):
+            raw, offsets = utf8_buffers(c.words)
+            cut = np.flatnonzero(np.append(True, c.bucket[1:] != c.bucket[:-1])[: len(c.bucket)])
+            lengths, m = np.diff(offsets).astype(np.uint32), len(cut)
+            packed = [pack(lengths[a:z], raw[offsets[a] : offsets[z]]) for a, z in zip(cut.tolist(), [*cut[1:].tolist(), len(lengths)])]
+            yield pa.RecordBatch.from_arrays([pa.array(c.bucket[cut]), pa.array([c.number] * m, pa.int64()), pa.array([c.digest] * m, pa.int64()), pa.array(packed, pa.binary())], names=["bucket", "chunk", "digest", "words"])
 
-        def asked(chunk):
-            by: list[list] = [[] for _ in range(buckets)]
-            for w in sorted(w.encode("utf-8", "surrogatepass") for w in seen):
-                by[zlib.crc32(w) % buckets].append(w)
-            seen.clear()
-            full = [k for k in range(buckets) if by[k]]
-            return pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array([chunk] * len(full), pa.int64()), pa.array([pack(by[k]) for k in full], pa.binary())], names=["bucket", "chunk", "words"])
-
-        for batch in batches:
-            words = batch.column(1)
-            for chunk, lo, hi, done in chunks.split(batch.column(0).to_pylist()):
-                seen.update(words.slice(lo, hi - lo).flatten().unique().to_pylist())
-                if done:
-                    yield asked(chunk)
-        if seen:
-            yield asked(chunks.chunk)
-
-    split = rows.select(F.coalesce(F.octet_length("__text"), F.lit(0)).alias("n"), split_words("__text", special).alias("words"))
-    return split.mapInArrow(tidy(run), "bucket int, chunk long, words binary")
+    return split.mapInArrow(tidy(run), "bucket int, chunk long, digest long, words binary")
 
 
 def coded_words(asked: DataFrame, held, buckets: int) -> DataFrame:
-    """(chunk, words, codes): each bucket's distinct words are encoded once, and given back to all chunks that asked for them."""
+    """(chunk, bucket, digest, codes): each bucket's distinct words are encoded once, and given back to all chunks that asked."""
 
     def run(batches: Iterator):
         import pyarrow as pa
 
-        encoder, bucket, known = None, None, {}
+        vocab, pieces = held.value
+        encoder = None
+
+        def answered(bucket, rows):
+            nonlocal encoder
+            encoder = encoder or Encoder(vocab)
+            asked = [unpack(words, "<u4", "u1") for _, _, words in rows]
+            lengths, raw = (np.concatenate(x) for x in zip(*asked))
+            ends = np.cumsum(lengths, dtype=np.int64)
+            _, where, which = np.unique(span_hashes(raw, ends - lengths, ends), return_index=True, return_inverse=True)
+            data = raw.tobytes()
+            words = [data[a:z].decode("utf-8", "replace") for a, z in zip((ends[where] - lengths[where]).tolist(), ends[where].tolist())]
+            codes = encoder.words(words, pieces.special)
+            size = np.array([len(c) for c in codes], np.int64)
+            ids, first = np.array([i for c in codes for i in c], "<u4"), np.cumsum(size) - size
+            lo = 0
+            for (chunk, digest, _), (n, _) in zip(rows, asked):
+                own = which[lo : lo + len(n)]
+                lo += len(n)
+                yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.array([bucket], pa.int32()), pa.array([digest], pa.int64()), pa.array([pack(size[own].astype(np.uint32), gathered(ids, first[own], size[own]))], pa.binary())], names=["chunk", "bucket", "digest", "codes"])
+
+        bucket, rows = None, []
         for batch in batches:
-            for b, chunk, words in zip(*(c.to_pylist() for c in batch.columns)):
-                if b != bucket:
-                    bucket, known = b, {}
-                listed = unpack(words)
-                new = [w for w in listed if w not in known]
-                if new:
-                    encoder = encoder or Encoder(held.value[0])
-                    known.update(zip(new, encoder.words([w.decode("utf-8", "surrogatepass") for w in new])))
-                yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.array([words], pa.binary()), pa.array([pack([known[w] for w in listed])], pa.binary())], names=["chunk", "words", "codes"])
+            for b, *row in zip(*(c.to_pylist() for c in batch.columns)):
+                if b != bucket and rows:
+                    yield from answered(bucket, rows)
+                    rows = []
+                bucket = b
+                rows.append(row)
+        if rows:
+            yield from answered(bucket, rows)
 
-    return asked.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(run), "chunk long, words binary, codes binary")
+    return asked.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(run), "chunk long, bucket int, digest long, codes binary")
 
 
 def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
     """Encode and decode every whole text; one row (id, n_tokens, ids_sha256, decoded_sha256[, ids, decoded]) per input row.
 
     Texts are split in Spark. Each chunk of a partition's texts asks for its distinct words; the words meet by hash, each distinct one
-    is encoded once for the whole table, and the chunk's answers join its texts, where ids go back to the words' positions. Ids are
-    decoded by joining them to pieces. Words travel once for each chunk, not for each occurrence, texts once and compressed.
+    is encoded once for the whole table, and the answers join the chunk's word positions, where ids go back to their places. Ids are
+    decoded by joining them to pieces. Words travel once for each chunk, not for each occurrence.
     Null and empty texts have no tokens. Repeated rows stay; only the two named columns are read, so others may have any name. A
-    special token's string in a text is that token, as the library has it by default. If a second reading of `docs` deals its rows
-    out otherwise, words without an answer are encoded where they are met.
+    special token's string in a text is that token, as the library has it by default. `docs` is read twice and must deal out its rows
+    alike both times, as files and written tables do; if it does not, the job fails rather than give wrong ids.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text"))
@@ -185,70 +233,51 @@ def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: s
     held = spark.sparkContext.broadcast((vocab_json, pieces))
     total = rows.agg(F.sum(F.octet_length("__text"))).first()[0] or 0
     buckets = max(1, -(-total // BUCKET_BYTES))
+    split = rows.select(F.coalesce(F.octet_length("__text"), F.lit(0)).alias("n"), split_words("__text", pieces.special).alias("words"), F.col("__id").alias("id"), F.spark_partition_id().alias("part"))
 
-    def packed_texts(batches: Iterator):
+    def positions(batches: Iterator):
         import pyarrow as pa
 
-        chunks, ids, texts = Chunks(), [], []
-
-        def packed(chunk):
-            out = pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.nulls(1, pa.binary()), pa.array([pack(texts)], pa.binary()), pa.ListArray.from_arrays(pa.array([0, len(texts)], pa.int32()), pa.concat_arrays(ids))], names=["chunk", "words", "codes", "ids"])
-            ids.clear()
-            texts.clear()
-            return out
-
-        for batch in batches:
-            column = batch.column(1).cast(pa.large_binary()).fill_null(b"").to_pylist()
-            for chunk, lo, hi, done in chunks.split([len(t) for t in column]):
-                ids.append(batch.column(0).slice(lo, hi - lo))
-                texts += column[lo:hi]
-                if done:
-                    yield packed(chunk)
-        if texts:
-            yield packed(chunks.chunk)
+        for c in Chunks(buckets).read(batches):
+            listed = pa.ListArray.from_arrays(pa.array([0, len(c.ids)], pa.int32()), c.ids)
+            yield pa.RecordBatch.from_arrays([pa.array([c.number], pa.int64()), pa.nulls(1, pa.int32()), pa.array([c.digest], pa.int64()), pa.array([pack(c.counts, c.at)], pa.binary()), listed], names=["chunk", "bucket", "digest", "codes", "ids"])
 
     def joined(batches: Iterator):
         import pyarrow as pa
-        import regex
 
-        vocab, pieces = held.value
-        find, special, encoder = regex.compile(PATTERN).findall, pieces.special, None
-        cut = regex.compile("(" + "|".join(map(regex.escape, sorted(special, key=len, reverse=True))) + ")") if special else None
-        chunk, code = None, {}
+        pieces = held.value[1]
+        chunk, answers = None, []
         for batch in batches:
-            for c, words, codes, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3)):
-                if c != chunk:
-                    chunk, code = c, {}
-                if words is not None:
-                    code.update(zip((w.decode("utf-8", "surrogatepass") for w in unpack(words)), unpack(codes)))
+            for number, bucket, digest, data, ids in zip(*(batch.column(i).to_pylist() for i in range(4)), batch.column(4)):
+                if number != chunk:
+                    chunk, answers = number, []
+                if bucket is not None:
+                    answers.append((digest, *unpack(data, "<u4", "<u4")))
                     continue
-                n, sums, decoded_sums, all_ids, all_texts = [], [], [], [], []
-                for data in unpack(codes):
-                    text = data.decode("utf-8", "replace")
-                    if any(s in text for s in special):
-                        units = [special[p] if k % 2 else w for k, p in enumerate(cut.split(text)) for w in (["x"] if k % 2 else find(p))]
-                    else:
-                        units = find(text)
-                    found = [w if type(w) is bytes else code.get(w) for w in units]
-                    if None in found:
-                        encoder = encoder or Encoder(vocab)
-                        code.update(zip(new := list({w for w, x in zip(units, found) if x is None}), encoder.words(new)))
-                        found = [w if type(w) is bytes else code[w] for w in units]
-                    raw = b"".join(found)
-                    tokens = np.frombuffer(raw, "<u4")
-                    decoded = pieces.decode(tokens).decode("utf-8", "replace")
-                    n.append(len(tokens))
-                    sums.append(hashlib.sha256(raw).hexdigest())
-                    decoded_sums.append(hashlib.sha256(decoded.encode()).hexdigest())
+                counts, at = unpack(data, "<i8", "<u4")
+                size, code = (np.concatenate([np.zeros(0, np.uint32), *x]) for x in (([a[1] for a in answers]), ([a[2] for a in answers])))
+                if any(a[0] != digest for a in answers) or (len(at) and int(at.max()) >= len(size)):
+                    raise RuntimeError("the rows were dealt out otherwise when they were read again; write the table first")
+                first, ends = np.cumsum(size, dtype=np.int64) - size, np.cumsum(counts)
+                lo = 0
+                while lo < len(counts):
+                    before = int(ends[lo] - counts[lo])
+                    hi = min(len(counts), max(lo + 1, int(np.searchsorted(ends, before + STRETCH, side="right"))))
+                    words = at[before : int(ends[hi - 1])]
+                    n = size[words].astype(np.int64)
+                    tokens = gathered(code, first[words], n).astype("<u4", copy=False)
+                    of_text = np.append(0, np.cumsum(n))[np.append(before, ends[lo:hi]) - before]
+                    raw = gathered(pieces.blob, pieces.starts[tokens], pieces.sizes[tokens]).tobytes()
+                    of_raw = np.append(0, np.cumsum(pieces.sizes[tokens]))[of_text].tolist()
+                    every = [tokens[a:z] for a, z in zip(of_text[:-1].tolist(), of_text[1:].tolist())]
+                    decoded = [raw[a:z].decode("utf-8", "replace") for a, z in zip(of_raw, of_raw[1:])]
+                    cols = [ids.values.slice(lo, hi - lo), pa.array(np.diff(of_text)), pa.array([hashlib.sha256(t.tobytes()).hexdigest() for t in every], pa.string()), pa.array([hashlib.sha256(d.encode()).hexdigest() for d in decoded], pa.string())]
                     if with_ids:
-                        all_ids.append(tokens.astype(np.int32))
-                        all_texts.append(decoded)
-                cols = [ids.values, pa.array(n, pa.int64()), pa.array(sums, pa.string()), pa.array(decoded_sums, pa.string())]
-                if with_ids:
-                    cols += [pa.array(all_ids, pa.list_(pa.int32())), pa.array(all_texts, pa.string())]
-                yield pa.RecordBatch.from_arrays(cols, names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256", *["ids", "decoded"][: 2 * with_ids]])
-
-    answers = coded_words(asked_words(rows, pieces.special, buckets), held, buckets).withColumn("ids", F.lit(None).cast(f"array<{kind}>"))
-    texts = rows.mapInArrow(tidy(packed_texts), f"chunk long, words binary, codes binary, ids array<{kind}>")
-    met = answers.unionByName(texts).repartition(max(1, -(-total // (2 * CHUNK_BYTES))), "chunk").sortWithinPartitions("chunk", F.col("words").isNull())
+                        cols += [pa.array([t.astype(np.int32) for t in every], pa.list_(pa.int32())), pa.array(decoded, pa.string())]
+                    yield pa.RecordBatch.from_arrays(cols, names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256", *["ids", "decoded"][: 2 * with_ids]])
+                    lo = hi
+
+    answers = coded_words(asked_words(split, buckets), held, buckets).withColumn("ids", F.lit(None).cast(f"array<{kind}>"))
+    places = split.mapInArrow(tidy(positions), f"chunk long, bucket int, digest long, codes binary, ids array<{kind}>")
+    met = answers.unionByName(places).repartition(max(1, -(-total // CHUNK_BYTES)), "chunk").sortWithinPartitions("chunk", F.col("bucket").asc_nulls_last())
     return met.mapInArrow(tidy(joined), f"`{id_col}` {kind}, {ENCODED}" + (", ids array<int>, decoded string" if with_ids else ""))

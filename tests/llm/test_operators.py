@@ -8,6 +8,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 from tests.compare import SMALL, connection, differ, duck_rows, spark_rows
 
 from rangefold.llm import bpe, bwt, chat, components, decontaminate, langid, linededup, neardup, quality, queries, repeats, rules, secrets, textstats
@@ -305,7 +306,7 @@ def test_components(spark, monkeypatch, hub):
 # 8: BPE
 
 
-@pytest.mark.parametrize("bounds", [{}, {"CHUNK_ROWS": 3, "BUCKET_BYTES": 1 << 14, "CHUNK_BYTES": 1 << 13}])
+@pytest.mark.parametrize("bounds", [{}, {"CHUNK_ROWS": 3, "BUCKET_BYTES": 1 << 14, "CHUNK_BYTES": 1 << 13, "STRETCH": 100}])
 def test_bpe_is_the_library(spark, docs, texts, edge, monkeypatch, bounds):
     from tokenizers import Tokenizer
 
@@ -334,8 +335,12 @@ def test_bpe_ids(spark, edge):
 
 
 def test_every_distinct_word_is_asked_for(spark, docs):
-    rows = docs.selectExpr("doc_id AS __id", "text AS __text")
-    asked = {w.decode() for r in bpe.asked_words(rows, ["<|endoftext|>"], 3).collect() for w in bpe.unpack(r.words)}
+    split = docs.select(F.octet_length("text").alias("n"), bpe.split_words("text", ["<|endoftext|>"]).alias("words"), F.col("doc_id").alias("id"), F.spark_partition_id().alias("part"))
+    asked = set()
+    for r in bpe.asked_words(split, 3).collect():
+        n, raw = bpe.unpack(r.words, "<u4", "u1")
+        ends = np.cumsum(n).tolist()
+        asked |= {raw[a:z].tobytes().decode() for a, z in zip([0, *ends], ends)}
     assert asked == {r.word for r in bpe.distinct_words(docs).collect()}
 
 
