@@ -16,7 +16,7 @@ from rangefold.llm.common import MIX1, mix, span_hashes, tidy, utf8_buffers
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Bytes and rows of texts whose words are asked for together; bytes of text for each bucket of the table of words; words of texts
 #: that are decoded at a time.
-CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH = 12 << 20, 16384, 32 << 20, 1 << 18
+CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH = 8 << 20, 16384, 32 << 20, 1 << 18
 ENCODED = "n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -32,9 +32,15 @@ class Encoder:
         self.one.no_truncation()
         self.one.no_padding()
 
-    def words(self, words: list[str], special: dict[str, int]) -> list[list[int]]:
-        """Each word's ids; a special token's string is that token."""
-        return [[special[w]] if w in special else e.ids for w, e in zip(words, self.one.encode_batch(words, add_special_tokens=False))]
+    def words(self, words: list[str], special: dict[str, int], stretch: int = 4096) -> tuple[np.ndarray, np.ndarray]:
+        """Number of ids of each word, and all ids; a special token's string is that token."""
+        size, ids = [], []
+        for lo in range(0, len(words), stretch):
+            part = words[lo : lo + stretch]
+            found = [[special[w]] if w in special else e.ids for w, e in zip(part, self.one.encode_batch(part, add_special_tokens=False))]
+            size.append(np.fromiter(map(len, found), np.int64, len(found)))
+            ids.append(np.fromiter((i for x in found for i in x), "<u4", int(size[-1].sum())))
+        return np.concatenate([np.zeros(0, np.int64), *size]), np.concatenate([np.zeros(0, "<u4"), *ids])
 
 
 class Pieces:
@@ -193,9 +199,8 @@ def coded_words(asked: DataFrame, held, buckets: int) -> DataFrame:
             _, where, which = np.unique(span_hashes(raw, ends - lengths, ends), return_index=True, return_inverse=True)
             data = raw.tobytes()
             words = [data[a:z].decode("utf-8", "replace") for a, z in zip((ends[where] - lengths[where]).tolist(), ends[where].tolist())]
-            codes = encoder.words(words, pieces.special)
-            size = np.array([len(c) for c in codes], np.int64)
-            ids, first = np.array([i for c in codes for i in c], "<u4"), np.cumsum(size) - size
+            size, ids = encoder.words(words, pieces.special)
+            first = np.cumsum(size) - size
             lo = 0
             for (chunk, digest, _), (n, _) in zip(rows, asked):
                 own = which[lo : lo + len(n)]
