@@ -23,7 +23,7 @@ def build(symbols: np.ndarray) -> Shard:
     rank = symbols.astype(np.int64) + int(ends.sum())
     rank[ends] = np.arange(int(ends.sum()))
     width = 1
-    order = np.argsort(rank, kind="stable")
+    order = np.argsort(rank)
     while True:
         sorted_rank = rank[order]
         new = np.empty(n, np.int64)
@@ -33,42 +33,52 @@ def build(symbols: np.ndarray) -> Shard:
         after = np.zeros(n, np.int64)
         after[: n - width] = new[width:] + 1 if n > width else 0
         rank = new * (n + 1) + after
-        order = np.argsort(rank, kind="stable")
+        order = np.argsort(rank)
         width *= 2
     return Shard(order, symbols[order - 1] if n else symbols)
 
 
 def merge(shards: list[Shard], depth: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Merge transforms: (which, place, block) for all suffixes in the order of their first `depth` symbols.
+    """Merge transforms: (which, place, common) for all suffixes in the order of their first `depth` symbols.
 
-    which: the shard; place: the suffix's start in it; block: equal for suffixes whose first `depth` symbols are equal.
-    Each round deals the interleave of the shards out again by the symbols of the transforms, which sorts suffixes by one symbol
-    more; no suffix is compared or sorted anew. A block's common prefix has the number of rounds that it lived through.
+    which: the shard; place: the suffix's start in it; common: the length of the prefix that a suffix shares with the one before it,
+    `depth` at most. Each round deals the interleave of the shards out again by the symbols of the transforms, which sorts suffixes by
+    one symbol more; no suffix is compared or sorted anew. Where an interval of equal prefixes splits stays where it is, so the round
+    in which it splits is the length of the common prefix there.
     """
+    kind = np.uint8 if len(shards) <= 256 else np.uint16 if len(shards) <= 1 << 16 else np.int64
     last = np.concatenate([s.last for s in shards])
-    which = np.repeat(np.arange(len(shards), dtype=np.uint16 if len(shards) < 1 << 16 else np.int64), [len(s.last) for s in shards])
-    block = np.zeros(len(last), np.int64)
+    which = np.repeat(np.arange(len(shards), dtype=kind), [len(s.last) for s in shards])
+    block, common = np.zeros(len(last), np.int32), np.full(len(last), depth, np.int32)
+    common[:1] = 0
+    symbol, new = np.empty_like(last), np.zeros(len(last), bool)
     found = 1
     for h in range(depth):
-        symbol = np.empty_like(last)
         symbol[np.argsort(which, kind="stable")] = last
         deal = np.argsort(symbol, kind="stable")
-        symbol, old = symbol[deal], block[deal]
-        which = which[deal]
-        new = np.cumsum(np.append(0, (symbol[1:] != symbol[:-1]) | (old[1:] != old[:-1])))
-        before, found = found, int(new[-1]) + 1 if len(new) else 0
-        block = new
+        which, dealt, old = which[deal], symbol[deal], block[deal]
+        np.not_equal(old[1:], old[:-1], out=new[1:])
+        new[1:] |= dealt[1:] != dealt[:-1]
+        common[new & (common == depth)] = h
+        block = np.cumsum(new, dtype=np.int32)
+        before, found = found, int(block[-1]) + 1 if len(block) else 0
         if h and found == before:
             break  # nothing is told apart any more, so further rounds change nothing
     place = np.empty(len(last), np.int64)
     place[np.argsort(which, kind="stable")] = np.concatenate([s.order for s in shards])
-    return which.astype(np.int64), place, block
+    return which.astype(np.int64), place, common
+
+
+def intervals(common: np.ndarray, depth: int) -> np.ndarray:
+    """(m, 2): where suffixes that share their first `depth` symbols begin and end in the merged order; those alone are left out."""
+    edge = np.diff(np.concatenate([[False], common >= depth, [False]]).astype(np.int8))
+    return np.stack([np.flatnonzero(edge == 1) - 1, np.flatnonzero(edge == -1)], 1)
 
 
 def repeated(strings: list[bytes], counts: np.ndarray, firsts: np.ndarray, depth: int, shard_bytes: int = 1 << 16) -> list[np.ndarray]:
     """For each string, which of its first `counts` starts begin a substring of `depth` bytes that has an earlier place.
 
-    `firsts`: a sortable pair (document, start) for each string; a substring's place is that plus its offset.
+    Read off the merged transforms' intervals of common prefixes. `firsts`: a sortable pair (document, start) for each string; a substring's place is that plus its offset.
     """
     lengths = np.array([len(s) for s in strings], np.int64)
     shards, bases, lo = [], [], 0
@@ -81,10 +91,14 @@ def repeated(strings: list[bytes], counts: np.ndarray, firsts: np.ndarray, depth
         shards.append(build(np.insert(raw if len(raw) and raw.max() > 255 else raw.astype(np.uint8), np.cumsum(lengths[lo:hi]), 0)))
         bases.append(int(lengths[:lo].sum()) + lo)
         lo = hi
-    which, place, block = merge(shards, depth)
-    at = place + np.array(bases)[which]
+    which, place, common = merge(shards, depth)
+    held = intervals(common, depth)
+    block = np.repeat(np.arange(len(held)), held[:, 1] - held[:, 0])
+    chosen = np.repeat(held[:, 0] - np.cumsum(held[:, 1] - held[:, 0]) + held[:, 1] - held[:, 0], held[:, 1] - held[:, 0]) + np.arange(len(block))
+    at = place[chosen] + np.array(bases)[which[chosen]]
     begins = np.cumsum(lengths + 1) - lengths - 1
-    owner = np.searchsorted(begins, at, side="right") - 1
+    of = np.repeat(np.arange(len(strings)), lengths + 1)
+    owner = of[at]
     offset = at - begins[owner]
     real = offset < np.asarray(counts)[owner]
     owner, offset, block = owner[real], offset[real], block[real]
@@ -92,7 +106,7 @@ def repeated(strings: list[bytes], counts: np.ndarray, firsts: np.ndarray, depth
     order = np.lexsort((firsts[owner, 1] + offset, firsts[owner, 0], block))
     owner, offset, block = owner[order], offset[order], block[order]
     later = np.append(False, block[1:] == block[:-1]) if len(block) else np.zeros(0, bool)
-    out = [np.zeros(int(c), bool) for c in counts]
-    for i, o in zip(owner[later], offset[later]):
-        out[i][o] = True
-    return out
+    starts = np.cumsum(np.asarray(counts, np.int64)) - np.asarray(counts, np.int64)
+    flags = np.zeros(int(np.sum(counts)), bool)
+    flags[starts[owner[later]] + offset[later]] = True
+    return np.split(flags, starts[1:])

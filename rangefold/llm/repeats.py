@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
 from rangefold.llm.bwt import repeated
-from rangefold.llm.common import mix, span_hashes, utf8_buffers, written
+from rangefold.llm.common import distinct, span_hashes, tidy, utf8_buffers, written
 from rangefold.llm.neardup import blocks
 
 #: Bytes of a substring; bytes of the grams among which anchors are chosen; bytes of segments that one group of tasks' rows gets.
@@ -37,9 +37,17 @@ def runs(raw: np.ndarray, offsets: np.ndarray, length: int, gram: int) -> tuple[
     if span > have:
         low = np.minimum(low[: len(low) - (span - have)], low[span - have :])
     place = (low[:n] & np.uint64((1 << 22) - 1)).astype(np.int64)
-    row = np.searchsorted(offsets, np.arange(n), side="right") - 1
-    inside = np.arange(n) + length <= offsets[row + 1]
-    new = np.append(True, (place[1:] != place[:-1]) | (row[1:] != row[:-1]) | ~inside[:-1])
+    inside = np.zeros(len(raw) + 1, np.int8)  # substrings that end within their row
+    size = np.diff(offsets)
+    wide = size >= length
+    inside[offsets[:-1][wide]] += 1
+    inside[offsets[1:][wide] - length + 1] -= 1
+    inside = np.cumsum(inside[:n], dtype=np.int8) > 0
+    new = np.empty(n, bool)
+    new[0] = True
+    np.not_equal(place[1:], place[:-1], out=new[1:])
+    new[1:] |= ~inside[:-1]
+    new[offsets[:-1][wide]] = True
     begin = np.flatnonzero(new & inside)
     stop = np.append(np.flatnonzero(new | ~inside), n)
     size = stop[np.searchsorted(stop, begin, side="right")] - begin
@@ -48,7 +56,7 @@ def runs(raw: np.ndarray, offsets: np.ndarray, length: int, gram: int) -> tuple[
 
 def _cut(raw: np.ndarray, offsets: np.ndarray) -> Iterator[tuple[int, int]]:
     """Blocks of rows whose bytes can be numbered in 22 bits; a longer row is its own block."""
-    return blocks(offsets, 1 << 21)
+    return blocks(offsets, 1 << 18)
 
 
 def row_runs(raw: np.ndarray, offsets: np.ndarray, length: int, gram: int) -> Iterator[tuple[np.ndarray, ...]]:
@@ -87,10 +95,10 @@ def anchors(rows: DataFrame, length: int, gram: int, with_id: bool) -> DataFrame
                     h, n = np.unique(h, return_counts=True)
                     yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n.astype(np.int64))], names=["anchor", "n"])
 
-    return rows.mapInArrow(run, f"anchor long, id {_id(rows)}" if with_id else "anchor long, n long")
+    return rows.mapInArrow(tidy(run), f"anchor long, id {_id(rows)}" if with_id else "anchor long, n long")
 
 
-def unpacked(column, limit: int = 1 << 21) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+def unpacked(column, limit: int = 1 << 18) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """Compressed texts in blocks of rows: first row, bytes, offsets."""
     import zstandard
 
@@ -107,7 +115,7 @@ def unpacked(column, limit: int = 1 << 21) -> Iterator[tuple[int, np.ndarray, np
 
 def wanted(lists) -> np.ndarray:
     """All anchors in an Arrow column of lists, sorted. An anchor that is shared at all is shared in every text that has it."""
-    return np.unique(lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)) if len(lists) else np.zeros(0, np.uint64)
+    return distinct(lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)) if len(lists) else np.zeros(0, np.uint64)
 
 
 def among(x: np.ndarray, keys: np.ndarray) -> np.ndarray:
@@ -137,7 +145,7 @@ def segments(rows: DataFrame, length: int, gram: int) -> DataFrame:
                     cols = [pa.array(h.view(np.int64)), pa.array(cut, pa.binary()), pa.array((place - start).astype(np.int32)), pa.array(n.astype(np.int32)), ids, pa.array(start - offsets[row])]
                     yield pa.RecordBatch.from_arrays(cols, names=["anchor", "segment", "lead", "n", "id", "start"])
 
-    return rows.mapInArrow(run, f"anchor long, segment binary, lead int, n int, id {_id(rows)}, start long")
+    return rows.mapInArrow(tidy(run), f"anchor long, segment binary, lead int, n int, id {_id(rows)}, start long")
 
 
 def split_crowded(rows: DataFrame, width: int, length: int) -> DataFrame:
@@ -236,7 +244,7 @@ def _packed(rows: DataFrame) -> DataFrame:
             z = [None if t is None else pack(t.encode("utf-8", "replace")) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(z, pa.binary())], names=["id", "z"])
 
-    return rows.mapInArrow(run, f"id {_id(rows)}, z binary")
+    return rows.mapInArrow(tidy(run), f"id {_id(rows)}, z binary")
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, with_text: bool = False) -> DataFrame:
@@ -293,4 +301,4 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary(), pa.list_(pa.int64())][: 6 if with_text else 4]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([o[k] for o in out], t) for k, t in enumerate(kinds))], names=[id_col, "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "spans"][: len(kinds) + 1])
 
-    return last.mapInArrow(run, f"{id_col} {_id(rows)}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary, spans array<long>" * with_text)
+    return last.mapInArrow(tidy(run), f"{id_col} {_id(rows)}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary, spans array<long>" * with_text)

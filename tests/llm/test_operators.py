@@ -83,9 +83,14 @@ def test_repeats_edges(spark, edge):
 def test_merged_transform_is_the_sorted_order():
     s = [b"banana", b"ananas", b"bandana"]
     parts = [bwt.build(np.append(np.frombuffer(x, np.uint8).astype(np.uint16) + 1, 0)) for x in s]
-    which, place, block = bwt.merge(parts, 20)
+    which, place, common = bwt.merge(parts, 20)
     suffixes = [s[w][p:] for w, p in zip(which, place)]
-    assert suffixes == sorted(suffixes) and (np.diff(block) >= 0).all()
+    assert suffixes == sorted(suffixes)
+    shared = [next((k for k, (x, y) in enumerate(zip(a + b"\0", b + b"\0")) if x != y), len(a)) for a, b in zip(suffixes, suffixes[1:])]
+    same = [a == b for a, b in zip(suffixes, suffixes[1:])]  # equal suffixes go by their strings' end marks
+    assert all(c == k or e for c, k, e in zip(common[1:], shared, same))
+    for a, z in bwt.intervals(bwt.merge(parts, 3)[2], 3):
+        assert z - a > 1 and len({x[:3] for x in suffixes[a:z]}) == 1
 
 
 # 2 and 6: quality
