@@ -73,21 +73,25 @@ def paired_replies(conversations: DataFrame) -> DataFrame:
 
 SQL = """
 WITH t AS (SELECT conv_id, turn, role, text FROM conversations WHERE conv_id IS NOT NULL),
-z AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn DESC, role DESC, text DESC) AS k FROM t) WHERE k = 1 AND role = 'assistant'),
-e AS (SELECT z.conv_id, z.turn, z.text, o.text AS other FROM z LEFT JOIN z o ON o.conv_id = xor(z.conv_id, 1)),
-s AS (SELECT t.conv_id AS pair_id, 'chosen' AS side, t.turn, t.role, t.text FROM t JOIN e USING (conv_id)
-      UNION ALL
-      SELECT t.conv_id, 'rejected', t.turn, t.role, CASE WHEN t.turn = e.turn AND t.role = 'assistant' AND t.text = e.text THEN e.other ELSE t.text END
-      FROM t JOIN e USING (conv_id) WHERE NOT (t.turn = e.turn AND t.role = 'assistant' AND t.text = e.text) OR e.other IS NOT NULL),
-n AS (SELECT *, row_number() OVER (PARTITION BY pair_id, side ORDER BY turn, role, text) AS i, '<|' || role || '|>' || chr(10) || text || '<|end|>' || chr(10) AS line FROM s),
-c AS (SELECT * FROM n WHERE side = 'chosen'), r AS (SELECT * FROM n WHERE side = 'rejected'),
-p AS (SELECT c.pair_id, coalesce(min(c.i) FILTER (WHERE r.i IS NULL OR c.role <> r.role OR c.text <> r.text), max(c.i) + 1) - 1 AS n_prefix
-      FROM c LEFT JOIN r ON c.pair_id = r.pair_id AND c.i = r.i GROUP BY 1)
-SELECT p.pair_id, p.n_prefix,
-  coalesce(string_agg(n.line, '' ORDER BY n.i) FILTER (WHERE side = 'chosen' AND i <= n_prefix), '') AS prompt,
-  coalesce(string_agg(n.line, '' ORDER BY n.i) FILTER (WHERE side = 'chosen' AND i > n_prefix), '') AS chosen,
-  coalesce(string_agg(n.line, '' ORDER BY n.i) FILTER (WHERE side = 'rejected' AND i > n_prefix), '') AS rejected,
-  CAST(coalesce(sum(length(n.text)) FILTER (WHERE side = 'chosen' AND i > n_prefix AND role = 'assistant'), 0) AS BIGINT) AS chosen_trained,
-  CAST(coalesce(sum(length(n.text)) FILTER (WHERE side = 'rejected' AND i > n_prefix AND role = 'assistant'), 0) AS BIGINT) AS rejected_trained
-FROM p JOIN n USING (pair_id) GROUP BY p.pair_id, p.n_prefix
+last AS (SELECT conv_id, turn, text FROM t WHERE role = 'assistant' QUALIFY row_number() OVER (PARTITION BY conv_id ORDER BY turn DESC, text DESC) = 1),
+after AS (SELECT *, coalesce(lead(conv_id) OVER (ORDER BY conv_id), min(conv_id) OVER ()) AS next_id FROM last),
+reply AS (SELECT a.conv_id, a.turn, a.text, o.text AS other FROM after a LEFT JOIN last o ON o.conv_id = a.next_id AND o.conv_id <> a.conv_id),
+cut AS (SELECT t.*, r.other, t.turn = r.turn AND t.role = 'assistant' AND t.text = r.text AS final FROM t JOIN reply r USING (conv_id)
+        WHERE (t.turn, t.role, t.text) <= (r.turn, 'assistant', r.text)),
+sides AS (SELECT conv_id AS pair_id, 'chosen' AS side, turn, role, text FROM cut
+          UNION ALL SELECT conv_id, 'rejected', turn, role, CASE WHEN final THEN other ELSE text END FROM cut WHERE NOT final OR other IS NOT NULL),
+lines AS (SELECT *, row_number() OVER w AS i, '<|' || role || '|>' || chr(10) || text || '<|end|>' || chr(10) AS line FROM sides WINDOW w AS (PARTITION BY pair_id, side ORDER BY turn, role, text)),
+placed AS (SELECT *, sum(length(line)) OVER (PARTITION BY pair_id, side ORDER BY i) - length(line) + 5 + length(role) AS a FROM lines),
+prefix AS (SELECT c.pair_id, coalesce(min(c.i) FILTER (WHERE r.i IS NULL OR c.role <> r.role OR c.text <> r.text), max(c.i) + 1) - 1 AS n_prefix
+           FROM lines c LEFT JOIN lines r ON c.pair_id = r.pair_id AND c.i = r.i AND r.side = 'rejected' WHERE c.side = 'chosen' GROUP BY 1),
+done AS (SELECT l.*, n_prefix, i > n_prefix AND side = 'chosen' AS c, i > n_prefix AND side = 'rejected' AS r, CAST(a AS BIGINT) || ':' || CAST(a + length(text) AS BIGINT) AS span FROM placed l JOIN prefix USING (pair_id))
+SELECT pair_id, n_prefix,
+  coalesce(string_agg(line, '' ORDER BY i) FILTER (WHERE side = 'chosen' AND i <= n_prefix), '') AS prompt,
+  coalesce(string_agg(line, '' ORDER BY i) FILTER (WHERE c), '') AS chosen,
+  coalesce(string_agg(line, '' ORDER BY i) FILTER (WHERE r), '') AS rejected,
+  coalesce(string_agg(span, ',' ORDER BY i) FILTER (WHERE c AND role = 'assistant'), '') AS chosen_spans,
+  coalesce(string_agg(span, ',' ORDER BY i) FILTER (WHERE r AND role = 'assistant'), '') AS rejected_spans,
+  CAST(coalesce(sum(length(text)) FILTER (WHERE c AND role = 'assistant'), 0) AS BIGINT) AS chosen_trained,
+  CAST(coalesce(sum(length(text)) FILTER (WHERE r AND role = 'assistant'), 0) AS BIGINT) AS rejected_trained
+FROM done GROUP BY pair_id, n_prefix
 """

@@ -66,13 +66,16 @@ def crc_mod(id_col: str, m: int):
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder that the cluster names; a local one only where that setting is unset, as in tests."""
+    """The shared folder that the cluster names. Only where the master is local, as in tests, may it be unset: a local one serves then."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
-        found = held.get() if held.isDefined() else tempfile.mkdtemp(prefix="rangefold_")
-        if not held.isDefined():
-            spark.sparkContext.setCheckpointDir(found)
+        if held.isDefined():
+            return held.get()
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        found = tempfile.mkdtemp(prefix="rangefold_")
+        spark.sparkContext.setCheckpointDir(found)
     return found
 
 

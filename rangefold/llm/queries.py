@@ -40,13 +40,14 @@ def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     found = rules.apply(docs, rules.train(docs, labels, crc_mod("doc_id", 4) != 2))
-    return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "rule", "kept")
+    return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "rule")
 
 
 def op3_preferences(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = chat.format_pairs(chat.paired_replies(table(spark, sf_dir, "conversations")))
     size = lambda c: F.expr(f"aggregate({c}, 0L, (a, x) -> a + x.end - x.start)")
-    return found.select("pair_id", "n_prefix", "prompt", "chosen", "rejected", size("chosen_spans").alias("chosen_trained"), size("rejected_spans").alias("rejected_trained"))
+    listed = lambda c: F.expr(f"array_join(transform({c}, x -> concat(x.start, ':', x.end)), ',')").alias(c)
+    return found.select("pair_id", "n_prefix", "prompt", "chosen", "rejected", listed("chosen_spans"), listed("rejected_spans"), size("chosen_spans").alias("chosen_trained"), size("rejected_spans").alias("rejected_trained"))
 
 
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

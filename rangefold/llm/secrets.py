@@ -21,28 +21,30 @@ EDGE, INNER, OTHER = "\ue000", "\ue001", "\ue002"
 LOW, STATES, SAMPLE = 43, 80, 3000
 #: Log-likelihood ratio from which a token counts as random.
 THRESHOLD = 12.0
-#: Pieces whose places are summed one by one; earlier ones are summed by such blocks.
+#: Pieces whose places are summed one by one; the sums of earlier blocks of so many are made once.
 STEP = 64
 
 
 def marked(before: str, part: str):
     """The text's pieces, outside and inside a match by turns."""
-    return F.split(F.regexp_replace("t", f"({before})({part})", f"{EDGE}$1{INNER}$2{EDGE}"), EDGE, -1)
+    return F.split(F.regexp_replace("__t", f"({before})({part})", f"{EDGE}$1{INNER}$2{EDGE}"), EDGE, -1)
 
 
 def places(pieces: str, least: int) -> str:
     """SQL for the matches in an array of pieces: array of (start, end, value) whose measured part is long enough."""
     n = f"transform({pieces}, x -> length(replace(x, '{INNER}', '')))"
-    inside = f"""filter(flatten(transform(array({n}), n -> flatten(transform(sequence(0, (size(n) - 1) div {STEP}), b ->
-        flatten(transform(array(aggregate(slice(n, 1, b * {STEP}), 0L, (a, x) -> a + x)), base ->
-            transform(slice(sequence(0, size(n) - 1), b * {STEP} + 1, {STEP}), i -> named_struct('i', i,
-                's', base + aggregate(slice(n, b * {STEP} + 1, i - b * {STEP}), 0L, (a, x) -> a + x), 'n', n[i])))))))),
+    blocks = f"sequence(0, (size(n) - 1) div {STEP})"
+    add = "0L, (a, x) -> a + x"
+    inside = f"""filter(flatten(transform(array({n}), n -> flatten(transform(array(transform({blocks}, b -> aggregate(slice(n, b * {STEP} + 1, {STEP}), {add}))), sums ->
+        flatten(transform({blocks}, b -> flatten(transform(array(aggregate(slice(sums, 1, b), {add})), base ->
+            transform(sequence(b * {STEP}, least((b + 1) * {STEP}, size(n)) - 1), i -> named_struct('i', i,
+                's', base + aggregate(slice(n, b * {STEP} + 1, i - b * {STEP}), {add}), 'n', n[i])))))))))),
         p -> p.i % 2 = 1 and length(substring_index({pieces}[p.i], '{INNER}', -1)) >= {least})"""
     found = f"transform({inside}, p -> named_struct('s', p.s, 'e', p.s + p.n, 'v', substring_index({pieces}[p.i], '{INNER}', -1)))"
     return f"case when size({pieces}) > 1 then {found} else cast(array() as array<struct<s:bigint,e:bigint,v:string>>) end"
 
 
-def likelihood(token: str, table: str = "scores") -> str:
+def likelihood(token: str, table: str = "__scores") -> str:
     """SQL for the log-likelihood ratio of a token, from an array of STATES * STATES transition scores."""
     codes = f"transform(split({token}, ''), c -> ascii(c) - {LOW})"
     return f"""aggregate(transform(array({codes}), c -> aggregate(slice(sequence(1, size(c)), 1, size(c) - 1), 0D,
@@ -67,7 +69,10 @@ def ordinary_strings(docs: DataFrame, text_col: str) -> DataFrame:
 
 
 def transition_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> list[float]:
-    """log P(next | this, random) - log P(next | this, ordinary), smoothed, for all pairs of states: a table of fixed size."""
+    """log P(next | this, random) - log P(next | this, ordinary), smoothed, for all pairs of states: a table of fixed size.
+
+    Random: SAMPLE strings made from digests. Ordinary: identifiers made from the words of all whole texts. Without texts all ordinary
+    transitions count alike; null texts are left out."""
     both = random_strings(docs.sparkSession).withColumn("r", F.lit(1)).unionByName(ordinary_strings(docs, text_col).withColumn("r", F.lit(0)))
     pairs = both.select("r", F.explode(F.expr("transform(slice(sequence(1, length(s)), 1, greatest(length(s) - 1, 0)), i -> named_struct('a', ascii(substr(s, i, 1)), 'b', ascii(substr(s, i + 1, 1))))")).alias("p"))
     last = LOW + STATES - 1
@@ -84,20 +89,21 @@ def scan(docs: DataFrame, scores: list[float], id_col: str = "doc_id", text_col:
 
     `base`: matches of the patterns, leftmost and without overlap within a kind, whose measured part is long enough.
     `found`: base, and kind `random`: tokens that overlap no base match, and are likelier under the
-    model of random strings. Null and empty texts give empty arrays; repeated rows stay.
+    model of random strings. Null and empty texts give empty arrays; repeated rows stay; names of `keep` must not be `base` or `found`, nor begin
+    with two underscores.
     """
     kinds = {**BASE, RANDOM: ("", TOKEN, 20)}
     t = F.translate(F.coalesce(F.col(text_col), F.lit("")), EDGE + INNER, OTHER * 2)
-    rows = docs.select(F.col(id_col), *keep, t.alias("t"))
-    rows = rows.select(id_col, *keep, *(marked(before, part).alias(f"p_{k}") for k, (before, part, _) in kinds.items()))
-    rows = rows.select(id_col, *keep, *(F.expr(places(f"p_{k}", least)).alias(f"m_{k}") for k, (_, _, least) in kinds.items()))
-    as_span = lambda k, i: f"transform(m_{k}, x -> named_struct('start', x.s, 'no', {i}, 'end', x.e, 'kind', '{k}', 'value', x.v))"
+    rows = docs.select(F.col(id_col), *keep, t.alias("__t"))
+    rows = rows.select(id_col, *keep, *(marked(before, part).alias(f"__p_{k}") for k, (before, part, _) in kinds.items()))
+    rows = rows.select(id_col, *keep, *(F.expr(places(f"__p_{k}", least)).alias(f"__m_{k}") for k, (_, _, least) in kinds.items()))
+    as_span = lambda k, i: f"transform(__m_{k}, x -> named_struct('start', x.s, 'no', {i}, 'end', x.e, 'kind', '{k}', 'value', x.v))"
     base = ", ".join(as_span(k, i) for i, k in enumerate(BASE))
-    rows = rows.select(id_col, *keep, F.expr(f"array_sort(concat({base}))").alias("base"), f"m_{RANDOM}")
-    rows = rows.withColumn("scores", F.from_json(F.lit(json.dumps([round(x, 6) for x in scores])), "array<double>"))
-    free = f"filter(m_{RANDOM}, x -> not exists(base, b -> b.start < x.e and x.s < b.end) and {likelihood('x.v')} >= {threshold})"
-    rows = rows.withColumn(f"m_{RANDOM}", F.expr(f"case when size(m_{RANDOM}) > 0 then {free} else m_{RANDOM} end"))
-    return rows.select(id_col, *keep, "base", F.expr(f"array_sort(concat(base, {as_span(RANDOM, len(BASE))}))").alias("found"))
+    rows = rows.select(id_col, *keep, F.expr(f"array_sort(concat({base}))").alias("__base"), f"__m_{RANDOM}")
+    rows = rows.withColumn("__scores", F.from_json(F.lit(json.dumps([round(x, 6) for x in scores])), "array<double>"))
+    free = f"filter(__m_{RANDOM}, x -> not exists(__base, b -> b.start < x.e and x.s < b.end) and {likelihood('x.v')} >= {threshold})"
+    rows = rows.withColumn(f"__m_{RANDOM}", F.expr(f"case when size(__m_{RANDOM}) > 0 then {free} else __m_{RANDOM} end"))
+    return rows.select(id_col, *keep, F.col("__base").alias("base"), F.expr(f"array_sort(concat(__base, {as_span(RANDOM, len(BASE))}))").alias("found"))
 
 
 def joined(spans: str) -> str:

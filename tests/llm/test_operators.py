@@ -105,6 +105,26 @@ def test_quality_held_out(spark):
     assert sum(r.predicted == labels[r.doc_id] for r in known) / len(known) > 0.9
 
 
+def test_training_on_nothing(spark, edge):
+    none, labels = edge.where("false"), spark.createDataFrame([(4, None), (None, 1)], "doc_id long, quality int")
+    yes = F.lit(True)
+    for docs, known in ((none, labels.where("false")), (edge, labels)):
+        assert all(0 <= r.score <= 1 for r in quality.classify(edge.select("doc_id", "text"), quality.train(docs, known, yes)).collect())
+        assert rules.train(docs, known, yes) == []
+    assert len(secrets.transition_scores(none)) == secrets.STATES**2 and langid.training_text(none.withColumn("lang", F.lit("a")), "doc_id", "text", "lang", yes) == {}
+
+
+def test_rule_verdicts(spark, docs):
+    """Every kept flag from the counts and the learned list alone."""
+    labels = spark.read.parquet(f"{SMALL}/labels.parquet")
+    found = rules.train(docs, labels, F.col("doc_id") % 3 != 0)
+    for r in rules.apply(docs, found).collect():
+        x = {k: np.array([r[a] if b is None else r[a] / max(r[b], 1)], float) for k, (a, b) in rules.RATIOS.items()}
+        failed = r.n_words < 50 or 2 * r.n_repeat_words > r.n_words
+        first = next((k for k, rule in enumerate(found, 1) if all(t.holds(x)[0] for t in rule)), 0)
+        assert (r.base_failed, r.rule, r.kept) == (failed, first, not failed and not first)
+
+
 def test_quality_edges(spark, edge):
     model = quality.fit(np.zeros((0, len(textstats.STATS)), np.int64), np.zeros((0, len(textstats.STATS)), np.int64), 0.5)
     assert {round(r.score, 6) for r in quality.classify(edge.select("doc_id", "text"), model).collect()} == {0.5}
@@ -365,11 +385,30 @@ def test_secrets(spark, docs):
     scores = secrets.transition_scores(docs)
     df = docs.select("doc_id", "text").unionByName(spark.createDataFrame([(-1 - i, t) for i, t in enumerate(more)], "doc_id long, text string"))
     rows = secrets.scan(df.withColumn("t2", df.text), scores, keep=("t2",)).collect()
+    assert secrets.scan(df.selectExpr("doc_id", "text", "text AS t", "1 AS scores", "2 AS p_hex"), scores, keep=("t", "scores", "p_hex")).count() == len(rows)
     assert all([(s.start, s.no, s.end) for s in r.base] == base_spans(r.t2 or "") for r in rows)
     assert [s.value for r in rows if r.doc_id == -5 for s in r.found] == ["aZ3kLm9QpX7vBn2RtY8w"]
     assert secrets.scan(df.where("false"), scores).count() == 0
 
 
+def test_secrets_random_recall(spark, docs):
+    """Keys of random letters and digits against words of held-out texts joined as identifiers."""
+    rng, scores = np.random.default_rng(4), secrets.transition_scores(docs.where("doc_id % 2 = 0"))
+    chars = list("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789")
+    keys = ["".join(rng.choice(chars, int(rng.integers(24, 40)))) for _ in range(200)]
+    words = [w for r in docs.where("doc_id % 2 = 1").collect() for w in re.findall("[a-z]{4,}", r.text or "")]
+    names = ["_".join(rng.choice(words, 4)) for _ in range(200)]
+    rows = spark.createDataFrame([(i, f"x {w} y") for i, w in enumerate(keys + names)], "doc_id long, text string")
+    found = {r.doc_id for r in secrets.scan(rows, scores).collect() if any(s.kind == "random" for s in r.found)}
+    assert sum(i < 200 for i in found) >= 190 and sum(i >= 200 for i in found) <= 4
+
+
+def test_secrets_many_matches(spark):
+    text = " ".join(f"{i:016x}" for i in range(20000))
+    got = secrets.scan(spark.createDataFrame([(1, text)], "doc_id long, text string"), [0.0] * secrets.STATES**2).first()
+    assert [(s.start, s.end) for s in got.base] == [(17 * i, 17 * i + 16) for i in range(20000)]
+
+
 def test_secrets_plan_has_no_python(spark, docs):
     plan = secrets.scan(docs, [0.0] * secrets.STATES**2)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
