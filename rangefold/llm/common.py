@@ -55,8 +55,16 @@ def ship(spark: SparkSession) -> None:
     sc._rangefold_shipped = True
 
 
+#: Rows of an Arrow batch, where the session has Spark's default of 10,000: texts are wide rows.
+BATCH_KEY, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 2000
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """A table of the folder. Also sends the package to the workers, and bounds their batches if the session leaves that setting alone
+    (it may be changed at any time)."""
     ship(spark)
+    if spark.conf.get(BATCH_KEY) == "10000":
+        spark.conf.set(BATCH_KEY, str(BATCH_ROWS))
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
