@@ -66,12 +66,19 @@ def _pairs(kind: str) -> Decomposition:
     def finish(p, s):
         n = p["n"]
         c = p["xy"] - p["x"] * p["y"] / n
-        if kind == "corr":
-            return F.when(n > 0, c / F.sqrt((p["xx"] - p["x"] * p["x"] / n) * (p["yy"] - p["y"] * p["y"] / n)))
+        if kind == "corr":  # none if either side is constant, which rounding must not hide
+            varied = (n > 1) & (p["x0"] < p["x1"]) & (p["y0"] < p["y1"])
+            spread = F.sqrt(F.greatest(p["xx"] - p["x"] * p["x"] / n, F.lit(0.0))) * F.sqrt(F.greatest(p["yy"] - p["y"] * p["y"] / n, F.lit(0.0)))
+            return F.when(varied, F.when(spread != 0, c / F.nullif(spread, F.lit(0.0))))
         over = n - 1 if kind == "samp" else n
         return F.when(over > 0, c / over)
 
-    return Decomposition(partial, dict.fromkeys(partial, _sum), finish, exact=False)
+    fold = dict.fromkeys(partial, _sum)
+    if kind == "corr":
+        ends = {f"{v}{i}": (v, f) for v in "xy" for i, f in enumerate((F.min, F.max))}
+        partial |= {k: lambda a, b, s, v=v, f=f: f(both(a, b, a if v == "x" else b)) for k, (v, f) in ends.items()}
+        fold |= {k: f for k, (_, f) in ends.items()}
+    return Decomposition(partial, fold, finish, exact=False)
 
 
 def _average(p, s):

@@ -8,6 +8,8 @@ from dataclasses import dataclass
 from rangefold.algebra import rule
 from rangefold.model import AggregateSpec, AnyCondition, Comparison, Condition
 
+#: Pairs of intermediate and base rows that a nested loop tests sooner than a sort puts them in order.
+FEW_PAIRS = 1 << 20
 EQUAL, ORDERED = ("=", "<=>"), ("<", "<=", ">", ">=")
 
 
@@ -49,18 +51,22 @@ def is_band(cond: AnyCondition) -> bool:
     return len(rest) == 2 and rest[0].detail == rest[1].detail and sorted(c.op[0] for c in rest) == ["<", ">"]
 
 
-def applicable_kernels(spec: AggregateSpec) -> list[str]:
-    """Names of the step-two kernels that give right results for a spec, the preferred first."""
+def applicable_kernels(spec: AggregateSpec, exact: bool = True) -> list[str]:
+    """Names of the step-two kernels that give right results for a spec, the preferred first. `exact`: whether its partial values may
+    be subtracted again, which floating-point sums may not."""
     cond, r, out = spec.cond, rule(spec), []
+    subtractable = r.subtractable and exact
     ops = [c.op for c in cond.links] if cond.links is not None else None
     if ops is not None and not r.histogram:
         if all(o in EQUAL for o in ops):
             out.append("equi")
         if is_single_range(cond) and r.windowed:
             out.append("prefix")
-        if [o for o in ops if o not in EQUAL] == ["<>"] and r.subtractable:
+        if [o for o in ops if o not in EQUAL] == ["<>"] and subtractable:
             out.append("complement")
-        if is_band(cond) and r.subtractable:
+        if [o for o in ops if o not in EQUAL] == ["<>"] and r.windowed:
+            out.append("sides")
+        if is_band(cond) and subtractable:
             out.append("band")
         if sum(o in ORDERED for o in ops) >= 2 and all(o in EQUAL[:1] + ORDERED for o in ops) and r.windowed and len({c.detail for c in cond.links}) == len(ops):
             out.append("grid")
@@ -69,14 +75,16 @@ def applicable_kernels(spec: AggregateSpec) -> list[str]:
     return [*out, "nested", "tiled"]
 
 
-def choose_kernel(spec: AggregateSpec, wanted: str = "auto", p: int | None = None, g: int | None = None, broadcast_rows: int = 1_000_000) -> str:
-    """A kernel by the condition's form; if counts are known, small nested loops come before grids, and tiles before a broadcast
-    of more than `broadcast_rows`."""
-    able = applicable_kernels(spec)
+def choose_kernel(spec: AggregateSpec, wanted: str = "auto", p: int | None = None, g: int | None = None, broadcast_rows: int = 1_000_000, exact: bool = True) -> str:
+    """A kernel by the condition's form; if counts are known, small nested loops come before sorting and grids, and tiles before a
+    broadcast of more than `broadcast_rows`."""
+    able = applicable_kernels(spec, exact)
     if wanted != "auto":
         if wanted not in able:
             raise ValueError(f"kernel {wanted} does not apply to {spec.alias}: {spec.cond!r}")
         return wanted
+    if able[0] in ("prefix", "complement", "sides", "band") and p is not None and g is not None and p * g <= FEW_PAIRS and not any(c.op in EQUAL for c in spec.cond.links):
+        return "nested"
     if able[0] == "grid":
         able = [k for k in able if k != "grid"] if p is None or g is None or p * g <= 1 << 32 else able
     if able[0] == "nested" and p is not None and g is not None and min(p, g) > broadcast_rows:
@@ -94,7 +102,7 @@ def choose_strategy(specs: list[AggregateSpec], n: int | None, p: int | None, g:
     """`merged`, but `direct` if the intermediate is not much smaller than the detail and the base is small."""
     if None in (n, p, g):
         return Decision("merged", "no counts known; one update for each detail row and key set")
-    if n and p > ratio * n and g <= 64 and not all(choose_kernel(s) in ("equi", "prefix", "complement", "band") for s in specs):
+    if n and p > ratio * n and g <= 64 and not all(choose_kernel(s) in ("equi", "prefix", "complement", "sides", "band") for s in specs):
         return Decision("direct", f"the intermediate has {p} rows of {n}, so grouping first saves little, and the base has {g}")
     return Decision("merged", f"{p} intermediate rows for {n} detail rows and {g} base rows: {regime(n, g, p)}")
 

@@ -6,13 +6,15 @@ and specs that share one condition, and returns groups with folded values; group
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window, functions as F
+from pyspark.sql.types import DateType, NumericType, TimestampNTZType, TimestampType
 
 from rangefold.algebra import finish, folded_names, folds, names, rule
 from rangefold.analysis import EQUAL, ORDERED
-from rangefold.model import AggregateSpec, AnyCondition, Comparison
+from rangefold.model import AggregateSpec, AnyCondition, Comparison, Condition
 
 
 def base_names(cond: AnyCondition) -> dict[str, str]:
@@ -97,12 +99,33 @@ def _running(rows: DataFrame, values: dict[str, object], by: list[str], order: l
     return rows.select("*", *(fold(F.col(c)).over(frame).alias(f"{c}__run") for c, fold in values.items()))
 
 
+def _cuts(rows: DataFrame, ranges: int) -> list:
+    """Values of `o` that split it into about equal ranges: quantiles of numbers, dates and times, else from a bounded sample."""
+    if isinstance(rows.schema["o"].dataType, (NumericType, DateType, TimestampType, TimestampNTZType)):
+        return sorted(set(rows.agg(F.percentile_approx("o", [i / ranges for i in range(1, ranges)], 10000)).first()[0] or []))
+    few = rows.select("o").distinct().orderBy(F.xxhash64("o")).limit(64 * ranges)
+    found = [r.o for r in few.orderBy("o").collect()]
+    return list(dict.fromkeys(found[len(found) * i // ranges] for i in range(1, ranges))) if found else []
+
+
+def _running_in_ranges(rows: DataFrame, detail: DataFrame, values: dict[str, object], order: list[Column], ranges: int, up: bool = True) -> DataFrame:
+    """_running() over all rows without a task that sorts them all: ranges run on their own, and the totals of the ranges before,
+    `ranges` rows, are added."""
+    cuts = _cuts(detail, ranges)
+    place = F.array_size(F.filter(F.array(*map(F.lit, cuts)), lambda x: x < F.col("o"))) if cuts else F.lit(0)
+    rows = rows.withColumn("__range", place if up else -place)
+    totals = rows.groupBy("__range").agg(*(f(F.col(c)).alias(c) for c, f in values.items()))
+    earlier = Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)
+    heads = totals.select("__range", *(f(F.col(c)).over(earlier).alias(f"{c}__head") for c, f in values.items()))
+    out = _running(rows, values, ["__range"], order).join(F.broadcast(heads), "__range")
+    return out.select(*rows.columns, *(_both(f, f"{c}__run", f"{c}__head").alias(f"{c}__run") for c, f in values.items()))
+
+
 def prefix_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str], ranges: int = 0) -> DataFrame:
     """One ordered conjunct: intermediate and base rows in one sorted sequence, with running folds.
 
     Ties go by the operator. With equalities each of their groups is a window of its own. Without any, `ranges` > 1 splits the
-    order (of numbers, dates or times) at quantiles, so that no single task sorts all: each range runs on its own, and the totals
-    of earlier ranges, `ranges` rows, are added.
+    order, so that no single task sorts all.
     """
     cond = specs[0].cond
     equal, (ordered,) = _split(cond)
@@ -116,18 +139,8 @@ def prefix_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], n
     b = b.select(*es, "o", F.lit(0 if strict else 1).alias("side"), *gs, *(F.lit(None).cast(mid.schema[c].dataType).alias(c) for c in values))
     is_base = F.col("side") == (0 if strict else 1)
     rows, order = r.unionByName(b), [F.col("o").asc() if up else F.col("o").desc(), F.col("side")]
-    if es or ranges < 2:
-        out = _running(rows, values, es, order).where(is_base)
-        return out.select(*gs, *(F.col(f"{c}__run").alias(c) for c in values))
-    cuts = r.agg(F.percentile_approx("o", [i / ranges for i in range(1, ranges)], 10000)).first()[0]
-    cuts = sorted(set(cuts or []))
-    place = F.array_size(F.filter(F.array(*map(F.lit, cuts)), lambda x: x < F.col("o"))) if cuts else F.lit(0)
-    rows = rows.withColumn("__range", place if up else -place)
-    totals = rows.groupBy("__range").agg(*(f(F.col(c)).alias(c) for c, f in values.items()))
-    earlier = Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)
-    heads = totals.select("__range", *(f(F.col(c)).over(earlier).alias(f"{c}__head") for c, f in values.items()))
-    out = _running(rows, values, ["__range"], order).where(is_base).join(F.broadcast(heads), "__range")
-    return out.select(*gs, *(_both(f, f"{c}__run", f"{c}__head").alias(c) for c, f in values.items()))
+    out = _running(rows, values, es, order) if es or ranges < 2 else _running_in_ranges(rows, r, values, order, ranges, up)
+    return out.where(is_base).select(*gs, *(F.col(f"{c}__run").alias(c) for c in values))
 
 
 def _both(fold, a: str, b: str) -> Column:
@@ -136,9 +149,22 @@ def _both(fold, a: str, b: str) -> Column:
     kind = {F.min: F.least, F.max: F.greatest}.get(fold)
     if kind is not None:
         return kind(x, y)
-    if fold in (F.bool_and, F.bool_or, F.bit_and, F.bit_or, F.bit_xor):
-        raise ValueError("ranges are for sums, minima and maxima")
-    return F.when(x.isNull(), y).when(y.isNull(), x).otherwise(x + y)
+    joined = {F.bool_and: lambda: x & y, F.bool_or: lambda: x | y, F.bit_and: lambda: x.bitwiseAND(y), F.bit_or: lambda: x.bitwiseOR(y), F.bit_xor: lambda: x.bitwiseXOR(y)}.get(fold, lambda: x + y)()
+    return F.when(x.isNull(), y).when(y.isNull(), x).otherwise(joined)
+
+
+def sides_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str], ranges: int = 0) -> DataFrame:
+    """One `<>`, for values that can't be subtracted again: the fold of all smaller keys and that of all larger ones."""
+    cond, gs = specs[0].cond, _group_cols(specs[0].cond)
+    values = {c: rule(s).fold[p] for s in specs for p, c in names(s).items()}
+
+    def side(op: str) -> DataFrame:
+        parts = [replace(x, op=op) if isinstance(x, Comparison) and x.op == "<>" else x for x in cond.parts]
+        return prefix_fold(groups, mid, [replace(s, cond=Condition(*parts)) for s in specs], named, ranges)
+
+    above = side(">").select(*(F.col(g).alias(f"{g}__a") for g in gs), *(F.col(c).alias(f"{c}__a") for c in values))
+    same = reduce(lambda p, q: p & q, (F.col(g).eqNullSafe(F.col(f"{g}__a")) for g in gs))
+    return side("<").join(above, same).select(*gs, *(_both(f, c, f"{c}__a").alias(c) for c, f in values.items()))
 
 
 def complement_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str]) -> DataFrame:
@@ -161,9 +187,9 @@ def complement_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec
     return j.select(*(F.col(f"b.{g}") for g in gs), *(left(c).alias(c) for c in values))
 
 
-def band_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str]) -> DataFrame:
+def band_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str], ranges: int = 0) -> DataFrame:
     """A lower and an upper bound on one key: the running sum up to the upper bound less that below the lower one, from one sorted
-    sequence. Bounds that cross select nothing."""
+    sequence, in `ranges` if there are no equalities. Bounds that cross select nothing."""
     cond = specs[0].cond
     equal, bounds = _split(cond)
     upper, lower = next(c for c in bounds if c.op[0] == "<"), next(c for c in bounds if c.op[0] == ">")
@@ -180,8 +206,8 @@ def band_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], nam
     top = b.select(*es, F.col(bs[upper.base]).alias("o"), F.lit(2 if upper.op == "<=" else 0).alias("side"), *gs, *nothing, F.lit(1).alias("sign"))
     low = b.select(*es, F.col(bs[lower.base]).alias("o"), F.lit(0 if lower.op == ">=" else 2).alias("side"), *gs, *nothing, F.lit(-1).alias("sign"))
     rows = r.withColumn("sign", F.lit(0)).unionByName(top).unionByName(low)
-    frame = Window.partitionBy(*es).orderBy("o", "side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    run = rows.select("*", *(F.sum(c).over(frame).alias(f"{c}__run") for c in counted)).where("sign <> 0")
+    sums, order = dict.fromkeys(counted, F.sum), [F.col("o"), F.col("side")]
+    run = (_running(rows, sums, es, order) if es or ranges < 2 else _running_in_ranges(rows, r, sums, order, ranges)).where("sign <> 0")
     part = lambda c: F.sum(F.coalesce(F.col(f"{c}__run"), F.lit(0)) * F.col("sign"))
     out = run.groupBy(*gs).agg(*(part(c).alias(c) for c in counted))
     return out.select(*gs, *(F.when(F.col(f"{c}__rows") > 0, F.col(c)).alias(c) for c in values))
@@ -214,12 +240,12 @@ def grid_fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], nam
 def fold(groups: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str], kernel: str, **options) -> DataFrame:
     """Run one kernel for specs of one condition."""
     tasks, small, tiles, ranges = options.get("tasks"), options.get("small", "groups"), options.get("tiles", 8), options.get("ranges", 0)
-    if kernel == "prefix":
-        return prefix_fold(groups, mid, specs, named, ranges)
+    if kernel in ("prefix", "sides", "band"):
+        return {"prefix": prefix_fold, "sides": sides_fold, "band": band_fold}[kernel](groups, mid, specs, named, ranges)
     if kernel == "tiled":
         return tiled_fold(groups, mid, specs, named, tiles)
-    if kernel in ("complement", "band", "grid"):
-        return {"complement": complement_fold, "band": band_fold, "grid": grid_fold}[kernel](groups, mid, specs, named)
+    if kernel in ("complement", "grid"):
+        return {"complement": complement_fold, "grid": grid_fold}[kernel](groups, mid, specs, named)
     return join_fold(groups, mid, specs, named, kernel, tasks, small)
 
 

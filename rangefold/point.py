@@ -5,10 +5,12 @@ from __future__ import annotations
 from functools import reduce
 
 from pyspark.sql import DataFrame, functions as F
+from pyspark.sql.types import DoubleType, FloatType
 
 from rangefold.algebra import names, partials, rule
 from rangefold.analysis import partition_by_keys
 from rangefold.model import AggregateSpec
+from rangefold.scratch import materialised
 
 Keys = tuple[str, ...]
 
@@ -48,11 +50,25 @@ def prune_envelope(detail: DataFrame, base: DataFrame, specs: list[AggregateSpec
     return detail
 
 
-def share_scan(detail: DataFrame, specs: list[AggregateSpec], how: str = "groupbys") -> tuple[dict[Keys, DataFrame], dict[str, str]]:
+#: With `auto` three key sets or more are rolled up from the finest one if that has at most this share of the detail's rows.
+FINEST_SHARE = 0.25
+
+
+def approximate_rows(detail: DataFrame, key_sets: list[Keys]) -> list[int]:
+    """The detail's rows, then about how many groups each key set has: one scan of the keys, without a shuffle of rows."""
+    groups = [F.approx_count_distinct(F.xxhash64(*(F.coalesce(F.expr(k).cast("string"), F.lit("")) for k in keys))) if keys else F.lit(1) for keys in key_sets]
+    return [int(x) for x in detail.agg(F.count("*"), *groups).first()]
+
+
+def share_scan(detail: DataFrame, specs: list[AggregateSpec], how: str = "auto") -> tuple[dict[Keys, DataFrame], dict[str, str]]:
     """The intermediates of all key sets. how: `groupbys` (one grouping each), `grouping_sets` (one scan, rows multiplied before
-    partial aggregation), `rollup_from_finest` (group once by all keys, then fold the partial values)."""
+    partial aggregation), `rollup_from_finest` (group once by all keys, write that, then fold the partial values), `auto` (the last
+    where an estimate says that it pays, else the first; key sets that several conditions fold are written once)."""
     named, parts = key_names(specs), partition_by_keys(specs)
     detail = common_filter(detail, specs)
+    if how == "auto" and len(parts) > 2 and all(parts) and not any(rule(s).histogram for s in specs):
+        n, finest = approximate_rows(detail, [tuple(named)])
+        how = "rollup_from_finest" if finest <= FINEST_SHARE * n else "auto"
     if how == "grouping_sets" and len(parts) > 1 and all(k for k in parts):
         every = list(named)
         keyed = detail.select("*", *(F.expr(k).alias(f"__{named[k]}") for k in every))
@@ -64,9 +80,16 @@ def share_scan(detail: DataFrame, specs: list[AggregateSpec], how: str = "groupb
             out[keys] = wide.where(F.col("__set") == mask).select(*(F.col(f"__{named[k]}").alias(named[k]) for k in keys), *(c for s in group for c in names(s).values()))
         return out, named
     if how == "rollup_from_finest" and len(parts) > 1 and not any(rule(s).histogram for s in specs):
-        finest = point_aggregates(detail, tuple(named), specs, named)
+        finest = materialised(point_aggregates(detail, tuple(named), specs, named))
         return {keys: finest.groupBy(*(named[k] for k in keys)).agg(*(rule(s).fold[p](F.col(c)).alias(c) for s in group for p, c in names(s).items())) for keys, group in parts.items()}, named
-    return {keys: point_aggregates(detail, keys, group, named) for keys, group in parts.items()}, named
+    mids = {keys: point_aggregates(detail, keys, group, named) for keys, group in parts.items()}
+    several = [keys for keys, group in parts.items() if len({repr(s.cond) for s in group}) > 1]
+    return mids | {keys: materialised(mids[keys]) for keys in several if how == "auto"}, named
+
+
+def inexact(mid: DataFrame, spec: AggregateSpec) -> bool:
+    """Whether a spec's partial values in an intermediate are floating-point numbers, which can't be subtracted again."""
+    return any(isinstance(mid.schema[c].dataType, (DoubleType, FloatType)) for c in names(spec).values())
 
 
 def merge_partials(old: DataFrame, new: DataFrame, specs: list[AggregateSpec], named: dict[str, str]) -> DataFrame:
@@ -77,7 +100,7 @@ def merge_partials(old: DataFrame, new: DataFrame, specs: list[AggregateSpec], n
 
 def negated(mid: DataFrame, specs: list[AggregateSpec]) -> DataFrame:
     """An intermediate of deleted rows, to be merged: counts and exact sums with their sign turned."""
-    if not all(rule(s).subtractable for s in specs):
-        raise ValueError("only counts and sums can be taken back")
+    if not all(rule(s).subtractable and not inexact(mid, s) for s in specs):
+        raise ValueError("only counts and exact sums can be taken back")
     values = {c for s in specs for c in names(s).values()}
     return mid.select(*((-F.col(c)).alias(c) if c in values else F.col(c) for c in mid.columns))

@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+import math
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, functions as F
 
 from rangefold import combine, point
 from rangefold.algebra import AGGREGATES, folded_names, partials, rule
-from rangefold.analysis import Decision, choose_kernel, choose_strategy, partition_by_keys, regime, step_one_keys
+from rangefold.analysis import EQUAL, Decision, choose_kernel, choose_strategy, partition_by_keys, regime, step_one_keys
 from rangefold.model import AggregateSpec, ConditionError, validate
+from rangefold.scratch import materialised, planned_bytes
 
 STRATEGIES = ("auto", "direct", "shared", "nested", "separate", "merged", "base_keyed")
 
@@ -17,15 +19,18 @@ STRATEGIES = ("auto", "direct", "shared", "nested", "separate", "merged", "base_
 @dataclass
 class Options:
     """kernel: one name, or names by alias. counts: known sizes n, g, p, so that nothing is counted. broadcast_rows: most rows of a
-    side that a nested loop broadcasts; beyond, tiles are used. share_scan, ranges, tiles: see point.share_scan and combine."""
+    side that a nested loop broadcasts; beyond, tiles are used. share_scan, tiles: see point.share_scan and combine. ranges: into how many
+    parts an order without equalities is split; None: so that each has `range_rows` rows at most. grid_cells: most cells of a grid."""
 
     kernel: str | dict[str, str] = "auto"
     counts: dict[str, int] = field(default_factory=dict)
     fold_tasks: int | None = None
     broadcast_rows: int = 1_000_000
-    share_scan: str = "groupbys"
+    share_scan: str = "auto"
     prune_detail: bool = False
-    ranges: int = 0
+    ranges: int | None = None
+    range_rows: int = 1_000_000
+    grid_cells: int = 1 << 24
     tiles: int = 8
 
     def kernel_of(self, spec: AggregateSpec) -> str:
@@ -51,11 +56,40 @@ def _checked_small(groups: DataFrame, mid: DataFrame, kernel: str, o: Options) -
 
 
 def _folded(base: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str], o: Options) -> DataFrame:
-    groups = combine.base_groups(base, specs[0].cond)
-    kernels = {choose_kernel(s, o.kernel_of(s), o.counts.get("p"), o.counts.get("g"), o.broadcast_rows) for s in specs}
-    kernel = kernels.pop() if len(kernels) == 1 else "nested"
+    cond, groups = specs[0].cond, combine.base_groups(base, specs[0].cond)
+    kernels = {choose_kernel(s, o.kernel_of(s), o.counts.get("p"), o.counts.get("g"), o.broadcast_rows, not point.inexact(mid, s)) for s in specs}
+    kernel = kernels.pop() if len(kernels) == 1 else "sides" if kernels == {"sides", "complement"} else "nested"
+    if kernel == "grid" and _grid_cells(groups, mid, cond, named) > o.grid_cells:
+        kernel = "tiled"
     kernel, small = _checked_small(groups, mid, kernel, o)
-    return combine.fold(groups, mid, specs, named, kernel, tasks=o.fold_tasks, small=small, tiles=o.tiles, ranges=o.ranges)
+    ranges = o.ranges
+    if ranges is None:
+        ranges = 0
+        if kernel in ("prefix", "sides", "band") and not any(c.op in EQUAL for c in cond.links):
+            mid, rows = _counted(groups, mid, o)
+            ranges = -(-rows // o.range_rows)
+    return combine.fold(groups, mid, specs, named, kernel, tasks=o.fold_tasks, small=small, tiles=o.tiles, ranges=ranges)
+
+
+def _counted(groups: DataFrame, mid: DataFrame, o: Options) -> tuple[DataFrame, int]:
+    """The intermediate, and how many rows it has together with the groups: by counts given, 0 if the optimiser's estimate is too
+    small to matter (or, of a base whose size it does not know, a bounded count), or counted on the intermediate once it is written."""
+    if "p" in o.counts and "g" in o.counts:
+        return mid, o.counts["p"] + o.counts["g"]
+    few = 16 * o.range_rows
+    if planned_bytes(mid) <= few and (planned_bytes(groups) <= few or groups.limit(o.range_rows + 1).count() <= o.range_rows):
+        return mid, 0
+    mid = materialised(mid)
+    return mid, mid.count() + groups.count()
+
+
+def _grid_cells(groups: DataFrame, mid: DataFrame, cond, named: dict[str, str]) -> int:
+    """About how many cells the grid of a condition has: the product of the dimensions' distinct values, and equality groups."""
+    links, bs = cond.links, combine.base_names(cond)
+    ordered, equal = [c for c in links if c.op not in EQUAL], [c for c in links if c.op in EQUAL]
+    r = mid.agg(*(F.approx_count_distinct(named[c.detail]) for c in ordered), F.approx_count_distinct(F.xxhash64(F.lit(0), *(named[c.detail] for c in equal)))).first()
+    b = groups.agg(*(F.approx_count_distinct(bs[c.base]) for c in ordered), F.approx_count_distinct(F.xxhash64(F.lit(0), *(bs[c.base] for c in equal)))).first()
+    return math.prod(max(x + y, 1) for x, y in zip(r, b))
 
 
 def merged_reduction(base: DataFrame, detail: DataFrame, specs: list[AggregateSpec], options: Options | None = None) -> DataFrame:
@@ -197,7 +231,8 @@ def condition_aggregate(base: DataFrame, detail: DataFrame, specs: list[Aggregat
     """Every base row once (duplicates too), with one column for each spec: the aggregate of the detail rows that satisfy the spec's
     condition with it. Nothing matched: counts are 0, collected lists and other values null.
 
-    A null key satisfies only what SQL says it does. Counting jobs run only for nested loops and `auto` without `counts`.
+    A null key satisfies only what SQL says it does. `auto` without `counts` estimates them first, by one scan of the keys; other
+    counting jobs run for nested loops, grids, and orders whose estimated size is large.
     """
     o = options or Options()
     validate(specs, base.columns, detail.columns, set(AGGREGATES))
@@ -206,11 +241,18 @@ def condition_aggregate(base: DataFrame, detail: DataFrame, specs: list[Aggregat
     if not specs:
         return base
     if strategy == "auto":
+        o = replace(o, counts=estimated_counts(base, detail, specs) | o.counts)
         strategy = choose_strategy(specs, *(o.counts.get(k) for k in "npg")).strategy
     run = {"direct": direct_update, "shared": shared_intermediate, "nested": nested_reduction, "separate": separate_intermediates, "merged": merged_reduction, "base_keyed": base_keyed}[strategy]
     return run(base, detail, specs, o)
 
 
+def estimated_counts(base: DataFrame, detail: DataFrame, specs: list[AggregateSpec]) -> dict[str, int]:
+    """n, g, and p about, the largest number of groups of any key set: a count of the base and one scan of the detail's keys."""
+    n, *p = point.approximate_rows(detail, list(partition_by_keys(specs)))
+    return {"n": n, "g": base.count(), "p": max(p)}
+
+
 def with_condition_aggregate(detail: DataFrame, specs: list[AggregateSpec], **how):
     """For DataFrame.transform: base.transform(with_condition_aggregate(detail, specs))."""
     return lambda base: condition_aggregate(base, detail, specs, **how)
@@ -223,10 +265,11 @@ def explain(base: DataFrame, detail: DataFrame, specs: list[AggregateSpec], opti
     counts = dict(o.counts)
     counts.setdefault("n", detail.count())
     counts.setdefault("g", base.count())
-    counts.setdefault("p", max(point.point_aggregates(detail, k, s, named).count() for k, s in partition_by_keys(specs).items()))
+    mids = {k: point.point_aggregates(detail, k, s, named) for k, s in partition_by_keys(specs).items()}
+    counts.setdefault("p", max(m.count() for m in mids.values()))
     decision: Decision = choose_strategy(specs, counts["n"], counts["p"], counts["g"])
     return {
         "keys": {s.alias: step_one_keys(s) for s in specs}, "partitions": {k: [s.alias for s in v] for k, v in partition_by_keys(specs).items()},
-        "kernels": {s.alias: choose_kernel(s, o.kernel_of(s), counts["p"], counts["g"], o.broadcast_rows) for s in specs}, "counts": counts,
+        "kernels": {s.alias: choose_kernel(s, o.kernel_of(s), counts["p"], counts["g"], o.broadcast_rows, not point.inexact(mids[step_one_keys(s)], s)) for s in specs}, "counts": counts,
         "strategy": decision.strategy, "reason": decision.reason, "regime": regime(counts["n"], counts["g"], counts["p"]),
     }

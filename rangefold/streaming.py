@@ -69,7 +69,7 @@ def fold_in_batches(stream: DataFrame, base: DataFrame, specs: list[AggregateSpe
         groups = {}
         for s in specs:
             groups.setdefault(repr(s.cond), []).append(s)
-        parts = [(g[0].cond, combine.fold(combine.base_groups(base, g[0].cond), mid, g, named, choose_kernel(g[0])), g) for g in groups.values()]
+        parts = [(g[0].cond, combine.fold(combine.base_groups(base, g[0].cond), mid, g, named, choose_kernel(g[0], exact=not any(point.inexact(mid, s) for s in g))), g) for g in groups.values()]
         sink(combine.attach(base, parts), i)
 
     return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -3,14 +3,13 @@ otherwise the query is built by the DataFrame API and the oracle stands beside i
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from rangefold import basetables, baselines, measures, operators as O, strategies
 from rangefold.io import MidStore, load_table, register_tables, write_then_read
 from rangefold.model import AggregateSpec
 from rangefold.point import merge_partials, negated, point_aggregates, key_names
+from rangefold.scratch import scratch_path
 from rangefold.sqlfront import parse_condition, to_sql
 from rangefold.workloads import DAYS, MONTH_ENDS, ORDERS, PRIORITIES, Q1, Q1_BASE, STAYS_BASE, STAYS_DETAIL, STAYS_SPECS, Workload, catalogue, cells, count_where, duck_sql, orders_cells, spark_sql, spec
 
@@ -194,22 +193,22 @@ def incremental_delete(spark, d):
 
 @query("SELECT * FROM nation")
 def source_csv_round_trip(spark, d):
-    return write_then_read(load_table(spark, d, "nation"), f"{_scratch(spark)}/csv", "csv")
+    return write_then_read(load_table(spark, d, "nation"), f"{scratch_path(spark)}/csv", "csv")
 
 
 @query("SELECT * FROM region")
 def source_orc_round_trip(spark, d):
-    return write_then_read(load_table(spark, d, "region"), f"{_scratch(spark)}/orc", "orc")
+    return write_then_read(load_table(spark, d, "region"), f"{scratch_path(spark)}/orc", "orc")
 
 
 @query("SELECT event_id, user_id, event_type, props FROM events")
 def source_json_round_trip(spark, d):
-    return write_then_read(load_table(spark, d, "events", ["event_id", "user_id", "event_type", "props"]), f"{_scratch(spark)}/json", "json")
+    return write_then_read(load_table(spark, d, "events", ["event_id", "user_id", "event_type", "props"]), f"{scratch_path(spark)}/json", "json")
 
 
 @query("SELECT year(o_orderdate) AS y, month(o_orderdate) AS m, count(*) AS n FROM orders WHERE year(o_orderdate) = 1996 GROUP BY 1, 2")
 def mid_store_pruned(spark, d):
-    store = MidStore(spark, f"{_scratch(spark)}/mid")
+    store = MidStore(spark, f"{scratch_path(spark)}/mid")
     store.save("by_month", load_table(spark, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m")).agg(F.count("*").alias("n")), ("y",))
     return store.load("by_month").where("y = 1996").select("y", "m", "n")
 
@@ -241,9 +240,10 @@ def join_semi(spark, d):
     return load_table(spark, d, "customer", ["c_custkey"]).join(load_table(spark, d, "orders").where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi")
 
 
-@query("SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+@query("SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 450000)")
 def join_anti(spark, d):
-    return load_table(spark, d, "customer", ["c_custkey"]).join(load_table(spark, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti")
+    dear = load_table(spark, d, "orders", ["o_custkey", "o_totalprice"]).where("o_totalprice > 450000")
+    return load_table(spark, d, "customer", ["c_custkey"]).join(dear, F.col("c_custkey") == F.col("o_custkey"), "left_anti")
 
 
 @query("SELECT a.k, a.n AS n, b.m AS m FROM (SELECT nullif(o_custkey % 9, 4) AS k, count(*) AS n FROM orders GROUP BY 1) a JOIN (SELECT nullif(c_custkey % 9, 4) AS k, count(*) AS m FROM customer GROUP BY 1) b ON a.k IS NOT DISTINCT FROM b.k")
@@ -412,7 +412,7 @@ def _stream(spark, d):
 def _sunk(spark, streaming, df, mode) -> DataFrame:
     import uuid
 
-    return streaming.collected(df, f"rangefold_{uuid.uuid4().hex}", mode, _scratch(spark))
+    return streaming.collected(df, f"rangefold_{uuid.uuid4().hex}", mode, scratch_path(spark))
 
 
 @query("SELECT CAST(CAST(ts AS DATE) AS VARCHAR) AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")
@@ -444,7 +444,7 @@ def stream_point_state(spark, d):
 @query("SELECT bt, (SELECT count(*) FROM events WHERE event_type <= bt) AS n FROM (SELECT DISTINCT event_type AS bt FROM events) b")
 def stream_fold_batches(spark, d):
     t, s = _stream(spark, d)
-    folder = _scratch(spark)
+    folder = scratch_path(spark)
     base = load_table(spark, d, "events").select(F.col("event_type").alias("bt")).distinct()
     t.fold_in_batches(s, base, [spec("count_star", "n", None, "r.event_type <= b.bt")], f"{folder}/mid", lambda out, i: out.write.mode("overwrite").parquet(f"{folder}/out"), f"{folder}/log").awaitTermination()
     return spark.read.parquet(f"{folder}/out")
@@ -478,14 +478,6 @@ def stream_custom_state(spark, d):
     return seen.groupBy("user_id").agg(F.max("n").alias("n"), F.max("top").alias("top"))
 
 
-def _scratch(spark: SparkSession) -> str:
-    """A folder that all executors share, if the cluster names one."""
-    import uuid
-
-    shared = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{(shared or tempfile.mkdtemp(prefix='rangefold_')).rstrip('/')}/{uuid.uuid4().hex}"
-
-
 def queries() -> dict:
     same = {k: (lambda spark, d, text=v: spark_sql(spark, d, text)) for k, v in SAME.items()}
     return same | {k: v[0] for k, v in API.items()}

@@ -26,7 +26,7 @@ def spark_sql(spark: SparkSession, sf_dir: str, text: str) -> DataFrame:
 
 
 def duck_sql(text: str) -> str:
-    return re.sub(r"\{(\w+)\}", lambda m: f"(SELECT range AS id FROM range({m[1][6:]})) AS {m[1]}" if m[1].startswith("range_") else m[1], text)
+    return re.sub(r"\{(\w+)\}", lambda m: f"(SELECT range AS id FROM range({m[1][6:]})) AS {m[1]}" if m[1].startswith("range_") else m[1], text).replace("element_at(", "list_extract(")
 
 
 def _duck_value(s: AggregateSpec) -> str:
@@ -39,7 +39,7 @@ def _duck_value(s: AggregateSpec) -> str:
         "count_star": "count(*)", "count": f"count({a})", "sum": f"CAST(sum({a}) AS DOUBLE)", "min": f"min({a})", "max": f"max({a})", "avg": f"CAST(sum({a}) AS DOUBLE) / count({a})",
         "var_pop": f"round({spread} / {n}, 4)", "var_samp": f"round(CASE WHEN {n} > 1 THEN {spread} / ({n} - 1) END, 4)",
         "stddev_pop": f"round(sqrt({spread} / {n}), 4)", "stddev_samp": f"round(CASE WHEN {n} > 1 THEN sqrt({spread} / ({n} - 1)) END, 4)",
-        "covar_pop": f"round({pair} / {n}, 4)", "covar_samp": f"round(CASE WHEN {n} > 1 THEN {pair} / ({n} - 1) END, 4)", "corr": f"round({pair} / nullif(sqrt(({xx} - {x} * {x} / {n}) * {other}), 0), 4)",
+        "covar_pop": f"round({pair} / {n}, 4)", "covar_samp": f"round(CASE WHEN {n} > 1 THEN {pair} / ({n} - 1) END, 4)", "corr": f"round(CASE WHEN min({a}) < max({a}) AND min({b}) < max({b}) THEN {pair} / nullif(sqrt(({xx} - {x} * {x} / {n}) * {other}), 0) END, 4)",
         "bool_and": f"bool_and({a})", "bool_or": f"bool_or({a})", "bit_and": f"bit_and({a})", "bit_or": f"bit_or({a})", "bit_xor": f"bit_xor({a})",
         "min_by": f"arg_min({a}, ({b}, {a}))", "max_by": f"arg_max({a}, ({b}, {a}))", "count_distinct": f"count(DISTINCT {a})", "count_distinct_keyed": f"count(DISTINCT {a})",
         "percentile": f"round(CAST(quantile_cont({a}, {s.param if s.param is not None else 0.5}) AS DOUBLE), 4)", "mode": f"mode({a})",
@@ -160,6 +160,10 @@ def catalogue() -> dict[str, Workload]:
         "filter": spec("sum", "v", "s", c, where="f = 'R'"),
     }.items():
         w[f"agg_{name}"] = Workload(QUANTITIES, LINES, (s,))
+    w["inequality_ne_double"] = Workload(cells(20), f"SELECT {cell(20)} AS c, o_totalprice AS p, cast(floor(o_totalprice) AS double) AS v FROM {{orders}}", (spec("sum", "total", "v", "r.c <> b.bc"), spec("min", "least", "p", "r.c <> b.bc"), count_where("r.c <> b.bc")))
+    w["band_double"] = Workload("SELECT cast(id * 5 AS int) AS lo, cast(id * 5 + 12 AS int) AS hi FROM {range_20}", f"SELECT {cell(100)} AS c, cast(floor(o_totalprice) AS double) AS v FROM {{orders}}", (spec("sum", "total", "v", "r.c BETWEEN b.lo AND b.hi"), count_where("r.c BETWEEN b.lo AND b.hi")))
+    w["agg_corr_constant"] = Workload(QUANTITIES, LINES, (spec("corr", "v", "0.1 * (q / q)", c, arg2="ln"), spec("corr", "w", "ln", c, arg2="3")))
+    w["conditions_one_key"] = Workload(MONTH_ENDS, ORDERS, (count_where("r.d <= b.bd", "upto"), spec("max", "later", "s", "r.d > b.bd"), spec("sum", "total", "s", "r.d <= b.bd"), count_where("r.d <> b.bd", "other")))
     w["agg_mode"] = Workload(QUANTITIES, LINES, (spec("mode", "v", "dis", c),))
     w["sparse_base"] = Workload(f"SELECT * FROM ({Q1_BASE}) z WHERE bu <> '1-URGENT'", ORDERS, Q1_SPECS)
     w["base_keyed_covered"] = Workload("SELECT DISTINCT o_orderpriority AS u FROM {orders}", ORDERS, (count_where("r.u <= b.u"),), "base_keyed")
@@ -183,7 +187,7 @@ def catalogue() -> dict[str, Workload]:
     for kernel, base, detail, specs in (
         ("equi", cells(500), orders_cells(500), (count_where("r.c = b.bc"),)), ("residual", Q1_BASE, ORDERS, (count_where("r.u = b.bu AND r.d <= b.bd"),)),
         ("nested", DAYS, ORDERS, (count_where("r.d <= b.bd"),)), ("prefix", DAYS, ORDERS, (count_where("r.d <= b.bd"), spec("max", "top", "s", "r.d <= b.bd"))),
-        ("complement", cells(500), orders_cells(500), (count_where("r.c <> b.bc"), spec("sum", "total", "c", "r.c <> b.bc"))), ("grid", Q1_BASE, ORDERS, (count_where(two), spec("sum", "total", "s", two))),
+        ("sides", cells(500), orders_cells(500), (count_where("r.c <> b.bc"), spec("max", "top", "c", "r.c <> b.bc"))), ("complement", cells(500), orders_cells(500), (count_where("r.c <> b.bc"), spec("sum", "total", "c", "r.c <> b.bc"))), ("grid", Q1_BASE, ORDERS, (count_where(two), spec("sum", "total", "s", two))),
         ("tiled", Q1_BASE, ORDERS, (count_where(two),)), ("band", DAYS, ORDERS, (count_where("r.d <= b.bd AND r.d >= b.bd - INTERVAL '90' DAY"), )),
     ):
         w[f"kernel_{kernel}"] = Workload(base, detail, specs).by("merged", kernel=kernel)
@@ -195,7 +199,8 @@ def catalogue() -> dict[str, Workload]:
             w[f"w2_{name}_{s}"] = Workload(cells(245), orders_cells(245), (count_where(f"r.c {op} b.bc"),), s)
         w[f"w2b_{name}"] = Workload(cells(1224), orders_cells(1224), (count_where(f"r.c {op} b.bc"),))
         w[f"w5a_{name}"] = Workload(cells(1000), lineitem_cells(1000), (count_where(f"r.c {op} b.bc"),))
-        w[f"w5b_{name}"] = Workload(cells(387), lineitem_cells(387), (count_where(f"r.c {op} b.bc"),))
+        for g in (194, 387, 775, 1549):
+            w[f"w5b_{name}" if g == 387 else f"w5b_g{g}_{name}"] = Workload(cells(g), lineitem_cells(g), (count_where(f"r.c {op} b.bc"),))
     w["w6_regime_1"] = Workload(cells(100), orders_cells(100), (count_where("r.c <= b.bc"),))
     w["w6_regime_2"] = Workload(cells(2000), orders_cells(2000), (count_where("r.c <= b.bc"),))
     w["w6_regime_3"] = Workload("SELECT cast(id * 2500 AS double) AS bp FROM {range_200}", "SELECT o_totalprice AS p FROM {orders}", (count_where("r.p <= b.bp"),))
@@ -204,7 +209,7 @@ def catalogue() -> dict[str, Workload]:
     w["conversations_turn_profile"] = Workload("SELECT DISTINCT turn AS bt, role AS br FROM {conversations}", "SELECT turn AS t, role AS ro, length(text) AS len FROM {conversations}", (count_where("r.ro = b.br AND r.t <= b.bt"), spec("sum", "chars", "len", "r.ro = b.br AND r.t <= b.bt")))
     w["part_size_profile"] = Workload("SELECT DISTINCT p_size AS bs, p_brand AS bb FROM {part}", "SELECT p_size AS sz, p_brand AS br, p_retailprice AS pr FROM {part}", (count_where("r.br = b.bb AND r.sz <= b.bs"), spec("max", "top", "pr", "r.br = b.bb AND r.sz <= b.bs")))
     w["customer_balance_profile"] = Workload("SELECT DISTINCT c_nationkey AS bn, cast(floor(c_acctbal / 100) AS int) AS bc FROM {customer}", "SELECT c_nationkey AS n, cast(floor(c_acctbal / 100) AS int) AS c FROM {customer}", (count_where("r.n = b.bn AND r.c <= b.bc"), count_where("r.n = b.bn AND r.c > b.bc", "above")))
-    w["embedding_component_profile"] = Workload("SELECT DISTINCT label AS bl FROM {embeddings}", "SELECT label AS l, cast(floor(vec_id % 7) AS int) AS v FROM {embeddings}", (count_where("r.l <= b.bl"), spec("sum", "total", "v", "r.l <> b.bl")))
+    w["embedding_component_profile"] = Workload("SELECT DISTINCT label AS bl FROM {embeddings}", "SELECT label AS l, cast(floor(cast(element_at(embedding, 1) AS double) * 1000) AS int) AS v FROM {embeddings}", (count_where("r.l <= b.bl"), spec("sum", "total", "v", "r.l <> b.bl"), spec("max", "top", "v", "r.l <= b.bl")))
     w["urgent_impact_ratio"] = Workload(MONTH_ENDS, ORDERS, (spec("avg", "avg_urgent", "s", "r.d <= b.bd", where="u = '1-URGENT'"), spec("avg", "avg_all", "s", "r.d <= b.bd")))
     w["trailing_week_and_month"] = Workload(DAYS, ORDERS, (count_where("r.d <= b.bd AND r.d > b.bd - INTERVAL '7' DAY", "week"), count_where("r.d <= b.bd AND r.d > b.bd - INTERVAL '30' DAY", "month"), count_where("r.d > b.bd", "later")))
     w["subset_keys_two_conditions"] = Workload(Q1_BASE, ORDERS, (count_where("r.d <= b.bd", "n1"), count_where("r.d <= b.bd AND r.u = b.bu", "n2")), "shared")

@@ -7,7 +7,9 @@ import random
 
 import pytest
 
-from rangefold import combine, point
+from pyspark.sql import functions as F
+
+from rangefold import algebra, combine, point, strategies
 from rangefold.analysis import applicable_kernels, choose_kernel, choose_strategy, partition_by_keys, point_condition, regime
 from rangefold.model import AggregateSpec, AnyOf, BaseOnly, Comparison, Condition, ConditionError, DetailOnly, RawCondition
 from rangefold.sqlfront import parse_condition
@@ -146,7 +148,8 @@ def test_errors(spark):
 def test_analysis():
     a, c = spec("count_star", "n", None, "r.d <= b.d"), spec("sum", "s", "v", "r.d > b.d")
     assert list(partition_by_keys([a, c])) == [("d",)] and choose_kernel(a) == "prefix"
-    assert applicable_kernels(spec("sum", "s", "v", "r.d <> b.d"))[0] == "complement" and applicable_kernels(spec("min", "s", "v", "r.d <> b.d"))[0] == "nested"
+    assert applicable_kernels(spec("sum", "s", "v", "r.d <> b.d"))[0] == "complement" and applicable_kernels(spec("min", "s", "v", "r.d <> b.d"))[0] == "sides"
+    assert applicable_kernels(spec("sum", "s", "v", "r.d <> b.d"), exact=False)[0] == "sides"
     assert point_condition(("d", "u")).keys == ("d", "u") and regime(10**6, 900, 1000) == "I" and regime(10**6, 5000, 5000) == "II" and regime(10**6, 100, 10**5) == "III"
     assert choose_strategy([spec("count_star", "n", None, "r.a + b.x > 1")], 1000, 1000, 10).strategy == "direct"
     assert choose_kernel(spec("count_star", "n", None, "r.a + b.x > 1"), p=10**7, g=10**7) == "tiled"
@@ -177,7 +180,7 @@ def test_plan_shapes(spark, tmp_path):
     b, d = frames(spark, *random_tables(random.Random(1)))[0], spark.read.parquet(path)
     one = lambda text: [spec("count_star", "n", None, text)]
     direct = plan(condition_aggregate(b, d, [*one("r.k <= b.x"), spec("count_star", "m", None, "r.e <= b.y")], "direct"))
-    assert direct.count("FileScan parquet") == 1 and "NestedLoop" in direct or "CartesianProduct" in direct
+    assert direct.count("FileScan parquet") == 1 and ("NestedLoop" in direct or "CartesianProduct" in direct)
     equi = plan(condition_aggregate(b, d, one("r.k = b.x"), "merged"))
     assert "NestedLoop" not in equi and "Cartesian" not in equi and "HashAggregate" in equi
     prefix = plan(condition_aggregate(b, d, one("r.k <= b.x"), "merged"))
@@ -212,3 +215,93 @@ def test_approximate_aggregates(spark):
     out = condition_aggregate(b, d, [spec("approx_count_distinct", "u", "v", "r.k <= b.x"), spec("approx_quantile", "q", "v", "r.k <= b.x", param=0.5)]).collect()
     for r in out:
         assert math.isclose(r.u, 4000 * (r.x + 1), rel_tol=0.05) and math.isclose(r.q, 10000, rel_tol=0.05)
+
+
+@pytest.mark.parametrize("op", ["r.c <> b.x", "r.c <= b.x", "r.c >= b.lo AND r.c <= b.x", "r.e = b.lo AND r.c <> b.x"])
+def test_kernels_on_doubles(spark, op):
+    """Sums of mixed magnitude, NaN and infinity: no kernel may subtract, so all agree with the definition."""
+    values = [(0, 0, 1e17), (1, 0, 1.0), (2, 1, 2.0), (3, 1, float("nan")), (4, 0, float("inf")), (5, 0, -1e17), (6, 1, None), (6, 0, 0.5)]
+    d = spark.createDataFrame(values, "c int, e int, v double")
+    b = spark.createDataFrame([(lo, x) for lo in range(2) for x in range(8)], "lo int, x int")
+    s = [spec("sum", "s", "v", op), spec("avg", "a", "v", op), spec("max", "m", "v", op), spec("count_star", "n", None, op)]
+    able = set.intersection(*(set(applicable_kernels(x, exact=x.func in ("max", "count_star"))) for x in s))
+    assert "complement" not in able and "band" not in able
+    plain = {"r.c <> b.x": lambda r, q: r[0] != q[1], "r.c <= b.x": lambda r, q: r[0] <= q[1], "r.c >= b.lo AND r.c <= b.x": lambda r, q: q[0] <= r[0] <= q[1], "r.e = b.lo AND r.c <> b.x": lambda r, q: r[1] == q[0] and r[0] != q[1]}[op]
+
+    def close(x, y):
+        return x == y or (x is not None and y is not None and ((x != x and y != y) or abs(x - y) <= 1e-9 * max(abs(x), abs(y)) or abs(x - y) <= 64))
+
+    for kernel in ("auto", *sorted(able)):
+        for ranges in (0, 3):
+            for r in condition_aggregate(b, d, s, "merged", Options(kernel=kernel, tiles=3, ranges=ranges)).collect():
+                hit = [v for v in values if plain(v, (r.lo, r.x))]
+                held = [v[2] for v in hit if v[2] is not None]
+                total = sum(held) if held else None
+                assert r.n == len(hit) and close(r.s, total) and close(r.a, None if total is None else total / len(held))
+
+
+def test_negated_refuses_doubles(spark):
+    d = spark.createDataFrame([(1, 2.0)], "c int, v double")
+    s = [spec("sum", "s", "v", "r.c <= b.x")]
+    named = point.key_names(s)
+    with pytest.raises(ValueError):
+        point.negated(point.point_aggregates(d, ("c",), s, named), s)
+
+
+def test_corr_of_a_constant(spark):
+    d = spark.createDataFrame([(1, 0.1, 2.0), (1, 0.1, 3.0), (2, 0.1, 5.0), (3, 0.7, 4.0)], "c int, v double, w double")
+    b = spark.createDataFrame([(0,), (1,), (2,), (3,)], "x int")
+    for strategy in ("direct", "merged"):
+        got = {r.x: (r.p, r.q) for r in condition_aggregate(b, d, [spec("corr", "p", "v", "r.c <= b.x", arg2="w"), spec("corr", "q", "w", "r.c <= b.x", arg2="v")], strategy).collect()}
+        assert [got[i] for i in (0, 1, 2)] == [(None, None)] * 3 and got[3][0] == pytest.approx(got[3][1]) and -1 <= got[3][0] <= 1
+
+
+def test_equal_key_sets_share_one_scan(spark, tmp_path):
+    path = str(tmp_path / "d")
+    spark.range(5000).selectExpr("cast(id % 20 AS int) AS a", "cast(id % 7 AS int) AS b", "cast(id % 3 AS int) AS c", "id AS v").write.parquet(path)
+    d, b = spark.read.parquet(path), spark.range(20).selectExpr("cast(id AS int) AS x")
+    three = [spec("count_star", "n", None, "r.a <= b.x"), spec("max", "m", "v", "r.a > b.x"), spec("sum", "s", "v", "r.a <> b.x")]
+    keys = [spec("count_star", f"n{k}", None, f"r.{k} <= b.x") for k in "abc"]
+    for specs in (three, keys):
+        out = condition_aggregate(b, d, specs, "merged")
+        assert path not in plan(out), "the detail itself is read once, before"
+        assert sorted(map(str, out.collect())) == sorted(map(str, condition_aggregate(b, d, specs, "merged", Options(share_scan="groupbys")).collect()))
+
+
+def test_large_orders_are_split(spark):
+    d, b = spark.range(3000).selectExpr("id AS c"), spark.range(50).selectExpr("id AS x")
+    o = Options(range_rows=500)
+    for text in ("r.c <= b.x", "r.c <> b.x", "r.c >= b.x AND r.c <= b.x + 3"):
+        s = [spec("count_star", "n", None, text), spec("min", "m", "c", text)] if "AND" not in text else [spec("count_star", "n", None, text)]
+        out = condition_aggregate(b, d, s, "merged", o)
+        assert sorted(map(str, out.collect())) == sorted(map(str, condition_aggregate(b, d, s, "merged", Options(kernel="nested")).collect()))
+    big = plan(condition_aggregate(b, d, [spec("count_star", "n", None, "r.c <= b.x")], "merged", Options(counts={"n": 10**8, "g": 50, "p": 10**7}, kernel="prefix")))
+    assert "__range" in big
+    text = spark.range(500).selectExpr("cast(id AS string) AS c")
+    bt = spark.range(40).selectExpr("cast(id * 11 AS string) AS x")
+    s = [spec("count_star", "n", None, "r.c <= b.x")]
+    assert sorted(map(str, condition_aggregate(bt, text, s, "merged", Options(kernel="prefix", ranges=5)).collect())) == sorted(map(str, condition_aggregate(bt, text, s, "merged", Options(kernel="nested")).collect()))
+
+
+def test_auto_decides_from_the_data(spark):
+    wide = spark.range(400).selectExpr("id AS c", "id * 7 % 400 AS e")
+    b = spark.range(20).selectExpr("id AS x")
+    s = [spec("count_star", "n", None, "r.c <= b.x AND r.e <= b.x")]
+    counts = strategies.estimated_counts(b, wide, s)
+    assert counts["n"] == 400 and counts["g"] == 20 and 350 <= counts["p"] <= 450
+    assert choose_strategy(s, counts["n"], counts["p"], counts["g"]).strategy in ("direct", "merged")
+    few = [spec("count_star", "n", None, "r.c % 3 <= b.x AND r.e % 2 <> b.x")]
+    counts = strategies.estimated_counts(b, wide, few)
+    assert counts["p"] == 6 and choose_strategy(few, counts["n"], counts["p"], counts["g"]).strategy == "merged"
+    assert sorted(map(str, condition_aggregate(b, wide, s).collect())) == sorted(map(str, condition_aggregate(b, wide, s, "merged").collect()))
+
+
+def test_registered_aggregate(spark):
+    """The law of folding for an aggregate of one's own: the sum of squares."""
+    algebra.register_aggregate("sum_sq", algebra.Decomposition({"q": lambda a, b, s: F.sum(a * a)}, {"q": F.sum}, lambda p, s: F.coalesce(p["q"], F.lit(0)), 0))
+    try:
+        d, b = spark.range(30).selectExpr("id % 6 AS c", "id AS v"), spark.range(6).selectExpr("id AS x")
+        out = condition_aggregate(b, d, [spec("sum_sq", "q", "v", "r.c <= b.x")]).collect()
+        assert {r.x: r.q for r in out} == {x: sum(i * i for i in range(30) if i % 6 <= x) for x in range(6)}
+    finally:
+        algebra.AGGREGATES.pop("sum_sq")
