@@ -55,8 +55,9 @@ def ship(spark: SparkSession) -> None:
     sc._rangefold_shipped = True
 
 
-#: Rows of an Arrow batch, where the session has Spark's default of 10,000: texts are wide rows.
-BATCH_KEY, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 2000
+#: Rows of an Arrow batch, where the session has Spark's default of 10,000: texts are wide rows, and buffers of some megabytes stay
+#: with the executor's allocator after each task.
+BATCH_KEY, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 256
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
