@@ -16,7 +16,7 @@ from rangefold.llm.common import MIX1, mix, span_hashes, tidy, utf8_buffers
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Bytes and rows of texts whose words are asked for together; bytes of text for each bucket of the table of words; words of texts
 #: that are decoded at a time.
-CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH = 8 << 20, 16384, 32 << 20, 1 << 18
+CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH = 4 << 20, 16384, 32 << 20, 1 << 17
 ENCODED = "n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -144,7 +144,9 @@ class Chunks:
         order = np.lexsort((h, bucket))
         place = np.empty(len(order), np.uint32)
         place[order] = np.arange(len(order))
-        out = Chunk(self.number, ids, counts, place[coded.indices.to_numpy()], coded.dictionary.take(pa.array(order)), bucket[order], int(mix(h[order] + np.arange(len(h)).astype(np.uint64) * MIX1).sum(dtype=np.uint64).view(np.int64)) if len(h) else 0)
+        at = place[coded.indices.to_numpy()]
+        del words
+        out = Chunk(self.number, ids, counts, at, coded.dictionary.take(pa.array(order)), bucket[order], int(mix(h[order] + np.arange(len(h)).astype(np.uint64) * MIX1).sum(dtype=np.uint64).view(np.int64)) if len(h) else 0)
         self.number, self.bytes, self.sizes, self.words, self.ids = self.number + 1, 0, 0, [], []
         return out
 
@@ -154,7 +156,7 @@ def pack(*arrays: np.ndarray) -> bytes:
     import zstandard
 
     sizes = np.array([a.nbytes for a in arrays], np.int64)
-    return zstandard.compress(sizes.tobytes() + b"".join(a.tobytes() for a in arrays), 1)
+    return zstandard.compress(b"".join([sizes, *map(np.ascontiguousarray, arrays)]), 1)
 
 
 def unpack(data: bytes, *kinds: str) -> list[np.ndarray]:
