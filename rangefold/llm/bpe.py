@@ -16,7 +16,7 @@ from rangefold.llm.common import MIX1, mix, span_hashes, tidy, utf8_buffers
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Bytes and rows of texts whose words are asked for together; bytes of text for each bucket of the table of words; words of texts
 #: that are decoded at a time.
-CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH = 4 << 20, 16384, 32 << 20, 1 << 17
+CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH = 6 << 20, 16384, 32 << 20, 1 << 17
 ENCODED = "n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -196,11 +196,18 @@ def coded_words(asked: DataFrame, held, buckets: int) -> DataFrame:
             nonlocal encoder
             encoder = encoder or Encoder(vocab)
             asked = [unpack(words, "<u4", "u1") for _, _, words in rows]
-            lengths, raw = (np.concatenate(x) for x in zip(*asked))
-            ends = np.cumsum(lengths, dtype=np.int64)
-            _, where, which = np.unique(span_hashes(raw, ends - lengths, ends), return_index=True, return_inverse=True)
-            data = raw.tobytes()
-            words = [data[a:z].decode("utf-8", "replace") for a, z in zip((ends[where] - lengths[where]).tolist(), ends[where].tolist())]
+            hashes = [span_hashes(raw, (e := np.cumsum(n, dtype=np.int64)) - n, e) for n, raw in asked]  # piece by piece: hashing takes many times a text's size
+            _, where, which = np.unique(np.concatenate(hashes), return_index=True, return_inverse=True)
+            del hashes
+            words, lo = [], 0
+            for n, raw in asked:
+                own = where[(where >= lo) & (where < lo + len(n))] - lo
+                ends, data = np.cumsum(n, dtype=np.int64), raw.tobytes()
+                words += [(lo + k, data[a:z].decode("utf-8", "replace")) for k, a, z in zip(own.tolist(), (ends[own] - n[own]).tolist(), ends[own].tolist())]
+                lo += len(n)
+            found = dict(words)
+            words = [found[k] for k in where.tolist()]
+            del found
             size, ids = encoder.words(words, pieces.special)
             first = np.cumsum(size) - size
             lo = 0
