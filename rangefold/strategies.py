@@ -55,7 +55,8 @@ def _checked_small(groups: DataFrame, mid: DataFrame, kernel: str, o: Options) -
     return ("nested", "mid") if p <= o.broadcast_rows else ("tiled", "groups")
 
 
-def _folded(base: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str], o: Options) -> DataFrame:
+def folded(base: DataFrame, mid: DataFrame, specs: list[AggregateSpec], named: dict[str, str], o: Options) -> DataFrame:
+    """Step two for specs of one condition: the kernel that fits its form, the values' types and the sizes."""
     cond, groups = specs[0].cond, combine.base_groups(base, specs[0].cond)
     kernels = {choose_kernel(s, o.kernel_of(s), o.counts.get("p"), o.counts.get("g"), o.broadcast_rows, not point.inexact(mid, s)) for s in specs}
     kernel = kernels.pop() if len(kernels) == 1 else "sides" if kernels == {"sides", "complement"} else "nested"
@@ -101,7 +102,7 @@ def merged_reduction(base: DataFrame, detail: DataFrame, specs: list[AggregateSp
     parts = []
     for group in _by_condition(specs):
         mid = mids[step_one_keys(group[0])]
-        parts.append((group[0].cond, _folded(base, mid, group, named, o), group))
+        parts.append((group[0].cond, folded(base, mid, group, named, o), group))
     return combine.attach(base, parts)
 
 
@@ -111,7 +112,7 @@ def separate_intermediates(base: DataFrame, detail: DataFrame, specs: list[Aggre
     parts = []
     for s in specs:
         mid = point.point_aggregates(detail, step_one_keys(s), [s], named)
-        parts.append((s.cond, _folded(base, mid, [s], named, o), [s]))
+        parts.append((s.cond, folded(base, mid, [s], named, o), [s]))
     return combine.attach(base, parts)
 
 
@@ -140,7 +141,7 @@ def shared_intermediate(base: DataFrame, detail: DataFrame, specs: list[Aggregat
         values = [c for s in group for c in (f"{s.alias}__{p}" for p in rule(s).partial)]
         own = mid.select(*(named[k] for k in step_one_keys(group[0])), *values)
         own = own.dropDuplicates([named[k] for k in step_one_keys(group[0])]) if project and step_one_keys(group[0]) else own.limit(1) if project else own
-        parts.append((group[0].cond, _folded(base, own, group, named, o if project else Options(kernel="nested")), group))
+        parts.append((group[0].cond, folded(base, own, group, named, o if project else Options(kernel="nested")), group))
     return combine.attach(base, parts)
 
 
@@ -151,7 +152,7 @@ def nested_reduction(base: DataFrame, detail: DataFrame, specs: list[AggregateSp
         raise ConditionError("the nested form needs conditions over the same detail expressions")
     o, named = options or Options(), point.key_names(specs)
     inner = point.point_aggregates(detail, step_one_keys(specs[0]), specs, named)
-    return combine.attach(base, [(g[0].cond, _folded(base, inner, g, named, o), g) for g in _by_condition(specs)])
+    return combine.attach(base, [(g[0].cond, folded(base, inner, g, named, o), g) for g in _by_condition(specs)])
 
 
 def missing_keys(base: DataFrame, detail: DataFrame, keys: tuple[str, ...]) -> DataFrame:
@@ -189,7 +190,7 @@ def base_keyed(base: DataFrame, detail: DataFrame, specs: list[AggregateSpec], o
                 same = F.col(named[k]).eqNullSafe(F.col(f"q_{named[k]}"))
                 on = same if on is None else on & same
             mid = mid.join(known, on, "left_semi")
-        parts.append((group[0].cond, _folded(base, mid, group, named, o), group))
+        parts.append((group[0].cond, folded(base, mid, group, named, o), group))
     return combine.attach(base, parts)
 
 

@@ -9,9 +9,10 @@ from pyspark.sql.streaming import StreamingQuery
 
 from rangefold import combine
 from rangefold.algebra import partials
-from rangefold.analysis import choose_kernel, step_one_keys
+from rangefold.analysis import step_one_keys
 from rangefold.model import AggregateSpec
 from rangefold.point import key_names, merge_partials
+from rangefold.strategies import Options, folded
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -56,7 +57,8 @@ def stream_point_aggregates(stream: DataFrame, specs: list[AggregateSpec]) -> Da
 def fold_in_batches(stream: DataFrame, base: DataFrame, specs: list[AggregateSpec], state_path: str, sink: Callable[[DataFrame, int], None], checkpoint: str) -> StreamingQuery:
     """Step two for each micro-batch: the batch's point aggregates are merged into a snapshot and folded into the base.
 
-    Snapshots are named by batch, and batch i reads that of the batch before it, so a batch that runs again writes the same one."""
+    Snapshots are named by batch, and batch i reads that of the batch before it, so a batch that runs again writes the same one; older ones
+    are deleted."""
     spark, named = base.sparkSession, key_names(specs)
     keys = step_one_keys(specs[0])
 
@@ -69,8 +71,10 @@ def fold_in_batches(stream: DataFrame, base: DataFrame, specs: list[AggregateSpe
         groups = {}
         for s in specs:
             groups.setdefault(repr(s.cond), []).append(s)
-        parts = [(g[0].cond, combine.fold(combine.base_groups(base, g[0].cond), mid, g, named, choose_kernel(g[0], exact=not any(point.inexact(mid, s) for s in g))), g) for g in groups.values()]
-        sink(combine.attach(base, parts), i)
+        sink(combine.attach(base, [(g[0].cond, folded(base, mid, g, named, Options()), g) for g in groups.values()]), i)
+        if i > 1:  # no batch reads it any more
+            old = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{state_path}/{i - 2}")
+            old.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(old, True)
 
     return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
