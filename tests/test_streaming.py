@@ -23,8 +23,9 @@ def test_fold_over_three_batches(spark, tmp_path):
 
 
 def test_late_rows_are_dropped(spark, tmp_path):
-    """The second batch moves the watermark past the first hour; a row of that hour in the third batch is too late."""
-    for k, times in enumerate((["00:10:00", "00:20:00"], ["05:00:00"], ["00:30:00", "05:10:00"])):
+    """The second batch moves the watermark past the first hour, which counts for rows two batches later; one of that hour in the
+    fourth batch is too late."""
+    for k, times in enumerate((["00:10:00", "00:20:00"], ["05:00:00"], ["05:05:00"], ["00:30:00", "05:10:00"])):
         spark.createDataFrame([(f"2024-01-01 {t}",) for t in times], "t string").select(F.to_timestamp("t").alias("ts")).coalesce(1).write.parquet(f"{tmp_path}/in/{k}")
         for f in (tmp_path / "in" / str(k)).glob("*.parquet"):
             os.utime(f, (1_700_000_000 + 60 * k,) * 2)  # files are read by age
@@ -35,4 +36,4 @@ def test_late_rows_are_dropped(spark, tmp_path):
     last = {}
     for hour, n in found:
         last[hour] = n
-    assert last == {0: 2, 5: 2}
+    assert last == {0: 2, 5: 3}
