@@ -10,7 +10,7 @@ from pyspark.sql.types import DoubleType, FloatType
 from rangefold.algebra import names, partials, rule
 from rangefold.analysis import partition_by_keys
 from rangefold.model import AggregateSpec
-from rangefold.scratch import materialised
+from rangefold.scratch import materialised, planned_bytes
 
 Keys = tuple[str, ...]
 
@@ -50,8 +50,9 @@ def prune_envelope(detail: DataFrame, base: DataFrame, specs: list[AggregateSpec
     return detail
 
 
-#: With `auto` three key sets or more are rolled up from the finest one if that has at most this share of the detail's rows.
-FINEST_SHARE = 0.25
+#: With `auto` three key sets or more are rolled up from the finest one if that has at most this share of the detail's rows, and the
+#: detail is at least so large by the optimiser's estimate that reading it again costs more than the jobs for this.
+FINEST_SHARE, SHARE_FROM = 0.25, 64 << 20
 
 
 def approximate_rows(detail: DataFrame, key_sets: list[Keys]) -> list[int]:
@@ -66,7 +67,7 @@ def share_scan(detail: DataFrame, specs: list[AggregateSpec], how: str = "auto")
     where an estimate says that it pays, else the first; key sets that several conditions fold are written once)."""
     named, parts = key_names(specs), partition_by_keys(specs)
     detail = common_filter(detail, specs)
-    if how == "auto" and len(parts) > 2 and all(parts) and not any(rule(s).histogram for s in specs):
+    if how == "auto" and len(parts) > 2 and all(parts) and not any(rule(s).histogram for s in specs) and planned_bytes(detail) >= SHARE_FROM:
         n, finest = approximate_rows(detail, [tuple(named)])
         how = "rollup_from_finest" if finest <= FINEST_SHARE * n else "auto"
     if how == "grouping_sets" and len(parts) > 1 and all(k for k in parts):

@@ -256,7 +256,8 @@ def test_corr_of_a_constant(spark):
         assert [got[i] for i in (0, 1, 2)] == [(None, None)] * 3 and got[3][0] == pytest.approx(got[3][1]) and -1 <= got[3][0] <= 1
 
 
-def test_equal_key_sets_share_one_scan(spark, tmp_path):
+def test_equal_key_sets_share_one_scan(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(point, "SHARE_FROM", 0)
     path = str(tmp_path / "d")
     spark.range(5000).selectExpr("cast(id % 20 AS int) AS a", "cast(id % 7 AS int) AS b", "cast(id % 3 AS int) AS c", "id AS v").write.parquet(path)
     d, b = spark.read.parquet(path), spark.range(20).selectExpr("cast(id AS int) AS x")
