@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import json
 import math
+from collections import Counter
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 #: Kind -> (pattern of what stands before the measured part, of that part, least characters of that part).
@@ -59,13 +61,69 @@ def random_strings(spark: SparkSession) -> DataFrame:
     return spark.range(SAMPLE).select(spelled.alias("s"))
 
 
-def ordinary_strings(docs: DataFrame, text_col: str) -> DataFrame:
-    """Strings labelled ordinary: the words of all texts, joined as identifiers, paths and names are."""
-    picked = docs.select(F.regexp_extract_all(text_col, F.lit("[A-Za-z]{2,}"), F.lit(0)).alias("w"))
-    named = F.expr("""flatten(transform(slice(sequence(0, size(w)), 1, greatest(size(w) - 3, 0)), i -> array(
-        concat_ws('_', w[i], w[i + 1], w[i + 2]), concat_ws('-', lower(w[i]), lower(w[i + 1]), cast(i as string)),
-        concat(w[i], initcap(w[i + 1]), initcap(w[i + 2])), concat_ws('/', w[i], w[i + 1], concat(w[i + 2], cast(i * 7 as string))), upper(concat(w[i], '_', w[i + 1])), w[i])))""")
-    return picked.select(F.explode(named).alias("s"))
+def ordinary_words(docs: DataFrame, text_col: str) -> DataFrame:
+    """(t, x, k, a, b, d0..d9): how often what stands where, from one pass over the words of all texts.
+
+    Word i of a text with n words starts an identifier if i <= n - 4 (a), is second in one if 1 <= i <= n - 3 (b), and third if
+    2 <= i <= n - 2 (d: by the first digit of the number that then follows, 7 * (i - 2)). t and x: `head` or `in` with a pair of letters,
+    at a word's begin or later; `end` with a word's last letter and the next word's first one as a capital; `size` with n (k texts)."""
+    sums = ["k", "a", "b", *(f"d{j}" for j in range(10))]
+    words = docs.select(F.regexp_extract_all(text_col, F.lit("[A-Za-z]{2,}"), F.lit(0)).alias("w"))
+    # the number of words comes last in its array, so that texts are read once
+    words = words.selectExpr("size(w) AS n", "concat(w, array(cast(size(w) AS string))) AS w")
+    # outer: else the whole expression is evaluated twice, the first time to leave out empty arrays
+    each = words.select("n", F.posexplode_outer(F.arrays_zip("w", F.expr("slice(w, 2, n)").alias("next"))).alias("i", "p"))
+    each = each.where("i <> n - 1").selectExpr(
+        "p.w AS word", "upper(left(p.next, 1)) AS next", "i <= n - 4 AS a", "i BETWEEN 1 AND n - 3 AS b", "CASE WHEN i BETWEEN 2 AND n - 2 THEN cast(left(cast((i - 2) * 7L AS string), 1) AS int) END AS d")
+    found = each.groupBy("word", "next").agg(F.count("*").alias("k"), F.count_if("a").alias("a"), F.count_if("b").alias("b"), *(F.count_if(F.col("d") == j).alias(f"d{j}") for j in range(10)))
+    parts = """CASE WHEN next IS NULL THEN array(named_struct('t', 'size', 'x', word)) ELSE concat(
+        transform(sequence(1, length(word) - 1), k -> named_struct('t', if(k = 1, 'head', 'in'), 'x', substr(word, k, 2))),
+        array(named_struct('t', 'end', 'x', concat(right(word, 1), next)))) END"""
+    return found.select(F.explode(F.expr(parts)).alias("p"), *sums).groupBy("p.t", "p.x").agg(*(F.sum(c).alias(c) for c in sums))
+
+
+def numbers(sizes: Counter) -> Counter:
+    """Transitions of the numbers i (with the dash before) and 7 * i in the identifiers of texts with so many words (n -> texts)."""
+    n, top = Counter(), max(sizes, default=0) - 3
+    at = np.array(sorted(sizes), np.int64)
+    later = np.append(np.cumsum(np.array([sizes[x] for x in at.tolist()], np.int64)[::-1])[::-1], 0)
+    for lo in range(0, top, 1 << 20):
+        i = np.arange(lo, min(lo + (1 << 20), top), dtype=np.int64)
+        texts = later[np.searchsorted(at, i + 4)]
+        for v in (i, 7 * i):
+            left, w = v, texts
+            while len(left):
+                if v is i:
+                    for d, c in enumerate(np.bincount(left[left < 10], w[left < 10], 10).tolist()):
+                        n[f"-{d}"] += int(c)
+                left, w = left[left > 9], w[left > 9]
+                for d, c in enumerate(np.bincount(left % 100, w, 100).tolist()):
+                    n[f"{d:02}"] += int(c)
+                left = left // 10
+    return n
+
+
+def ordinary_transitions(docs: DataFrame, text_col: str = "text") -> Counter:
+    """Transitions within strings labelled ordinary: for words A, B, C in a row, the i-th of a text (from 0) and all but its last
+    three starting one, A_B_C, a-b-i, ABC with B and C capitalised, A/B/C7i, A_B in capitals, and A."""
+    n, sizes = Counter(), Counter()
+    for r in ordinary_words(docs, text_col).collect():
+        a, b, d = r.a, r.b, r[5:]
+        c = sum(d)
+        if r.t == "size":
+            sizes[int(r.x)] += r.k
+            continue
+        x, y = r.x
+        if r.t == "end":
+            counts = [(x + "_", a + b), (x.lower() + "-", a + b), (x + y, a), (x.lower() + y, b), (x + "/", a + b), (x.upper() + "_", a), *((f"{x}{j}", m) for j, m in enumerate(d))]
+        else:
+            head = r.t == "head"
+            counts = [(x + y, 4 * a + 2 * b + 2 * c), ((x + y).lower(), a + b), ((x + y).upper(), a + b), ((x.upper() if head else x.lower()) + y.lower(), b + c)]
+            if head:
+                counts += [("_" + x, b + c), ("-" + x.lower(), b), ("/" + x, b + c), ("_" + x.upper(), b)]
+        for pair, m in counts:
+            n[pair] += m
+    return n + numbers(sizes)
 
 
 def transition_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> list[float]:
@@ -73,13 +131,13 @@ def transition_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
 
     Random: SAMPLE strings made from digests. Ordinary: identifiers made from the words of all whole texts. Without texts all ordinary
     transitions count alike; null texts are left out."""
-    both = random_strings(docs.sparkSession).withColumn("r", F.lit(1)).unionByName(ordinary_strings(docs, text_col).withColumn("r", F.lit(0)))
-    pairs = both.select("r", F.explode(F.expr("transform(slice(sequence(1, length(s)), 1, greatest(length(s) - 1, 0)), i -> named_struct('a', ascii(substr(s, i, 1)), 'b', ascii(substr(s, i + 1, 1))))")).alias("p"))
-    last = LOW + STATES - 1
-    rows = pairs.where(f"p.a between {LOW} and {last} and p.b between {LOW} and {last}").groupBy("r", "p.a", "p.b").count().collect()
+    pairs = random_strings(docs.sparkSession).select(F.explode(F.expr("transform(sequence(1, length(s) - 1), i -> substr(s, i, 2))")).alias("x"))
+    counted = [ordinary_transitions(docs, text_col), Counter({r.x: r["count"] for r in pairs.groupBy("x").count().collect()})]
     n = [[1.0 / STATES] * (STATES * STATES) for _ in range(2)]
-    for r in rows:
-        n[r.r][(r.a - LOW) * STATES + r.b - LOW] += r["count"]
+    for label, found in enumerate(counted):
+        for (x, y), m in found.items():
+            if LOW <= ord(x) < LOW + STATES and LOW <= ord(y) < LOW + STATES:
+                n[label][(ord(x) - LOW) * STATES + ord(y) - LOW] += m
     total = [[sum(x[i * STATES : (i + 1) * STATES]) for i in range(STATES)] for x in n]
     return [math.log(n[1][k] / total[1][k // STATES]) - math.log(n[0][k] / total[0][k // STATES]) for k in range(STATES * STATES)]
 

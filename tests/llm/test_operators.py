@@ -403,6 +403,21 @@ def test_secrets_random_recall(spark, docs):
     assert sum(i < 200 for i in found) >= 190 and sum(i >= 200 for i in found) <= 4
 
 
+def test_secrets_transitions(spark, texts):
+    """Counts from words against all identifiers written out, over texts of 0 to 3 words, nulls and long ones as well."""
+    more = [None, "", "one", "One two THREE", "One two THREE f four", "aB-cD x eF9gH " * 60, "zz " * 1500]
+    rows = [*texts.values(), *more, *more]
+    want = Counter()
+    for t in rows:
+        w = re.findall("[A-Za-z]{2,}", t or "")
+        for i in range(len(w) - 3):
+            x, y, z = w[i : i + 3]
+            for s in (f"{x}_{y}_{z}", f"{x}-{y}-".lower() + str(i), x + y.capitalize() + z.capitalize(), f"{x}/{y}/{z}{i * 7}", f"{x}_{y}".upper(), x):
+                want.update(a + b for a, b in zip(s, s[1:]))
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(rows)], "doc_id long, text string").repartition(3)
+    assert {k: v for k, v in secrets.ordinary_transitions(docs).items() if v} == dict(want)
+
+
 def test_secrets_many_matches(spark):
     text = " ".join(f"{i:016x}" for i in range(20000))
     got = secrets.scan(spark.createDataFrame([(1, text)], "doc_id long, text string"), [0.0] * secrets.STATES**2).first()
