@@ -2,6 +2,7 @@
 
 import os
 
+import pytest
 from pyspark.sql import functions as F
 
 from rangefold import streaming
@@ -37,3 +38,29 @@ def test_late_rows_are_dropped(spark, tmp_path):
     for hour, n in found:
         last[hour] = n
     assert last == {0: 2, 5: 3}
+
+
+@pytest.mark.parametrize("mode", ["append", "update", "complete"])
+def test_collected_keeps_rows_off_the_driver(spark, tmp_path, mode):
+    """Results are Parquet files of all batches (the last one's in complete mode), state lies on disk, and settings come back."""
+    for k in range(3):
+        spark.createDataFrame([(i % 4, i) for i in range(k * 10, k * 10 + 10)], "c int, v long").coalesce(1).write.parquet(f"{tmp_path}/in/{k}")
+    stream = spark.readStream.schema("c int, v long").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+    before = {k: spark.conf.get(k, None) for k in streaming.STATE}
+    got = streaming.collected(stream if mode == "append" else stream.groupBy("c").agg(F.sum("v").alias("v")), f"rangefold_{mode}", mode, f"{tmp_path}/work")
+    assert {k: spark.conf.get(k, None) for k in streaming.STATE} == before
+    assert not spark.catalog.tableExists(f"rangefold_{mode}") and got.inputFiles()
+    sums = {c: sum(range(c, 30, 4)) for c in range(4)}
+    if mode == "append":
+        assert sorted(map(tuple, got.collect())) == sorted((i % 4, i) for i in range(30))
+    elif mode == "complete":
+        assert sorted(map(tuple, got.collect())) == sorted(sums.items())
+    else:
+        assert got.count() == 12 and {r.c: r.v for r in got.groupBy("c").agg(F.max("v").alias("v")).collect()} == sums
+    assert mode == "append" or list((tmp_path / "work" / "log" / "state").rglob("*.zip"))
+
+
+def test_collected_without_a_batch(spark, tmp_path):
+    (tmp_path / "in").mkdir()
+    stream = spark.readStream.schema("c int, v long").parquet(f"{tmp_path}/in")
+    assert streaming.collected(stream, "rangefold_none", "append", f"{tmp_path}/work").collect() == []
