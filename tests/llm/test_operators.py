@@ -93,6 +93,35 @@ def test_merged_transform_is_the_sorted_order():
         assert z - a > 1 and len({x[:3] for x in suffixes[a:z]}) == 1
 
 
+def test_unlike_texts_do_not_meet_under_a_common_gram():
+    """Texts that share their least gram, but no half of a string, get no common key; a common string does, wherever it stands."""
+    rng = np.random.default_rng(1)
+    some = lambda n: bytes(rng.integers(97, 123, n, np.uint8))
+    keys = lambda t: {int(h): int(n) for _, _, n, _, h in ((0, *x) for x in zip(*repeats.runs(np.frombuffer(t, np.uint8), np.array([0, len(t)]), 100, 24)))}
+    gram = some(24)
+    whole = [some(76) + gram + some(76) for _ in range(30)]
+    assert all(sum(keys(t).values()) == 77 for t in whole)
+    assert not any(keys(a).keys() & keys(b).keys() for k, a in enumerate(whole) for b in whole[:k])
+    for _ in range(30):
+        common = some(100)
+        assert keys(some(50) + common + some(60)).keys() & keys(some(7) + common).keys() & keys(common).keys()
+
+
+def test_written_releases_shuffles(spark):
+    """Shuffle files of a finished step are deleted without waiting for memory to run short."""
+    import time
+
+    from rangefold.llm.common import written
+
+    held = lambda: {f.toString().rsplit("/", 1)[1] for f in spark._jvm.scala.jdk.javaapi.CollectionConverters.asJava(spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()) if "shuffle_" in f.toString()}
+    before = held()
+    df = written(spark.range(1000).repartition(3, "id"), release=True)
+    until = time.time() + 20
+    while held() - before and time.time() < until:
+        time.sleep(0.2)
+    assert not held() - before and df.count() == 1000
+
+
 # 2 and 6: quality
 
 
