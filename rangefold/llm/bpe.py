@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import json
+import os
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -15,8 +16,8 @@ from rangefold.llm.common import MIX1, mix, span_hashes, tidy, utf8_buffers
 #: Fixed value: the public split pattern of this vocabulary.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Bytes and rows of texts whose words are asked for together; bytes of text for each bucket of the table of words; words of texts
-#: that are decoded at a time.
-CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH = 6 << 20, 16384, 32 << 20, 1 << 17
+#: that are decoded at a time; bytes of words that are hashed at a time.
+CHUNK_BYTES, CHUNK_ROWS, BUCKET_BYTES, STRETCH, HASH_BYTES = 6 << 20, 16384, 32 << 20, 1 << 17, 1 << 17
 ENCODED = "n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -24,6 +25,7 @@ class Encoder:
     """Words to ids; a word is one unit of the split pattern."""
 
     def __init__(self, text: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core, and each thread would keep memory of its own
         from tokenizers import Tokenizer, pre_tokenizers
 
         self.one = Tokenizer.from_str(text)
@@ -32,11 +34,12 @@ class Encoder:
         self.one.no_truncation()
         self.one.no_padding()
 
-    def words(self, words: list[str], special: dict[str, int], stretch: int = 4096) -> tuple[np.ndarray, np.ndarray]:
-        """Number of ids of each word, and all ids; a special token's string is that token."""
+    def words(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, special: dict[str, int], stretch: int = 1024) -> tuple[np.ndarray, np.ndarray]:
+        """Number of ids of each word raw[start:end], and all ids; a special token's string is that token. Only a stretch of words is
+        held as Python strings at a time: they take many times the words' bytes."""
         size, ids = [], []
-        for lo in range(0, len(words), stretch):
-            part = words[lo : lo + stretch]
+        for lo in range(0, len(starts), stretch):
+            part = [raw[a:z].tobytes().decode("utf-8", "replace") for a, z in zip(starts[lo : lo + stretch].tolist(), ends[lo : lo + stretch].tolist())]
             found = [[special[w]] if w in special else e.ids for w, e in zip(part, self.one.encode_batch(part, add_special_tokens=False))]
             size.append(np.fromiter(map(len, found), np.int64, len(found)))
             ids.append(np.fromiter((i for x in found for i in x), "<u4", int(size[-1].sum())))
@@ -62,6 +65,18 @@ class Pieces:
         self.blob = np.frombuffer(b"".join(pieces), np.uint8)
 
 
+def word_hashes(raw: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """span_hashes() of words that lie one after the other, some HASH_BYTES at a time: hashing takes many times the bytes it reads."""
+    out, lo = np.zeros(len(ends), np.uint64), 0
+    while lo < len(ends):
+        at = int(ends[lo - 1]) if lo else 0
+        hi = max(lo + 1, int(np.searchsorted(ends, at + HASH_BYTES, side="right")))
+        own = ends[lo:hi] - at
+        out[lo:hi] = span_hashes(raw[at : at + int(own[-1])], np.append(0, own[:-1]), own)
+        lo = hi
+    return out
+
+
 def gathered(values: np.ndarray, first: np.ndarray, n: np.ndarray) -> np.ndarray:
     """values[first[0] : first[0] + n[0]], values[first[1] : ...] and so on, one after the other."""
     ends = np.cumsum(n)
@@ -139,7 +154,7 @@ class Chunks:
         counts = pc.list_value_length(words).to_numpy(zero_copy_only=False).astype(np.int64)
         coded = words.flatten().dictionary_encode()
         raw, offsets = utf8_buffers(coded.dictionary)
-        h = span_hashes(raw, offsets[:-1], offsets[1:])
+        h = word_hashes(raw, offsets[1:])
         bucket = (h % np.uint64(self.buckets)).astype(np.int32)
         order = np.lexsort((h, bucket))
         place = np.empty(len(order), np.uint32)
@@ -196,24 +211,20 @@ def coded_words(asked: DataFrame, held, buckets: int) -> DataFrame:
             nonlocal encoder
             encoder = encoder or Encoder(vocab)
             asked = [unpack(words, "<u4", "u1") for _, _, words in rows]
-            hashes = [span_hashes(raw, (e := np.cumsum(n, dtype=np.int64)) - n, e) for n, raw in asked]  # piece by piece: hashing takes many times a text's size
-            _, where, which = np.unique(np.concatenate(hashes), return_index=True, return_inverse=True)
-            del hashes
-            words, lo = [], 0
-            for n, raw in asked:
-                own = where[(where >= lo) & (where < lo + len(n))] - lo
-                ends, data = np.cumsum(n, dtype=np.int64), raw.tobytes()
-                words += [(lo + k, data[a:z].decode("utf-8", "replace")) for k, a, z in zip(own.tolist(), (ends[own] - n[own]).tolist(), ends[own].tolist())]
-                lo += len(n)
-            found = dict(words)
-            words = [found[k] for k in where.tolist()]
-            del found
-            size, ids = encoder.words(words, pieces.special)
+            raw, sizes = np.concatenate([r for _, r in asked]), [len(n) for n, _ in asked]
+            ends = np.cumsum(np.concatenate([n for n, _ in asked]), dtype=np.int64)
+            del asked
+            _, where, which = np.unique(word_hashes(raw, ends), return_index=True, return_inverse=True)
+            last = ends[where]
+            start = np.where(where > 0, ends[where - 1], 0)
+            del ends
+            size, ids = encoder.words(raw, start, last, pieces.special)
+            del raw, where, start, last
             first = np.cumsum(size) - size
             lo = 0
-            for (chunk, digest, _), (n, _) in zip(rows, asked):
-                own = which[lo : lo + len(n)]
-                lo += len(n)
+            for (chunk, digest, _), n in zip(rows, sizes):
+                own = which[lo : lo + n]
+                lo += n
                 yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.array([bucket], pa.int32()), pa.array([digest], pa.int64()), pa.array([pack(size[own].astype(np.uint32), gathered(ids, first[own], size[own]))], pa.binary())], names=["chunk", "bucket", "digest", "codes"])
 
         bucket, rows = None, []
@@ -262,13 +273,13 @@ def encode(docs: DataFrame, vocab_json: str, id_col: str = "doc_id", text_col: s
         pieces = held.value[1]
         chunk, answers = None, []
         for batch in batches:
-            for number, bucket, digest, data, ids in zip(*(batch.column(i).to_pylist() for i in range(4)), batch.column(4)):
+            for number, bucket, digest, data, ids in zip(*(batch.column(i).to_pylist() for i in range(3)), batch.column(3), batch.column(4)):
                 if number != chunk:
                     chunk, answers = number, []
                 if bucket is not None:
-                    answers.append((digest, *unpack(data, "<u4", "<u4")))
+                    answers.append((digest, *unpack(data.as_buffer(), "<u4", "<u4")))
                     continue
-                counts, at = unpack(data, "<i8", "<u4")
+                counts, at = unpack(data.as_buffer(), "<i8", "<u4")
                 size, code = (np.concatenate([np.zeros(0, np.uint32), *x]) for x in (([a[1] for a in answers]), ([a[2] for a in answers])))
                 if any(a[0] != digest for a in answers) or (len(at) and int(at.max()) >= len(size)):
                     raise RuntimeError("the rows were dealt out otherwise when they were read again; write the table first")
